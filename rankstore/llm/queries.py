@@ -51,9 +51,33 @@ def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(table(spark, sf_dir, "documents"))
 
 
+def op5_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .suffix import duplicate_spans
+
+    return duplicate_spans(table(spark, sf_dir, "documents"))
+
+
+def op8_relative_lempel_ziv_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .rlz import duplicate_spans
+
+    return duplicate_spans(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
     return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)}
 
 
+#: Words as the kernels cut them, then every passage of 50 words with an earlier occurrence, joined to spans.
+REPEATS = """
+WITH w AS (SELECT doc_id, regexp_extract_all(lower(text), '[\\p{L}\\p{N}]+') AS w FROM documents WHERE doc_id IS NOT NULL),
+g AS (SELECT doc_id, unnest(range(len(w) - 49)) AS p, w FROM w WHERE len(w) >= 50),
+h AS (SELECT doc_id, p, array_to_string(w[p + 1 : p + 50], ' ') AS t FROM g),
+r AS (SELECT doc_id, p, row_number() OVER (PARTITION BY t ORDER BY doc_id, p) AS k FROM h),
+d AS (SELECT doc_id, p, lag(p) OVER (PARTITION BY doc_id ORDER BY p) AS q FROM r WHERE k > 1),
+i AS (SELECT doc_id, p, sum(CASE WHEN q IS NULL OR p > q + 50 THEN 1 ELSE 0 END) OVER (PARTITION BY doc_id ORDER BY p) AS i FROM d)
+SELECT doc_id, CAST(min(p) AS INTEGER) AS start_word, CAST(max(p) + 50 AS INTEGER) AS end_word FROM i GROUP BY doc_id, i
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op5_suffix_array_dedup": REPEATS, "op8_relative_lempel_ziv_dedup": REPEATS}
