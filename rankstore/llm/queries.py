@@ -63,6 +63,12 @@ def op8_relative_lempel_ziv_dedup(spark: SparkSession, sf_dir: str) -> DataFrame
     return duplicate_spans(table(spark, sf_dir, "documents"))
 
 
+def op7_spot_signatures(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .spotsigs import groups
+
+    return groups(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
     return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)}
 
@@ -79,5 +85,25 @@ SELECT doc_id, CAST(min(p) AS INTEGER) AS start_word, CAST(max(p) + 50 AS INTEGE
 """
 
 
+def _spots() -> str:
+    """Spots as text, all pairs of sets that share one, and groups by transitive closure."""
+    from .spotsigs import ANCHORS, COMMON
+
+    quoted = lambda words: ", ".join(f"'{w}'" for w in words)
+    return f"""
+WITH RECURSIVE t AS (SELECT doc_id, regexp_extract_all(lower(text), '[\\p{{L}}\\p{{N}}]+') AS w FROM documents WHERE doc_id IS NOT NULL),
+w AS (SELECT doc_id, unnest(range(len(w))) AS p, unnest(w) AS x FROM t),
+c AS (SELECT doc_id, p, x, row_number() OVER (PARTITION BY doc_id ORDER BY p) AS k FROM w WHERE x NOT IN ({quoted(COMMON)})),
+n AS (SELECT doc_id, p, x, sum(CASE WHEN x IN ({quoted(COMMON)}) THEN 0 ELSE 1 END) OVER (PARTITION BY doc_id ORDER BY p) AS k FROM w),
+s AS (SELECT DISTINCT n.doc_id, n.x || ' ' || c1.x || ' ' || c2.x AS s FROM n JOIN c c1 ON c1.doc_id = n.doc_id AND c1.k = n.k + 1 JOIN c c2 ON c2.doc_id = n.doc_id AND c2.k = n.k + 2 WHERE n.x IN ({quoted(ANCHORS)})),
+z AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+o AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS n FROM s a JOIN s b ON a.s = b.s AND a.doc_id <> b.doc_id GROUP BY 1, 2),
+e AS (SELECT o.a, o.b FROM o JOIN z x ON x.doc_id = o.a JOIN z y ON y.doc_id = o.b WHERE 2 * o.n >= x.n + y.n - o.n),
+r AS (SELECT doc_id AS id, doc_id AS root FROM documents UNION SELECT e.b, r.root FROM r JOIN e ON e.a = r.id),
+g AS (SELECT id, min(root) AS g FROM r GROUP BY id)
+SELECT g.id AS doc_id, CAST(coalesce(z.n, 0) AS INTEGER) AS n_spots, g.g AS group_id FROM g LEFT JOIN z ON z.doc_id = g.id WHERE g.id IS NOT NULL
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op5_suffix_array_dedup": REPEATS, "op8_relative_lempel_ziv_dedup": REPEATS}
+    return {"op7_spot_signatures": _spots(), "op5_suffix_array_dedup": REPEATS, "op8_relative_lempel_ziv_dedup": REPEATS}
