@@ -39,91 +39,93 @@ class Index:
     def __init__(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, idf: np.ndarray, doc_id: np.ndarray, toxic: np.ndarray, share: np.ndarray):
         self.idf, self.doc_id, self.toxic, self.share = idf, doc_id, toxic, share
         n, v = len(doc_id), len(idf)
+        self.bits = max(1, n).bit_length()
         row = np.repeat(np.arange(n), np.diff(first))
         weight = (1 + np.log(tf)) * idf[term]
         norm = np.sqrt(np.bincount(row, weight * weight, n))
         weight = weight / np.where(norm > 0, norm, 1)[row]
-        self.blocks = max(1, -(-n // BLOCK))
-        order = np.lexsort((row, term))
-        self.row, self.weight = row[order], weight[order]
-        key = term[order].astype(np.int64) * self.blocks + self.row // BLOCK
-        self.ptr = np.searchsorted(key, np.arange(v * self.blocks + 1))
-        self.most = np.zeros(v * self.blocks)
-        np.maximum.at(self.most, key, self.weight)
-        self.most = self.most.reshape(v, self.blocks)
-        self.known: dict = {}
+        count = max(1, -(-n // BLOCK))
+        self.most = np.zeros((v, count))
+        np.maximum.at(self.most, (term, row // BLOCK), weight)
+        self.blocks: list[tuple[np.ndarray, np.ndarray]] = []  # terms of a block, their postings as columns of its examples
+        for b in range(count):
+            i = np.flatnonzero(row // BLOCK == b)
+            own, at = np.unique(term[i], return_inverse=True)
+            postings = np.zeros((len(own), BLOCK))
+            postings[at, row[i] - b * BLOCK] = weight[i]
+            self.blocks.append((own, postings))
         self.steps: tuple = (np.array([-np.inf]), np.array([0.0]))
         self.base = 0.0
 
-    def nearest(self, term: np.ndarray, tf: np.ndarray, k: int, but: int | None = None) -> tuple[np.ndarray, np.ndarray]:
-        """The k examples of largest cosine (ties: smaller row), as exact as scoring all of them.
+    def nearest(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int, but: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(rows, cosines), k columns, of each query's nearest examples (ties: smaller row; -1: none left).
 
-        Blocks come in order of their bound, the sum of block maxima; the search ends when the next
-        bound is below the k-th cosine found.
+        Exact: a query visits the blocks in order of their bound, the sum of its weights times the block
+        maxima, and stops when the next bound is below its k-th cosine.  ``but`` is left out of a query's
+        own neighbours (-1: nothing).  Queries that are at the same block are scored together.
         """
-        q = (1 + np.log(tf)) * self.idf[term]
-        q = q / np.sqrt((q * q).sum())
-        bound = q @ self.most[term]
-        order = np.argsort(-bound, kind="stable")
-        rows, sims = np.zeros(0, np.int64), np.zeros(0)
-        for a in range(0, len(order), 4):
-            if bound[order[a]] <= 0 or len(sims) >= k and bound[order[a]] < sims[k - 1] - 1e-9:
+        n = len(first) - 1
+        rows, sims = np.full((n, k), -1, np.int64), np.zeros((n, k))
+        for a in range(0, n, 512):
+            z = min(a + 512, n)
+            q = np.zeros((z - a, len(self.idf)))
+            s = slice(first[a], first[z])
+            q[np.repeat(np.arange(z - a), np.diff(first[a : z + 1])), term[s]] = (1 + np.log(tf[s])) * self.idf[term[s]]
+            q /= np.maximum(np.sqrt((q * q).sum(axis=1)), 1e-300)[:, None]
+            rows[a:z], sims[a:z] = self._nearest(q, k, but[a:z])
+        return rows, sims
+
+    def _nearest(self, q: np.ndarray, k: int, but: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        bound = q @ self.most
+        order = np.argsort(-bound, axis=1, kind="stable")
+        best = np.full((len(q), k), -1, np.int64)  # cosine * 1e9 and the row counted down, ascending
+        low = (1 << self.bits) - 1
+        active = np.arange(len(q))
+        for r in range(len(self.blocks)):
+            b = order[active, r]
+            top = bound[active, b]
+            go = (top > 1e-12) & ((best[active, 0] < 0) | (top >= (best[active, 0] >> self.bits) / 1e9 - 2e-9))
+            active, b = active[go], b[go]
+            if not len(active):
                 break
-            acc: dict = {}
-            for b in order[a : a + 4].tolist():
-                if bound[b] <= 0:
-                    continue
-                s = np.zeros(BLOCK)
-                for t, x in zip(term.tolist(), q.tolist()):
-                    p, e = self.ptr[t * self.blocks + b], self.ptr[t * self.blocks + b + 1]
-                    if e > p:
-                        s[self.row[p:e] - b * BLOCK] += x * self.weight[p:e]
-                at = np.flatnonzero(s > 0)
-                acc[b] = (at + b * BLOCK, s[at])
-            if not acc:
-                continue
-            rows = np.concatenate([rows, *(x[0] for x in acc.values())])
-            sims = np.concatenate([sims, *(x[1] for x in acc.values())])
-            if but is not None:
-                keep = rows != but
-                rows, sims = rows[keep], sims[keep]
-            top = np.lexsort((rows, -np.round(sims, 9)))[:k]
-            rows, sims = rows[top], sims[top]
-        return rows, np.round(sims, 9)
-
-    def vote(self, rows: np.ndarray, sims: np.ndarray) -> float:
+            for x in np.unique(b):
+                who = active[b == x]
+                own, postings = self.blocks[x]
+                s = q[np.ix_(who, own)] @ postings
+                row = x * BLOCK + np.arange(BLOCK)
+                key = np.round(s * 1e9).astype(np.int64) << self.bits | (low - row)[None, :]
+                key[(s <= 1e-12) | (row[None, :] == but[who][:, None])] = -1
+                best[who] = np.sort(np.concatenate([best[who], key], axis=1), axis=1)[:, -k:]
+        best = best[:, ::-1]
+        return np.where(best >= 0, low - (best & low), -1), np.where(best >= 0, (best >> self.bits) / 1e9, 0.0)
+
+    def vote(self, rows: np.ndarray, sims: np.ndarray) -> np.ndarray:
         """Share of the toxic class among the neighbours, each weighted by 1 / distance and by its class's share of the labels."""
-        if not len(rows):
-            return 0.0
-        w = self.share[self.toxic[rows]] / (1.02 - sims)
-        return float((w * self.toxic[rows]).sum() / w.sum())
+        y = self.toxic[rows]
+        w = np.where(rows >= 0, self.share[y] / (1.02 - sims), 0.0)
+        return (w * y).sum(axis=1) / np.maximum(w.sum(axis=1), 1e-300)
 
     def calibrate(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int) -> None:
         """Isotonic fit of the label on the leave-one-out vote of each example."""
-        votes, weight, y = [], [], []
         blank = np.diff(first) == 0
         w = self.share[self.toxic]
         self.base = float((w * self.toxic)[blank].sum() / w[blank].sum()) if blank.any() else 0.0
-        seen: dict = {}
-        for i in np.flatnonzero(~blank):
-            s = slice(first[i], first[i + 1])
-            votes.append(self.vote(*self.nearest(term[s], tf[s], k, but=int(i)))), weight.append(w[i]), y.append(self.toxic[i])
-        if not votes:
-            return
+        rows, sims = self.nearest(first, term, tf, k, np.arange(len(first) - 1))
+        votes = np.round(self.vote(rows, sims), 9)[~blank]
         order = np.argsort(votes, kind="stable")
-        x, yy, ww = (np.asarray(a, float)[order] for a in (votes, y, weight))
         stack: list[list[float]] = []
-        for a, b, c in zip(x, yy, ww):
+        for a, b, c in zip(votes[order], self.toxic[~blank][order], w[~blank][order]):
             stack.append([a, b * c, c])
             while len(stack) > 1 and (stack[-2][1] * stack[-1][2] >= stack[-1][1] * stack[-2][2] or stack[-2][0] == stack[-1][0]):
                 last = stack.pop()
                 stack[-1][1] += last[1]
                 stack[-1][2] += last[2]
-        self.steps = (np.array([s[0] for s in stack]), np.array([s[1] / s[2] for s in stack]))
+        if stack:
+            self.steps = (np.array([s[0] for s in stack]), np.array([s[1] / s[2] for s in stack]))
 
-    def score(self, vote: float) -> float:
-        i = int(np.searchsorted(self.steps[0], vote, "right")) - 1
-        return float(self.steps[1][max(i, 0)])
+    def score(self, vote: np.ndarray) -> np.ndarray:
+        i = np.searchsorted(self.steps[0], np.round(vote, 9), "right") - 1
+        return self.steps[1][np.maximum(i, 0)]
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int = NEIGHBOURS):
@@ -195,33 +197,36 @@ def scores(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int
 
     def judge(batches):
         ix = held.value
-        own = {int(d): i for i, d in enumerate(ix.doc_id)}
-        known: dict = {}
+        order = np.argsort(ix.doc_id)
         for b in batches:
             if not b.num_rows:
                 continue
             who = ids(b)
             t, first = flat_list(b, "t", np.int64)
             c, _ = flat_list(b, "c", np.int64)
+            some = np.flatnonzero(np.diff(first))
+            me = np.full(len(who), -1, np.int64)
+            if len(order):
+                at = np.minimum(np.searchsorted(ix.doc_id, who, sorter=order), len(order) - 1)
+                me = np.where(ix.doc_id[order[at]] == who, order[at], -1)
+            # equal vectors are one query, unless an example asks, who must not find itself
+            key = [(t[first[i] : first[i + 1]].tobytes(), c[first[i] : first[i + 1]].tobytes(), int(me[i])) for i in some]
+            number: dict = {}
+            query = np.array([number.setdefault(x, len(number)) for x in key], np.int64)
+            lead = some[np.unique(query, return_index=True)[1]] if len(some) else some
+            ends = np.append(0, np.cumsum(first[lead + 1] - first[lead])).astype(np.int64)
+            src = np.repeat(first[lead] - ends[:-1], np.diff(ends)) + np.arange(ends[-1])
+            rows, sims = ix.nearest(ends, t[src], c[src], k, me[lead])
+            found = (rows >= 0).any(axis=1)
+            judged = np.where(found, ix.score(ix.vote(rows, sims)) if len(lead) else 0.0, ix.base)
             score = np.full(len(who), ix.base)
-            rows, sims, ends = [], [], np.zeros(len(who) + 1, np.int64)
-            for i in np.flatnonzero(np.diff(first)):
-                s = slice(first[i], first[i + 1])
-                me = own.get(int(who[i]))
-                key = (t[s].tobytes(), c[s].tobytes())
-                got = known.get(key) if me is None else None
-                if got is None:
-                    r, x = ix.nearest(t[s], c[s], k, me)
-                    got = (r, x, ix.score(ix.vote(r, x)) if len(r) else ix.base)
-                    if me is None and len(known) < 100_000:
-                        known[key] = got
-                rows.append(got[0]), sims.append(got[1])
-                ends[i + 1] = len(got[0])
-                score[i] = got[2]
-            r = np.concatenate(rows) if rows else np.zeros(0, np.int64)
-            x = np.concatenate(sims) if sims else np.zeros(0)
+            score[some] = judged[query]
+            size = np.zeros(len(who), np.int64)
+            size[some] = (rows >= 0).sum(axis=1)[query]
+            ok = rows[query] >= 0
+            r, x = rows[query][ok], sims[query][ok]
             near = pa.StructArray.from_arrays([pa.array(ix.doc_id[r], pa.int64()), pa.array(x, pa.float64()), pa.array(ix.toxic[r], pa.int32())], ["doc_id", "similarity", "toxic"])
-            lists = pa.ListArray.from_arrays(pa.array(np.cumsum(ends).astype(np.int32)), near)
+            lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(size)).astype(np.int32)), near)
             yield pa.RecordBatch.from_arrays([pa.array(who), pa.array(np.round(score, 6)), pa.array(score >= reject), lists], ["doc_id", "score", "toxic", "neighbours"])
 
     return vectors.mapInArrow(judge, OUT)
