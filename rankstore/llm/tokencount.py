@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import base64
+import zlib
 from pathlib import Path
 
 import numpy as np
@@ -10,14 +11,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .kernels import distinct, flat_list, ids, list_array, over
+from .kernels import distinct, ids, pieces
 from .storage import feed, one_row
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 #: Splits a text before the merges of that vocabulary.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
-#: Postings that a task sums before it passes them on.
-FLUSH = 4_000_000
+#: Postings that a task gathers before it passes them on.
+FLUSH = 3_000_000
 
 _encodings: dict = {}
 
@@ -33,30 +34,71 @@ def pieces_of(path: str):
     return lambda piece: len(encode(piece))
 
 
+def _buffers(pieces: pa.Array, first: np.ndarray, doc: np.ndarray, n: np.ndarray) -> bytes:
+    """Pre-tokens with their postings as one compressed Arrow buffer; ids as differences."""
+    step = np.diff(doc, prepend=0)
+    sink = pa.BufferOutputStream()
+    schema = pa.schema([("piece", pa.list_(pa.string())), ("size", pa.list_(pa.int32())), ("doc", pa.list_(pa.int64())), ("n", pa.list_(pa.int32()))])
+    one = lambda v: pa.ListArray.from_arrays(pa.array([0, len(v)], pa.int32()), v)
+    batch = pa.RecordBatch.from_arrays([one(pieces), one(pa.array(np.diff(first), pa.int32())), one(pa.array(step, pa.int64())), one(pa.array(n, pa.int32()))], schema=schema)
+    with pa.ipc.new_stream(sink, schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as out:
+        out.write_batch(batch)
+    return sink.getvalue().to_pybytes()
+
+
 def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = PATTERN) -> DataFrame:
     """(doc_id, n_pretokens, n_tokens) of every document.
 
-    Each batch of documents sends a distinct pre-token once, with the documents that have it and how
-    often; after a shuffle by pre-token its pieces are counted once, multiplied into the frequencies and
-    summed by document.  No token id is ever kept.  Null and empty texts count 0; rows without an id are
-    left out; of repeated ids the row of the least text counts; strings of special tokens are plain text.
+    Each task sends a distinct pre-token once, with the documents that have it and how often, in
+    compressed buffers by hash of the pre-token; where they meet its pieces are counted once, multiplied
+    into the frequencies and summed by document.  No token id is ever kept.  Null and empty texts count
+    0; rows without an id are left out; of repeated ids the row of the least text counts; strings of
+    special tokens are plain text.
     """
+    buckets = 4 * int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
-    def split(b):
+    def split(batches):
         import regex
 
         find = regex.compile(pattern).findall
-        lists = [find(x) for x in b.column(1).to_pylist()]
-        doc = np.repeat(np.arange(b.num_rows), [len(x) for x in lists])
-        flat = pa.array([y for x in lists for y in x], pa.string()).dictionary_encode()
-        d, code, n = distinct(doc, flat.indices.to_numpy().astype(np.int64), counts=True) if len(doc) else (np.zeros(0, np.int64),) * 3
-        order = np.argsort(code, kind="stable")
-        d, code, n = d[order], code[order], n[order]
-        first = np.searchsorted(code, np.arange(len(flat.dictionary) + 1))
-        # the empty piece carries every document, so that those without text are counted too
-        who = ids(b)
-        piece = pa.concat_arrays([flat.dictionary, pa.array([""], pa.string())])
-        yield pa.RecordBatch.from_arrays([piece, list_array(np.concatenate([who[d], who]), np.append(first, len(d) + len(who)), pa.int64()), list_array(np.concatenate([n, np.zeros(len(who), np.int64)]), np.append(first, len(d) + len(who)), pa.int32())], ["piece", "docs", "n"])
+        held: list[tuple] = []
+        size = 0
+
+        def flush():
+            base = np.append(0, np.cumsum([len(x[0]) for x in held]))
+            every = pa.concat_arrays([x[0] for x in held]).dictionary_encode()
+            names, to = every.dictionary, every.indices.to_numpy().astype(np.int64)
+            code = np.concatenate([to[base[i] + x[1]] for i, x in enumerate(held)])
+            doc, n = np.concatenate([x[2] for x in held]), np.concatenate([x[3] for x in held])
+            bucket = np.array([zlib.crc32(x.encode()) % buckets for x in names.to_pylist()], np.int64)
+            order = np.lexsort((doc, code, bucket[code]))
+            code, doc, n = code[order], doc[order], n[order]
+            at = np.flatnonzero(np.append(True, code[1:] != code[:-1]))
+            own = code[at]
+            cuts = np.append(np.flatnonzero(np.append(True, bucket[own][1:] != bucket[own][:-1])), len(own))
+            ends = np.append(at, len(code))
+            blobs, which = [], []
+            for x, y in zip(cuts[:-1], cuts[1:]):
+                lo, hi = ends[x], ends[y]
+                blobs.append(_buffers(names.take(pa.array(own[x:y])), ends[x : y + 1] - lo, doc[lo:hi], n[lo:hi]))
+                which.append(int(bucket[own[x]]))
+            return pa.RecordBatch.from_arrays([pa.array(which, pa.int32()), pa.array(blobs, pa.binary())], ["bucket", "blob"])
+
+        for whole in batches:
+            for b in pieces(whole):
+                lists = [find(x) for x in b.column(1).to_pylist()]
+                doc = np.repeat(np.arange(b.num_rows), [len(x) for x in lists])
+                flat = pa.array([y for x in lists for y in x], pa.string()).dictionary_encode()
+                d, code, n = distinct(doc, flat.indices.to_numpy().astype(np.int64), counts=True) if len(doc) else (np.zeros(0, np.int64),) * 3
+                who = ids(b)
+                # the empty piece carries every document, so that those without text are counted too
+                held.append((pa.concat_arrays([flat.dictionary, pa.array([""], pa.string())]), np.append(code, np.full(len(who), len(flat.dictionary))), np.append(who[d], who), np.append(n, np.zeros(len(who), np.int64))))
+                size += len(held[-1][1])
+                if size > FLUSH:
+                    yield flush()
+                    held, size = [], 0
+        if held:
+            yield flush()
 
     def count(batches):
         measure, known = pieces_of(vocabulary), {"": 0}
@@ -66,28 +108,29 @@ def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = P
         def flush():
             d = np.concatenate([x[0] for x in held])
             u, at = np.unique(d, return_inverse=True)
-            sums = [np.bincount(at, np.concatenate([x[k] for x in held]), len(u)).astype(np.int64) for k in (1, 2)]
-            return pa.RecordBatch.from_arrays([pa.array(u), *(pa.array(s) for s in sums)], ["doc_id", "p", "t"])
-
-        for b in batches:
-            if not b.num_rows:
-                continue
-            d, first = flat_list(b, "docs", np.int64)
-            n, _ = flat_list(b, "n", np.int64)
-            each = np.empty(b.num_rows, np.int64)
-            for i, piece in enumerate(b.column(0).to_pylist()):
-                k = known.get(piece)
-                if k is None:
-                    k = known[piece] = measure(piece)
-                each[i] = k
-            held.append((d.copy(), n, n * np.repeat(each, np.diff(first))))
-            size += len(d)
-            if size > FLUSH:
-                yield flush()
-                held, size = [], 0
+            p, t = (np.bincount(at, np.concatenate([x[k] for x in held]), len(u)).astype(np.int64) for k in (1, 2))
+            return pa.RecordBatch.from_arrays([pa.array(u), pa.array(p << 32 | t)], ["doc_id", "both"])
+
+        for whole in batches:
+            for blob in whole.column(1):
+                b = pa.ipc.open_stream(blob.as_buffer()).read_next_batch()
+                names = b.column(0).values.to_pylist()
+                sizes, doc, n = (b.column(k).values.to_numpy(zero_copy_only=False).astype(np.int64) for k in (1, 2, 3))
+                each = np.empty(len(names), np.int64)
+                for i, piece in enumerate(names):
+                    k = known.get(piece)
+                    if k is None:
+                        k = known[piece] = measure(piece)
+                    each[i] = k
+                held.append((np.cumsum(doc), n, n * np.repeat(each, sizes)))
+                size += len(doc)
+                if size > FLUSH:
+                    yield flush()
+                    held, size = [], 0
         if held:
             yield flush()
 
-    freq = one_row(feed(docs)).mapInArrow(over(split), "piece string, docs array<bigint>, n array<int>")
-    parts = freq.repartition("piece").mapInArrow(count, "doc_id bigint, p bigint, t bigint")
-    return parts.groupBy("doc_id").agg(F.sum("p").alias("n_pretokens"), F.sum("t").alias("n_tokens"))
+    freq = one_row(feed(docs)).mapInArrow(split, "bucket int, blob binary")
+    parts = freq.repartition("bucket").mapInArrow(count, "doc_id bigint, both bigint")
+    both = parts.groupBy("doc_id").agg(F.sum("both").alias("both"))  # two counts below 2^31 and 2^32 in one number
+    return both.select("doc_id", F.shiftright("both", 32).alias("n_pretokens"), F.col("both").bitwiseAND((1 << 32) - 1).alias("n_tokens"))
