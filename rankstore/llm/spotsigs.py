@@ -107,8 +107,11 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
             s, doc = s[keep], doc[keep]
             part = np.floor(np.log(n) / step + 1e-9).astype(np.int32)[doc]
             who = ids(b)[doc]
-            own = np.concatenate([np.ones(len(s), bool), np.zeros(len(s), bool)])
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([part, part + 1]), pa.int32()), pa.array(np.concatenate([s, s])), pa.array(np.concatenate([who, who])), pa.array(np.concatenate([n[doc], n[doc]]), pa.int32()), pa.array(own)], ["part", "spot", "doc_id", "n", "own"])
+            rest = (n[doc] - place[keep]).astype(np.int64)  # spots from this one on
+            sizes = n[doc] << 32 | rest
+            # a visitor of the next partition is the smaller of a pair there, and shares 2 least / (1 + least) of its spots or more
+            away = place[keep] < (n - np.ceil(2 * least / (1 + least) * n - 1e-9).astype(np.int64) + 1)[doc]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([2 * part + 1, 2 * part[away] + 4]), pa.int32()), pa.array(np.concatenate([s, s[away]])), pa.array(np.concatenate([who, who[away]])), pa.array(np.concatenate([sizes, sizes[away]]))], ["part", "spot", "doc_id", "sizes"])
 
     def pairs(batches):
         """All pairs of a group, in runs of bounded size; groups are contiguous after the sort."""
@@ -118,12 +121,14 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
         while not done:
             b = next(batches, None)
             done = b is None
-            cols = [] if b is None else [ids(b, c) for c in ("part", "spot", "doc_id", "n", "own")]
+            cols = [] if b is None else [ids(b, c) for c in ("part", "spot", "doc_id", "sizes")]
             if rest is not None:
                 cols = [np.concatenate([x, y]) for x, y in zip(rest, cols)] if cols else rest
             if not cols or not len(cols[0]):
                 continue
-            part, spot, doc, n, own = cols
+            part, spot, doc, sizes = cols
+            own, n, rest_of = part % 2 == 1, sizes >> 32, sizes & 0xFFFFFFFF
+            part = (part - 1) // 2
             cuts = np.flatnonzero(np.append(True, (part[1:] != part[:-1]) | (spot[1:] != spot[:-1])))
             if not done:
                 rest = [x[cuts[-1] :].copy() for x in cols]
@@ -136,12 +141,14 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
                     i = np.arange(x, min(x + 512, hi - 1))
                     a = np.repeat(i, hi - i - 1)
                     z = a + 1 + np.arange(len(a)) - np.repeat(np.cumsum(hi - i - 1) - (hi - i - 1), hi - i - 1)
-                    ok = (own[a] | own[z]) & (np.minimum(n[a], n[z]) >= least * np.maximum(n[a], n[z]) - 1e-9)
+                    # similar sets share enough from their first common spot on
+                    need = np.ceil(least / (1 + least) * (n[a] + n[z]) - 1e-9)
+                    ok = (own[a] | own[z]) & (np.minimum(n[a], n[z]) >= least * np.maximum(n[a], n[z]) - 1e-9) & (np.minimum(rest_of[a], rest_of[z]) >= need)
                     a, z = doc[a[ok]], doc[z[ok]]
                     if len(a):
                         yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, z)), pa.array(np.maximum(a, z))], ["a", "b"])
 
-    spread = reps.mapInArrow(prefix, "part int, spot bigint, doc_id bigint, n int, own boolean").repartition("part", "spot").sortWithinPartitions("part", "spot")
+    spread = reps.mapInArrow(prefix, "part int, spot bigint, doc_id bigint, sizes bigint").withColumn("level", F.expr("(part - 1) div 2")).repartition("level", "spot").sortWithinPartitions("level", "spot").drop("level")
     near = materialise(spread.mapInArrow(pairs, "a bigint, b bigint").distinct(), "spot-pairs")
     left = join_small(reps.withColumnRenamed("spots", "s"), near, reps["doc_id"] == near["a"], "inner", 16).select("a", "b", "s")
     both = left.hint("shuffle_hash").join(reps, left["b"] == reps["doc_id"])
