@@ -83,7 +83,7 @@ def suffix_array(t: np.ndarray, depth: int) -> np.ndarray:
 def common_prefixes(t: np.ndarray, sa: np.ndarray, most: int) -> np.ndarray:
     """Length of the common prefix of each suffix with the one before it, up to about twice ``most``; by halving steps over hashed windows."""
     levels = [mix(t.astype(U64) + U64(1))]
-    while 1 << len(levels) <= most:
+    while 1 << len(levels) <= min(most, len(t)):
         h, p = levels[-1], 1 << (len(levels) - 1)
         nxt = np.zeros(len(t), U64)
         nxt[: len(t) - p] = mix(h[:-p] * U64(0x9E3779B97F4A7C15) + h[p:])
