@@ -61,7 +61,7 @@ class Index:
         """(rows, cosines), k columns, of each query's nearest examples (ties: smaller row; -1: none left).
 
         Exact: a query visits the blocks in order of their bound, the sum of its weights times the block
-        maxima, and stops when the next bound is below its k-th cosine.  ``but`` is left out of a query's
+        maxima, and stops when nothing in the next block could replace its k-th neighbour.  ``but`` is left out of a query's
         own neighbours (-1: nothing).  Queries that are at the same block are scored together.
         """
         n = len(first) - 1
@@ -76,7 +76,7 @@ class Index:
         return rows, sims
 
     def _nearest(self, q: np.ndarray, k: int, but: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        bound = q @ self.most
+        bound = np.floor((q @ self.most) * 1e9 + 0.5001).astype(np.int64)  # never below a rounded cosine
         order = np.argsort(-bound, axis=1, kind="stable")
         best = np.full((len(q), k), -1, np.int64)  # cosine * 1e9 and the row counted down, ascending
         low = (1 << self.bits) - 1
@@ -84,7 +84,7 @@ class Index:
         for r in range(len(self.blocks)):
             b = order[active, r]
             top = bound[active, b]
-            go = (top > 1e-12) & ((best[active, 0] < 0) | (top >= (best[active, 0] >> self.bits) / 1e9 - 2e-9))
+            go = (top > 0) & (top << self.bits | (low - b * BLOCK) > best[active, 0])  # the best key that the block could give
             active, b = active[go], b[go]
             if not len(active):
                 break
