@@ -9,9 +9,8 @@ from pathlib import Path
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
-from .kernels import distinct, ids, pieces
+from .kernels import distinct, ids, mix, pieces
 from .storage import feed, one_row
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
@@ -46,6 +45,22 @@ def _buffers(pieces: pa.Array, first: np.ndarray, doc: np.ndarray, n: np.ndarray
     return sink.getvalue().to_pybytes()
 
 
+def _by_bucket(doc: np.ndarray, p: np.ndarray, t: np.ndarray, buckets: int) -> pa.RecordBatch:
+    """Sums of documents in compressed buffers, one a bucket of document hashes; ids as differences."""
+    bucket = (mix(doc.view(np.uint64)) % np.uint64(buckets)).astype(np.int64)
+    order = np.lexsort((doc, bucket))
+    doc, p, t, bucket = doc[order], p[order], t[order], bucket[order]
+    cuts = np.append(np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])), len(bucket))
+    blobs = []
+    for lo, hi in zip(cuts[:-1], cuts[1:]):
+        sink = pa.BufferOutputStream()
+        batch = pa.RecordBatch.from_arrays([pa.array(np.diff(doc[lo:hi], prepend=0)), pa.array(p[lo:hi]), pa.array(t[lo:hi])], ["d", "p", "t"])
+        with pa.ipc.new_stream(sink, batch.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as out:
+            out.write_batch(batch)
+        blobs.append(sink.getvalue().to_pybytes())
+    return pa.RecordBatch.from_arrays([pa.array(bucket[cuts[:-1]], pa.int32()), pa.array(blobs, pa.binary())], ["bucket", "blob"])
+
+
 def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = PATTERN) -> DataFrame:
     """(doc_id, n_pretokens, n_tokens) of every document.
 
@@ -109,7 +124,7 @@ def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = P
             d = np.concatenate([x[0] for x in held])
             u, at = np.unique(d, return_inverse=True)
             p, t = (np.bincount(at, np.concatenate([x[k] for x in held]), len(u)).astype(np.int64) for k in (1, 2))
-            return pa.RecordBatch.from_arrays([pa.array(u), pa.array(p << 32 | t)], ["doc_id", "both"])
+            return _by_bucket(u, p, t, buckets)
 
         for whole in batches:
             for blob in whole.column(1):
@@ -130,7 +145,29 @@ def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = P
         if held:
             yield flush()
 
+    def total(batches):
+        """Sums of a partition's documents; what is held is folded whenever it has doubled."""
+        held: list[tuple] = []
+        size, folded = 0, 0
+
+        def fold():
+            d = np.concatenate([x[0] for x in held])
+            u, at = np.unique(d, return_inverse=True)
+            return [(u, *(np.bincount(at, np.concatenate([x[k] for x in held]), len(u)).astype(np.int64) for k in (1, 2)))]
+
+        for whole in batches:
+            for blob in whole.column(1):
+                b = pa.ipc.open_stream(blob.as_buffer()).read_next_batch()
+                d, p, t = (b.column(k).to_numpy(zero_copy_only=False) for k in range(3))
+                held.append((np.cumsum(d), p, t))
+                size += len(d)
+                if size > 2 * folded + FLUSH:
+                    held = fold()
+                    size = folded = len(held[0][0])
+        if held:
+            u, p, t = fold()[0]
+            yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(p), pa.array(t)], ["doc_id", "n_pretokens", "n_tokens"])
+
     freq = one_row(feed(docs)).mapInArrow(split, "bucket int, blob binary")
-    parts = freq.repartition("bucket").mapInArrow(count, "doc_id bigint, both bigint")
-    both = parts.groupBy("doc_id").agg(F.sum("both").alias("both"))  # two counts below 2^31 and 2^32 in one number
-    return both.select("doc_id", F.shiftright("both", 32).alias("n_pretokens"), F.col("both").bitwiseAND((1 << 32) - 1).alias("n_tokens"))
+    parts = freq.repartition("bucket").mapInArrow(count, "bucket int, blob binary")
+    return parts.repartition("bucket").mapInArrow(total, "doc_id bigint, n_pretokens bigint, n_tokens bigint")
