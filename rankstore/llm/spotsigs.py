@@ -21,6 +21,9 @@ CHAIN = 2
 MIN_JACCARD = 0.5
 #: A spot in so many documents of one task's input is put last in the order of spots; this moves work, never results.
 FREQUENT = 8
+#: Min-hashes of the first, cheap linking; two sets that agree in so many of them are compared.
+HASHES = 8
+AGREE = 3
 
 
 def word_hashes(words) -> np.ndarray:
@@ -57,6 +60,31 @@ def spot_sets(docs: DataFrame, anchors=ANCHORS, common=COMMON, chain: int = CHAI
     return one_row(feed(docs)).mapInArrow(over(find), "doc_id bigint, spots array<bigint>")
 
 
+def verified(reps: DataFrame, pairs: DataFrame, least: float) -> DataFrame:
+    """The (materialised) pairs whose whole sets reach ``least``."""
+    left = join_small(reps.withColumnRenamed("spots", "s"), pairs, reps["doc_id"] == pairs["a"], "inner", 16).select("a", "b", "s")
+    both = left.hint("shuffle_hash").join(reps, left["b"] == reps["doc_id"])
+    shared = F.size(F.array_intersect("s", "spots"))
+    return both.where(shared >= F.lit(least) * (F.size("s") + F.size("spots") - shared) - 1e-9).select("a", "b")
+
+
+def linked(reps: DataFrame, least: float) -> DataFrame:
+    """Edges found without pairing whole groups: sets with a common min-hash are compared with the first of them."""
+
+    def sign(batches):
+        for b in batches:
+            if not b.num_rows:
+                continue
+            s, first = flat_list(b, "spots", np.int64)
+            h = np.ascontiguousarray(s).view(U64)
+            keys = [mix(np.minimum.reduceat(mix(h ^ U64(0x9E3779B97F4A7C15 * (k + 1) % (1 << 64))), first[:-1]) + U64(k)) for k in range(HASHES)]
+            yield pa.RecordBatch.from_arrays([pa.array(signed(np.concatenate(keys))), pa.array(np.tile(ids(b), HASHES))], ["key", "b"])
+
+    met = reps.mapInArrow(sign, "key bigint, b bigint").select(F.min("b").over(W.partitionBy("key")).alias("a"), "b").where("a <> b")
+    pairs = materialise(met.groupBy("a", "b").count().where(F.col("count") >= AGREE).select("a", "b"), "spot-links")
+    return materialise(verified(reps, pairs, least), "spot-edges")
+
+
 def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=COMMON, chain: int = CHAIN) -> DataFrame:
     """(doc_id, n_spots, group_id) of every document; documents linked by Jaccard similarity of at least ``least`` share the least doc_id.
 
@@ -67,6 +95,10 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
        Pairs whose lengths alone rule them out are pruned.
     3. The sets of each pair left are compared whole.
 
+    So that many near copies of one text don't make pairs in the square of their number, sets are first
+    linked through common min-hashes (step 0); steps 2 and 3 then look at pairs of different components
+    only, which changes no component.
+
     A document without spots (null, empty, no anchor with content after it) is alone.  Rows without an id
     are left out; of repeated ids the row of the least text counts.
     """
@@ -89,6 +121,10 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
     held = spark.sparkContext.broadcast((member, rank))
     step = math.log(1 / least)
 
+    links = linked(reps, least)
+    label = materialise(components(links), "spot-labels").select(F.col("id").alias("__id"), "root")
+    reps_known = join_small(reps, label, reps["doc_id"] == label["__id"], "left", 16).select("doc_id", "spots", F.coalesce("root", "doc_id").alias("label"))
+
     def prefix(batches):
         member, rank = held.value
         for b in batches:
@@ -106,12 +142,12 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
             keep = place < (n - np.ceil(least * n - 1e-9).astype(np.int64) + 1)[doc]
             s, doc = s[keep], doc[keep]
             part = np.floor(np.log(n) / step + 1e-9).astype(np.int32)[doc]
-            who = ids(b)[doc]
+            who, known = ids(b)[doc], ids(b, "label")
             rest = (n[doc] - place[keep]).astype(np.int64)  # spots from this one on
             sizes = n[doc] << 32 | rest
             # a visitor of the next partition is the smaller of a pair there, and shares 2 least / (1 + least) of its spots or more
             away = place[keep] < (n - np.ceil(2 * least / (1 + least) * n - 1e-9).astype(np.int64) + 1)[doc]
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([2 * part + 1, 2 * part[away] + 4]), pa.int32()), pa.array(np.concatenate([s, s[away]])), pa.array(np.concatenate([who, who[away]])), pa.array(np.concatenate([sizes, sizes[away]]))], ["part", "spot", "doc_id", "sizes"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([2 * part + 1, 2 * part[away] + 4]), pa.int32()), pa.array(np.concatenate([s, s[away]])), pa.array(np.concatenate([who, who[away]])), pa.array(np.concatenate([sizes, sizes[away]])), pa.array(np.concatenate([known[doc], known[doc][away]]))], ["part", "spot", "doc_id", "sizes", "label"])
 
     def pairs(batches):
         """All pairs of a group, in runs of bounded size; groups are contiguous after the sort."""
@@ -121,12 +157,12 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
         while not done:
             b = next(batches, None)
             done = b is None
-            cols = [] if b is None else [ids(b, c) for c in ("part", "spot", "doc_id", "sizes")]
+            cols = [] if b is None else [ids(b, c) for c in ("part", "spot", "doc_id", "sizes", "label")]
             if rest is not None:
                 cols = [np.concatenate([x, y]) for x, y in zip(rest, cols)] if cols else rest
             if not cols or not len(cols[0]):
                 continue
-            part, spot, doc, sizes = cols
+            part, spot, doc, sizes, label_of = cols
             own, n, rest_of = part % 2 == 1, sizes >> 32, sizes & 0xFFFFFFFF
             part = (part - 1) // 2
             cuts = np.flatnonzero(np.append(True, (part[1:] != part[:-1]) | (spot[1:] != spot[:-1])))
@@ -143,17 +179,14 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
                     z = a + 1 + np.arange(len(a)) - np.repeat(np.cumsum(hi - i - 1) - (hi - i - 1), hi - i - 1)
                     # similar sets share enough from their first common spot on
                     need = np.ceil(least / (1 + least) * (n[a] + n[z]) - 1e-9)
-                    ok = (own[a] | own[z]) & (np.minimum(n[a], n[z]) >= least * np.maximum(n[a], n[z]) - 1e-9) & (np.minimum(rest_of[a], rest_of[z]) >= need)
+                    ok = (label_of[a] != label_of[z]) & (own[a] | own[z]) & (np.minimum(n[a], n[z]) >= least * np.maximum(n[a], n[z]) - 1e-9) & (np.minimum(rest_of[a], rest_of[z]) >= need)
                     a, z = doc[a[ok]], doc[z[ok]]
                     if len(a):
                         yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, z)), pa.array(np.maximum(a, z))], ["a", "b"])
 
-    spread = reps.mapInArrow(prefix, "part int, spot bigint, doc_id bigint, sizes bigint").withColumn("level", F.expr("(part - 1) div 2")).repartition("level", "spot").sortWithinPartitions("level", "spot").drop("level")
+    spread = reps_known.mapInArrow(prefix, "part int, spot bigint, doc_id bigint, sizes bigint, label bigint").withColumn("level", F.expr("(part - 1) div 2")).repartition("level", "spot").sortWithinPartitions("level", "spot").drop("level")
     near = materialise(spread.mapInArrow(pairs, "a bigint, b bigint").distinct(), "spot-pairs")
-    left = join_small(reps.withColumnRenamed("spots", "s"), near, reps["doc_id"] == near["a"], "inner", 16).select("a", "b", "s")
-    both = left.hint("shuffle_hash").join(reps, left["b"] == reps["doc_id"])
-    shared = F.size(F.array_intersect("s", "spots"))
-    edges = both.where(shared >= F.lit(least) * (F.size("s") + F.size("spots") - shared) - 1e-9).select("a", "b")
+    edges = links.unionAll(verified(reps, near, least))
     roots = materialise(components(edges), "spot-roots")
     out = join_small(sets.select("doc_id", "rep", F.size("spots").alias("n_spots")), roots.withColumnRenamed("id", "rep"), "rep", "left", 24)
     return out.select("doc_id", "n_spots", F.coalesce("root", "rep").alias("group_id"))
