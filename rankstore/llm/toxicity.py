@@ -16,6 +16,8 @@ NEIGHBOURS = 15
 #: A term enters the space if its log-likelihood ratio with the toxic class reaches this (p about 1e-6).
 MIN_G2 = 24.0
 MIN_EXAMPLES = 5
+#: ... and if it is so many times as frequent there as among the other examples.
+MIN_LIFT = 4.0
 REJECT = 0.5
 BLOCK = 64
 STEM_BYTES = 6
@@ -66,8 +68,8 @@ class Index:
         """
         n = len(first) - 1
         rows, sims = np.full((n, k), -1, np.int64), np.zeros((n, k))
-        for a in range(0, n, 512):
-            z = min(a + 512, n)
+        for a in range(0, n, 2048):
+            z = min(a + 2048, n)
             q = np.zeros((z - a, len(self.idf)))
             s = slice(first[a], first[z])
             q[np.repeat(np.arange(z - a), np.diff(first[a : z + 1])), term[s]] = (1 + np.log(tf[s])) * self.idf[term[s]]
@@ -153,7 +155,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
         e0 = (a + b) * n0 / (n0 + n1)
         g2 = 2 * (F.when(a > 0, a * F.log(a / e1)).otherwise(0) + F.when(b > 0, b * F.log(b / e0)).otherwise(0) + F.when(a < n1, (n1 - a) * F.log((n1 - a) / (n1 - e1))).otherwise(0) + F.when(b < n0, (n0 - b) * F.log((n0 - b) / (n0 - e0))).otherwise(0))
         found = examples.select("y", F.explode("h").alias("h")).groupBy("h").agg(F.sum("y").alias("a"), F.sum(1 - F.col("y")).alias("b"))
-        found = found.where((a >= MIN_EXAMPLES) & (a * n0 > b * n1) & (g2 >= MIN_G2)).select("h")
+        found = found.where((a >= MIN_EXAMPLES) & (a * n0 > MIN_LIFT * b * n1) & (g2 >= MIN_G2)).select("h")
         space = np.unique(np.array([r[0] for r in found.collect()], np.int64).view(U64))
     member = spark.sparkContext.broadcast(Member(space))
 
@@ -183,8 +185,8 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
 def scores(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int = NEIGHBOURS, reject: float = REJECT) -> DataFrame:
     """(doc_id, score, toxic, neighbours) of every document.
 
-    The space holds the words and six-byte stems that go with the toxic label (log-likelihood ratio on
-    up to ``per_class`` labelled examples a class); weights are (1 + ln tf) idf, idf over all documents.
+    The space holds the words and six-byte stems that go with the toxic label (log-likelihood ratio and
+    lift on up to ``per_class`` labelled examples a class); weights are (1 + ln tf) idf, idf over all documents.
     A document's vote is that of its ``k`` nearest examples by exact cosine, itself left out, weighted by
     1 / (1.02 - cosine) and by the classes' shares of the labels; ``score`` is the isotonic
     (leave-one-out) probability of the vote, ``toxic`` whether it reaches ``reject``, ``neighbours`` the
