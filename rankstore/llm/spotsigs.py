@@ -60,9 +60,35 @@ def spot_sets(docs: DataFrame, anchors=ANCHORS, common=COMMON, chain: int = CHAI
     return one_row(feed(docs)).mapInArrow(over(find), "doc_id bigint, spots array<bigint>")
 
 
+def marks(reps: DataFrame) -> DataFrame:
+    """(id, n, m): the size of each set and a map of 256 bits, one set for every spot."""
+
+    def mark(batches):
+        for b in batches:
+            if not b.num_rows:
+                continue
+            s, first = flat_list(b, "spots", np.int64)
+            n = np.diff(first)
+            bits = np.zeros((len(n), 256), np.uint8)
+            bits[np.repeat(np.arange(len(n)), n), np.ascontiguousarray(s).view(U64) & U64(255)] = 1
+            m = np.packbits(bits, axis=1).view(np.int64).ravel()
+            yield pa.RecordBatch.from_arrays([pa.array(ids(b)), pa.array(n, pa.int32()), list_array(m, np.arange(len(n) + 1) * 4, pa.int64())], ["id", "n", "m"])
+
+    return reps.mapInArrow(mark, "id bigint, n int, m array<bigint>")
+
+
 def verified(reps: DataFrame, pairs: DataFrame, least: float) -> DataFrame:
-    """The (materialised) pairs whose whole sets reach ``least``."""
-    left = join_small(reps.withColumnRenamed("spots", "s"), pairs, reps["doc_id"] == pairs["a"], "inner", 16).select("a", "b", "s")
+    """The pairs whose whole sets reach ``least``.
+
+    First their maps are compared: every bit in which they differ is a spot that only one has, and
+    similar sets have few of those.  What is left is compared spot by spot.
+    """
+    m = marks(reps)
+    x, y = (m.select(F.col("id").alias(k), F.col("n").alias(f"n{k}"), F.col("m").alias(f"m{k}")) for k in ("a", "b"))
+    both = pairs.join(x.hint("shuffle_hash"), "a").join(y.hint("shuffle_hash"), "b")
+    apart = sum((F.bit_count(F.col("ma")[k].bitwiseXOR(F.col("mb")[k])) for k in range(4)), F.lit(0))
+    close = materialise(both.where(apart <= F.lit((1 - least) / (1 + least)) * (F.col("na") + F.col("nb")) + 1e-9).select("a", "b"), "spot-close")
+    left = join_small(reps.withColumnRenamed("spots", "s"), close, reps["doc_id"] == close["a"], "inner", 16).select("a", "b", "s")
     both = left.hint("shuffle_hash").join(reps, left["b"] == reps["doc_id"])
     shared = F.size(F.array_intersect("s", "spots"))
     return both.where(shared >= F.lit(least) * (F.size("s") + F.size("spots") - shared) - 1e-9).select("a", "b")
