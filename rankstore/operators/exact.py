@@ -51,3 +51,42 @@ def exact_quantiles(df: DataFrame, phis, column: str = "value", cells: int = CEL
                     break
                 below += c
     return spark.createDataFrame([(s[0], s[1], s[3]) for s in state.values()], schema)
+
+
+def string_quantiles(df: DataFrame, phis, column: str = "value", residual: int = 10_000, step: int = 3) -> DataFrame:
+    """(phi, target_rank, value) of strings, in the order of their bytes.
+
+    Strings have no midpoint, so the interval narrows by elements: each round counts the prefixes that are
+    ``step`` characters longer than the one that holds the rank, in one scan, until at most ``residual`` rows
+    are left, which are counted by value.
+    """
+    spark = df.sparkSession
+    v = df.select(F.col(column).cast("string").alias("v")).where("v is not null")
+    n = v.count()
+    seen: dict = {}
+
+    def counts(prefix: str, whole: bool) -> list:
+        """Counts by longer prefix (or by value) below a prefix; quantiles share them."""
+        if (prefix, whole) not in seen:
+            own = v.where(F.col("v").startswith(prefix)) if prefix else v
+            by = F.col("v") if whole else F.substring("v", 1, len(prefix) + step)
+            seen[prefix, whole] = sorted(own.groupBy(by.alias("p")).count().collect(), key=lambda x: x[0].encode())
+        return seen[prefix, whole]
+
+    rows = []
+    for phi in phis if n else ():
+        r = target_rank(phi, n)
+        prefix, below, size = "", 0, n
+        while True:
+            whole = size <= residual
+            for p, c in counts(prefix, whole):
+                if below + c >= r:
+                    break
+                below += c
+            size = c
+            done = whole or len(p) < len(prefix) + step  # a shorter one is a whole value
+            prefix = p
+            if done:
+                break
+        rows.append((phi, r, prefix))
+    return spark.createDataFrame(rows, "phi decimal(9,6), target_rank bigint, value string")

@@ -526,3 +526,24 @@ def quartile_skew(spark, sf):
     one = lambda p: F.max(F.when(F.col("phi") == Decimal(p), F.col("value")))
     return q.agg(one("0.25").alias("q1"), one("0.5").alias("q2"), one("0.75").alias("q3")).select(F.round((F.col("q3") + F.col("q1") - 2 * F.col("q2")) * 10000.0 / (F.col("q3") - F.col("q1"))).cast("bigint").alias("skew_per_10000"))
 
+
+
+for _table, _column in (("customer", "c_name"), ("part", "p_name"), ("orders", "o_orderpriority")):
+    query(f"string_quantiles_{_column}", f"WITH x AS (SELECT {_column} AS value, sum(count(*)) OVER (ORDER BY {_column}) AS le, sum(count(*)) OVER () AS n FROM {_table} GROUP BY 1) SELECT phi, CAST(ceil(phi * max(n)) AS BIGINT) AS target_rank, min(value) FILTER (le >= ceil(phi * n)) AS value FROM {PHI_SQL}, x GROUP BY phi")(lambda spark, sf, t=_table, c=_column: exact.string_quantiles(tables.read(spark, sf, t), PHIS, c, residual=100))
+
+
+@query("accurate_by_event_type", f"SELECT event_type, phi, CAST(ceil(phi * n) AS BIGINT) AS target_rank, TRUE AS within_bound FROM (SELECT event_type, count(*) AS n FROM events GROUP BY 1), {PHI_SQL} WHERE phi IN (0.5, 0.95, 0.99)")
+def accurate_by_event_type(spark, sf):
+    """A warehouse for every event type: accurate quantiles of each, within a twentieth of its live step."""
+    from .sources import scratch
+    from .sources.grouped import GroupedWarehouse
+
+    e = tables.read(spark, sf, "events").select("event_type", F.expr("cast(datediff(ts, date'2024-01-01') as bigint)").alias("step"), F.expr("cast(round(value * 100) as bigint)").alias("value"))
+    g = GroupedWarehouse(spark, scratch.fresh(spark, "grouped"), "event_type").bulk(e, 29)
+    rows = []
+    for name, w in g.groups.items():
+        got = _triples(accurate(open_view(w, EPS), [Decimal("0.5"), Decimal("0.95"), Decimal("0.99")]))
+        ranks = wl.true_ranks(w, {v for _, _, v in got})
+        m = w.manifest.live.rows if w.manifest.live else 0
+        rows += [(name, p, r, wl.errors(r, ranks[v])[1] <= max(1, 0.05 * m)) for p, r, v in got]
+    return spark.createDataFrame(rows, "event_type string, phi decimal(9,6), target_rank bigint, within_bound boolean")
