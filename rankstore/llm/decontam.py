@@ -44,9 +44,9 @@ class Items:
             return
         freq = np.array([df.get(s, 0) for s in self.seed.view(np.int64).tolist()], np.int64)
         keep = np.zeros(len(self.seed), bool)
-        first = np.searchsorted(self.item, np.arange(len(self.words) + 1))
-        for k in np.flatnonzero(np.diff(first)).tolist():
-            i = np.arange(first[k], first[k + 1])
+        range_of = np.searchsorted(self.item, np.arange(len(self.words) + 1))
+        for k in np.flatnonzero(np.diff(range_of)).tolist():
+            i = np.arange(range_of[k], range_of[k + 1])
             u, first = np.unique(self.seed[i], return_index=True)
             order = np.lexsort((u, freq[i][first]))
             good = u[order[: max(1, int(np.ceil(share * len(u))))]]
