@@ -19,8 +19,8 @@ ANCHORS = tuple("the a an is are was der die das ein eine ist le la les un une e
 COMMON = tuple(sorted({*ANCHORS, *"and of in to it that for on with as by be this at from or not und in den dem von zu mit sich auf für als nicht im auch et de des du que qui dans pour par sur en au pas avec se y del con por su para al lo como".split()}))
 CHAIN = 2
 MIN_JACCARD = 0.5
-#: A spot in so many documents of one task's input is put last in the order of spots; this moves work, never results.
-FREQUENT = 8
+#: A spot in so many documents of one task's input comes late in the order of spots, by frequency; this moves work, never results.
+FREQUENT = 2
 #: Min-hashes of the first, cheap linking; two sets that agree in so many of them are compared.
 HASHES = 8
 AGREE = 3
