@@ -19,6 +19,8 @@ MIN_EXAMPLES = 5
 #: ... and if it is so many times as frequent there as among the other examples.
 MIN_LIFT = 4.0
 REJECT = 0.5
+#: Examples that share one of so many min-hashes of their word pairs count as copies of one text.
+COPY_HASHES = 6
 BLOCK = 64
 STEM_BYTES = 6
 
@@ -143,9 +145,24 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
         w = Words(b.column(1))
         d, h = terms(w)
         d, h = distinct(d, h)
-        yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), list_array(signed(h), np.searchsorted(d, np.arange(w.n_docs + 1)), pa.int64())], ["id", "y", "h"])
+        g, at = w.grams(2)
+        low = np.zeros((w.n_docs, COPY_HASHES), np.int64)  # 0: too short to tell
+        cut = np.searchsorted(at, w.first)
+        some = np.flatnonzero(np.diff(cut))
+        for k in range(COPY_HASHES if len(some) else 0):
+            low[some, k] = signed(np.minimum.reduceat(mix(g ^ U64(0x9E3779B97F4A7C15 * (k + 1) % (1 << 64))), cut[some]))
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), list_array(signed(h), np.searchsorted(d, np.arange(w.n_docs + 1)), pa.int64()), list_array(low.ravel(), np.arange(w.n_docs + 1) * COPY_HASHES, pa.int64())], ["id", "y", "h", "low"])
 
-    examples = materialise(own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>"), "toxicity-examples")
+    examples = materialise(own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>, low array<bigint>"), "toxicity-examples")
+    # copies of one text are one example, else its own words would pass for signs of its label
+    lead: dict = {}
+    kept = []
+    for r in examples.select("id", "low").orderBy("id").collect():
+        if not any((k, x) in lead for k, x in enumerate(r.low) if x):
+            kept.append((r.id,))
+        lead.update(((k, x), True) for k, x in enumerate(r.low) if x)
+    single = F.broadcast(spark.createDataFrame(kept, "id bigint"))  # at most 2 x per_class rows
+    examples = examples.join(single, "id").drop("low")
     n = {r[0]: r[1] for r in examples.groupBy("y").count().collect()}
     n0, n1 = n.get(0, 0), n.get(1, 0)
     space = np.zeros(0, U64)
@@ -186,7 +203,7 @@ def scores(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int
     """(doc_id, score, toxic, neighbours) of every document.
 
     The space holds the words and six-byte stems that go with the toxic label (log-likelihood ratio and
-    lift on up to ``per_class`` labelled examples a class); weights are (1 + ln tf) idf, idf over all documents.
+    lift on up to ``per_class`` labelled examples a class, of copies the first); weights are (1 + ln tf) idf, idf over all documents.
     A document's vote is that of its ``k`` nearest examples by exact cosine, itself left out, weighted by
     1 / (1.02 - cosine) and by the classes' shares of the labels; ``score`` is the isotonic
     (leave-one-out) probability of the vote, ``toxic`` whether it reaches ``reject``, ``neighbours`` the
