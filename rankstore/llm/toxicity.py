@@ -13,9 +13,9 @@ from .storage import feed, join_small, materialise, one_row
 #: Labelled examples kept a class (the documented bound of the fit), chosen by hash of doc_id.
 EXAMPLES = 4096
 NEIGHBOURS = 15
-#: A term enters the space if its log-likelihood ratio with the toxic class reaches this (p about 1e-6).
-MIN_G2 = 24.0
-MIN_EXAMPLES = 5
+#: A term enters the space if its log-likelihood ratio with the toxic class reaches this (p about 4e-5).
+MIN_G2 = 17.0
+MIN_EXAMPLES = 4
 #: ... and if it is so many times as frequent there as among the other examples.
 MIN_LIFT = 4.0
 REJECT = 0.5
