@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .kernels import Member, U64, Words, distinct, flat_list, ids, list_array, mix, over, signed
+from .simhash import SLOTS, signatures, similarity
 from .storage import feed, join_small, materialise, one_row
 
 #: Labelled examples kept a class (the documented bound of the fit), chosen by hash of doc_id.
@@ -19,8 +20,8 @@ MIN_EXAMPLES = 4
 #: ... and if it is so many times as frequent there as among the other examples.
 MIN_LIFT = 4.0
 REJECT = 0.5
-#: Examples that share one of so many min-hashes of their word pairs count as copies of one text.
-COPY_HASHES = 6
+#: Examples of one class whose word pairs have this Jaccard similarity (128-slot MinHash) count as copies of one text.
+COPY = 0.5
 BLOCK = 64
 STEM_BYTES = 6
 
@@ -37,6 +38,20 @@ def terms(w: Words) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate([w.doc, w.doc[long]]), np.concatenate([w.h, stem])
 
 
+def leads(y: np.ndarray, sketch: np.ndarray) -> np.ndarray:
+    """Whether each example is no copy of an earlier one that leads, of its own class."""
+    lead = np.ones(len(y), bool)
+    for c in np.unique(y):
+        own = np.flatnonzero(y == c)
+        held, n = sketch[own], 0  # the sketches of those that lead move to the front
+        for i in own:
+            lead[i] = not (similarity(held[:n], sketch[i : i + 1]) >= COPY).any()
+            if lead[i]:
+                held[n] = sketch[i]
+                n += 1
+    return lead
+
+
 class Index:
     """Unit vectors of the examples, by term in blocks of examples with the largest weight of each block."""
 
@@ -145,24 +160,17 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
         w = Words(b.column(1))
         d, h = terms(w)
         d, h = distinct(d, h)
-        g, at = w.grams(2)
-        low = np.zeros((w.n_docs, COPY_HASHES), np.int64)  # 0: too short to tell
-        cut = np.searchsorted(at, w.first)
-        some = np.flatnonzero(np.diff(cut))
-        for k in range(COPY_HASHES if len(some) else 0):
-            low[some, k] = signed(np.minimum.reduceat(mix(g ^ U64(0x9E3779B97F4A7C15 * (k + 1) % (1 << 64))), cut[some]))
-        yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), list_array(signed(h), np.searchsorted(d, np.arange(w.n_docs + 1)), pa.int64()), list_array(low.ravel(), np.arange(w.n_docs + 1) * COPY_HASHES, pa.int64())], ["id", "y", "h", "low"])
+        _, sketch = signatures(w)
+        raw = pa.FixedSizeBinaryArray.from_buffers(pa.binary(SLOTS * 2), w.n_docs, [None, pa.py_buffer(sketch.tobytes())]).cast(pa.binary())
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), list_array(signed(h), np.searchsorted(d, np.arange(w.n_docs + 1)), pa.int64()), raw], ["id", "y", "h", "sketch"])
 
-    examples = materialise(own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>, low array<bigint>"), "toxicity-examples")
+    examples = materialise(own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>, sketch binary"), "toxicity-examples")
     # copies of one text are one example, else its own words would pass for signs of its label
-    lead: dict = {}
-    kept = []
-    for r in examples.select("id", "low").orderBy("id").collect():
-        if not any((k, x) in lead for k, x in enumerate(r.low) if x):
-            kept.append((r.id,))
-        lead.update(((k, x), True) for k, x in enumerate(r.low) if x)
+    seen = examples.select("id", "y", "sketch").orderBy("id").collect()
+    first = leads(np.array([r.y for r in seen], np.int64), np.frombuffer(b"".join(r.sketch for r in seen), np.uint16).reshape(-1, SLOTS))
+    kept = [(r.id,) for r, lead in zip(seen, first) if lead]
     single = F.broadcast(spark.createDataFrame(kept, "id bigint"))  # at most 2 x per_class rows
-    examples = examples.join(single, "id").drop("low")
+    examples = examples.join(single, "id").drop("sketch")
     n = {r[0]: r[1] for r in examples.groupBy("y").count().collect()}
     n0, n1 = n.get(0, 0), n.get(1, 0)
     space = np.zeros(0, U64)
