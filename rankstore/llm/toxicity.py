@@ -1,4 +1,4 @@
-"""Toxicity by the nearest labelled examples: exact TF-IDF cosine over a block-max inverted index."""
+"""Toxicity by the nearest labelled examples: exact TF-IDF cosine, over the words that go with the label or else over all."""
 
 from __future__ import annotations
 
@@ -23,6 +23,10 @@ REJECT = 0.5
 #: Examples of one class whose word pairs have this Jaccard similarity (128-slot MinHash) count as copies of one text.
 COPY = 0.5
 BLOCK = 64
+#: Words of the space of all words that are held as dense rows, the most frequent ones.
+DENSE = 256
+#: The step of a vote over all words counts so many examples of the base rate too: fewer toxic ones alone don't reject.
+PRIOR = 4.0
 STEM_BYTES = 6
 
 OUT = "doc_id bigint, score double, toxic boolean, neighbours array<struct<doc_id:bigint,similarity:double,toxic:int>>"
@@ -52,13 +56,47 @@ def leads(y: np.ndarray, sketch: np.ndarray) -> np.ndarray:
     return lead
 
 
-class Index:
+class Votes:
+    """Neighbours' votes and their calibration; ``doc_id``, ``toxic`` and ``share`` are of the examples."""
+
+    def __init__(self, doc_id: np.ndarray, toxic: np.ndarray, share: np.ndarray):
+        self.doc_id, self.toxic, self.share = doc_id, toxic, share
+        self.bits = max(1, len(doc_id)).bit_length()
+        self.steps: tuple = (np.array([-np.inf]), np.array([0.0]))
+        self.base = 0.0
+
+    def vote(self, rows: np.ndarray, sims: np.ndarray) -> np.ndarray:
+        """Share of the toxic class among the neighbours, each weighted by 1 / distance and by its class's share of the labels."""
+        y = self.toxic[rows]
+        w = np.where(rows >= 0, self.share[y] / (1.02 - sims), 0.0)
+        return (w * y).sum(axis=1) / np.maximum(w.sum(axis=1), 1e-300)
+
+    def isotonic(self, votes: np.ndarray, who: np.ndarray, prior: float = 0.0) -> None:
+        """Fit of the label of the examples ``who`` on their votes, each step with ``prior`` examples of the base rate."""
+        votes, w = np.round(votes, 9), self.share[self.toxic]
+        order = np.argsort(votes, kind="stable")
+        stack: list[list[float]] = []
+        for a, b, c in zip(votes[order], self.toxic[who][order], w[who][order]):
+            stack.append([a, b * c, c])
+            while len(stack) > 1 and (stack[-2][1] * stack[-1][2] >= stack[-1][1] * stack[-2][2] or stack[-2][0] == stack[-1][0]):
+                last = stack.pop()
+                stack[-1][1] += last[1]
+                stack[-1][2] += last[2]
+        if stack:
+            self.steps = (np.array([s[0] for s in stack]), np.maximum.accumulate([(s[1] + prior * self.base) / (s[2] + prior) for s in stack]))
+
+    def score(self, vote: np.ndarray) -> np.ndarray:
+        i = np.searchsorted(self.steps[0], np.round(vote, 9), "right") - 1
+        return self.steps[1][np.maximum(i, 0)]
+
+
+class Index(Votes):
     """Unit vectors of the examples, by term in blocks of examples with the largest weight of each block."""
 
     def __init__(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, idf: np.ndarray, doc_id: np.ndarray, toxic: np.ndarray, share: np.ndarray):
-        self.idf, self.doc_id, self.toxic, self.share = idf, doc_id, toxic, share
+        super().__init__(doc_id, toxic, share)
+        self.idf = idf
         n, v = len(doc_id), len(idf)
-        self.bits = max(1, n).bit_length()
         row = np.repeat(np.arange(n), np.diff(first))
         weight = (1 + np.log(tf)) * idf[term]
         norm = np.sqrt(np.bincount(row, weight * weight, n))
@@ -73,8 +111,6 @@ class Index:
             postings = np.zeros((len(own), BLOCK))
             postings[at, row[i] - b * BLOCK] = weight[i]
             self.blocks.append((own, postings))
-        self.steps: tuple = (np.array([-np.inf]), np.array([0.0]))
-        self.base = 0.0
 
     def nearest(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int, but: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(rows, cosines), k columns, of each query's nearest examples (ties: smaller row; -1: none left).
@@ -118,37 +154,79 @@ class Index:
         best = best[:, ::-1]
         return np.where(best >= 0, low - (best & low), -1), np.where(best >= 0, (best >> self.bits) / 1e9, 0.0)
 
-    def vote(self, rows: np.ndarray, sims: np.ndarray) -> np.ndarray:
-        """Share of the toxic class among the neighbours, each weighted by 1 / distance and by its class's share of the labels."""
-        y = self.toxic[rows]
-        w = np.where(rows >= 0, self.share[y] / (1.02 - sims), 0.0)
-        return (w * y).sum(axis=1) / np.maximum(w.sum(axis=1), 1e-300)
-
     def calibrate(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int) -> None:
         """Isotonic fit of the label on the leave-one-out vote of each example."""
         blank = np.diff(first) == 0
         w = self.share[self.toxic]
         self.base = float((w * self.toxic)[blank].sum() / w[blank].sum()) if blank.any() else 0.0
         rows, sims = self.nearest(first, term, tf, k, np.arange(len(first) - 1))
-        votes = np.round(self.vote(rows, sims), 9)[~blank]
-        order = np.argsort(votes, kind="stable")
-        stack: list[list[float]] = []
-        for a, b, c in zip(votes[order], self.toxic[~blank][order], w[~blank][order]):
-            stack.append([a, b * c, c])
-            while len(stack) > 1 and (stack[-2][1] * stack[-1][2] >= stack[-1][1] * stack[-2][2] or stack[-2][0] == stack[-1][0]):
-                last = stack.pop()
-                stack[-1][1] += last[1]
-                stack[-1][2] += last[2]
-        if stack:
-            self.steps = (np.array([s[0] for s in stack]), np.array([s[1] / s[2] for s in stack]))
+        self.isotonic(self.vote(rows, sims)[~blank], ~blank)
 
-    def score(self, vote: np.ndarray) -> np.ndarray:
-        i = np.searchsorted(self.steps[0], np.round(vote, 9), "right") - 1
-        return self.steps[1][np.maximum(i, 0)]
+
+class Whole(Votes):
+    """Unit vectors of the examples over all their words; the most frequent words dense, postings of the others."""
+
+    def __init__(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, idf: np.ndarray, doc_id: np.ndarray, toxic: np.ndarray, share: np.ndarray):
+        super().__init__(doc_id, toxic, share)
+        self.idf = idf
+        n, v = len(doc_id), len(idf)
+        row = np.repeat(np.arange(n), np.diff(first))
+        weight = (1 + np.log(tf)) * idf[term]
+        norm = np.sqrt(np.bincount(row, weight * weight, n))
+        weight = weight / np.where(norm > 0, norm, 1)[row]
+        seen = np.bincount(term, minlength=v)
+        often = np.argsort(-seen, kind="stable")[:DENSE]
+        self.column = np.full(v, -1, np.int32)
+        self.column[often] = np.arange(len(often))
+        self.dense = np.zeros((len(often), n))
+        here = self.column[term] >= 0
+        self.dense[self.column[term[here]], row[here]] = weight[here]
+        order = np.flatnonzero(~here)[np.argsort(term[~here], kind="stable")]
+        self.row, self.weight = row[order].astype(np.int32), weight[order]
+        self.at = np.searchsorted(term[order], np.arange(v + 1))
+
+    def nearest(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int, but: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """As :meth:`Index.nearest`, every example scored."""
+        n = len(first) - 1
+        best = np.full((n, k), -1, np.int64)
+        low = (1 << self.bits) - 1
+        size = len(self.doc_id)
+        for a in range(0, n if size else 0, 64):
+            z = min(a + 64, n)
+            s = slice(first[a], first[z])
+            t = term[s]
+            who = np.repeat(np.arange(z - a), np.diff(first[a : z + 1]))
+            q = (1 + np.log(tf[s])) * self.idf[t]
+            q /= np.maximum(np.sqrt(np.bincount(who, q * q, z - a)), 1e-300)[who]
+            some = self.column[t] >= 0
+            dense = np.zeros((z - a, len(self.dense)))
+            dense[who[some], self.column[t[some]]] = q[some]
+            cosine = dense @ self.dense
+            t, who, q = t[~some], who[~some], q[~some]
+            ends = np.searchsorted(who, np.arange(z - a + 1))
+            for i in range(z - a):
+                own = slice(ends[i], ends[i + 1])
+                lo = self.at[t[own]]
+                many = self.at[t[own] + 1] - lo
+                src = np.repeat(lo - np.cumsum(many) + many, many) + np.arange(many.sum())
+                cosine[i] += np.bincount(self.row[src], self.weight[src] * np.repeat(q[own], many), size)
+            key = np.round(cosine * 1e9).astype(np.int64) << self.bits | (low - np.arange(size))[None, :]
+            key[(cosine <= 1e-12) | (np.arange(size)[None, :] == but[a:z, None])] = -1
+            top = min(k, size)
+            best[a:z, :top] = np.sort(np.partition(key, size - top, axis=1)[:, size - top :], axis=1)[:, ::-1]
+        return np.where(best >= 0, low - (best & low), -1), np.where(best >= 0, (best >> self.bits) / 1e9, 0.0)
+
+    def calibrate(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int, who: np.ndarray) -> None:
+        """Isotonic fit of the label on the leave-one-out vote of the examples ``who``."""
+        w = self.share[self.toxic]
+        self.base = float((w * self.toxic)[who].sum() / w[who].sum()) if who.any() else 0.0
+        rows, sims = self.nearest(first, term, tf, k, np.arange(len(first) - 1))
+        found = who & (rows >= 0).any(axis=1)
+        self.isotonic(self.vote(rows, sims)[found], found, PRIOR)
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int = NEIGHBOURS):
-    """(index, term keys, table of all documents' terms): see :func:`scores`."""
+    """(index of the selected terms, index of all words, table of all documents' terms): see :func:`scores`."""
     spark = docs.sparkSession
     known = labels.where("toxic is not null and doc_id is not null").groupBy(F.col("doc_id").cast("bigint").alias("id")).agg(F.max(F.col("toxic").cast("int")).alias("y")).where("y in (0, 1)")
     total = {r[0]: r[1] for r in known.groupBy("y").count().collect()}
@@ -160,11 +238,12 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
         w = Words(b.column(1))
         d, h = terms(w)
         d, h = distinct(d, h)
+        wd, wh = distinct(w.doc, w.h)
         _, sketch = signatures(w)
         raw = pa.FixedSizeBinaryArray.from_buffers(pa.binary(SLOTS * 2), w.n_docs, [None, pa.py_buffer(sketch.tobytes())]).cast(pa.binary())
-        yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), list_array(signed(h), np.searchsorted(d, np.arange(w.n_docs + 1)), pa.int64()), raw], ["id", "y", "h", "sketch"])
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), list_array(signed(h), np.searchsorted(d, np.arange(w.n_docs + 1)), pa.int64()), list_array(signed(wh), np.searchsorted(wd, np.arange(w.n_docs + 1)), pa.int64()), raw], ["id", "y", "h", "w", "sketch"])
 
-    examples = materialise(own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>, sketch binary"), "toxicity-examples")
+    examples = materialise(own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>, w array<bigint>, sketch binary"), "toxicity-examples")
     # copies of one text are one example, else its own words would pass for signs of its label
     seen = examples.select("id", "y", "sketch").orderBy("id").collect()
     first = leads(np.array([r.y for r in seen], np.int64), np.frombuffer(b"".join(r.sketch for r in seen), np.uint16).reshape(-1, SLOTS))
@@ -173,7 +252,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
     examples = examples.join(single, "id").drop("sketch")
     n = {r[0]: r[1] for r in examples.groupBy("y").count().collect()}
     n0, n1 = n.get(0, 0), n.get(1, 0)
-    space = np.zeros(0, U64)
+    space = every = np.zeros(0, U64)
     if n0 and n1:
         a, b = F.col("a"), F.col("b")
         e1 = (a + b) * n1 / (n0 + n1)
@@ -182,78 +261,103 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
         found = examples.select("y", F.explode("h").alias("h")).groupBy("h").agg(F.sum("y").alias("a"), F.sum(1 - F.col("y")).alias("b"))
         found = found.where((a >= MIN_EXAMPLES) & (a * n0 > MIN_LIFT * b * n1) & (g2 >= MIN_G2)).select("h")
         space = np.unique(np.array([r[0] for r in found.collect()], np.int64).view(U64))
-    member = spark.sparkContext.broadcast(Member(space))
+        every = np.unique(examples.select(F.explode("w").alias("w")).distinct().toArrow().column(0).to_numpy().view(U64))
+    member = spark.sparkContext.broadcast((Member(space), Member(every)))
 
     def project(b):
         w = Words(b.column(1))
-        d, h = terms(w)
-        hit, p = member.value.find(h)
-        d, p, c = distinct(d[hit], p, counts=True) if len(hit) else (np.zeros(0, np.int64),) * 3
-        first = np.searchsorted(d, np.arange(w.n_docs + 1))
-        yield pa.RecordBatch.from_arrays([b.column(0), list_array(p, first, pa.int32()), list_array(c, first, pa.int32())], ["doc_id", "t", "c"])
+        lists = []
+        for (d, h), m in zip((terms(w), (w.doc, w.h)), member.value):
+            hit, p = m.find(h)
+            d, p, c = distinct(d[hit], p, counts=True) if len(hit) else (np.zeros(0, np.int64),) * 3
+            first = np.searchsorted(d, np.arange(w.n_docs + 1))
+            lists += [list_array(p, first, pa.int32()), list_array(c, first, pa.int32())]
+        yield pa.RecordBatch.from_arrays([b.column(0), *lists], ["doc_id", "t", "c", "w", "n"])
 
-    vectors = materialise(own.mapInArrow(over(project), "doc_id bigint, t array<int>, c array<int>"), "toxicity-vectors")
+    vectors = materialise(own.mapInArrow(over(project), "doc_id bigint, t array<int>, c array<int>, w array<int>, n array<int>"), "toxicity-vectors")
     count = vectors.count()
-    idf = np.ones(len(space))
-    for t, c in vectors.select(F.explode("t").alias("t")).groupBy("t").count().collect():
-        idf[t] = np.log((1 + count) / (1 + c)) + 1
-    rows = vectors.join(F.broadcast(examples.select("id", "y")), F.col("doc_id") == F.col("id")).select("id", "y", "t", "c").orderBy("id").collect()
-    first = np.append(0, np.cumsum([len(r.t) for r in rows])).astype(np.int64)
-    term = np.array([x for r in rows for x in r.t], np.int64)
-    tf = np.array([x for r in rows for x in r.c], np.int64)
+
+    def frequency(name, size):
+        def add(batches):
+            total = np.zeros(size, np.int64)
+            for b in batches:
+                total += np.bincount(flat_list(b, name, np.int64)[0], minlength=size)
+            t = np.flatnonzero(total)
+            yield pa.RecordBatch.from_arrays([pa.array(t, pa.int32()), pa.array(total[t])], ["t", "c"])
+
+        got = vectors.select(name).mapInArrow(add, "t int, c bigint").groupBy("t").agg(F.sum("c").alias("c")).toArrow()
+        idf = np.ones(size)
+        idf[got.column(0).to_numpy()] = np.log((1 + count) / (1 + got.column(1).to_numpy())) + 1
+        return idf
+
+    rows = vectors.join(F.broadcast(examples.select("id", "y")), F.col("doc_id") == F.col("id")).select("id", "y", "t", "c", "w", "n").orderBy("id").toArrow().combine_chunks()
+    rows = rows.to_batches()[0] if rows.num_rows else pa.RecordBatch.from_pylist([], rows.schema)
+    ident, y = ids(rows, "id").astype(np.int64), ids(rows, "y").astype(np.int64)
     share = np.array([total.get(0, 0) / max(n0, 1), total.get(1, 0) / max(n1, 1)])
-    index = Index(first, term, tf, idf, np.array([r.id for r in rows], np.int64), np.array([r.y for r in rows], np.int64), share)
+    term, first = flat_list(rows, "t", np.int64)
+    tf, _ = flat_list(rows, "c", np.int64)
+    index = Index(first, term, tf, frequency("t", len(space)), ident, y, share)
     index.calibrate(first, term, tf, k)
-    return index, vectors
+    blank = np.diff(first) == 0
+    term, first = flat_list(rows, "w", np.int64)
+    tf, _ = flat_list(rows, "n", np.int64)
+    whole = Whole(first, term, tf, frequency("w", len(every)), ident, y, share)
+    whole.calibrate(first, term, tf, k, blank)
+    return index, whole, vectors
 
 
 def scores(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int = NEIGHBOURS, reject: float = REJECT) -> DataFrame:
     """(doc_id, score, toxic, neighbours) of every document.
 
-    The space holds the words and six-byte stems that go with the toxic label (log-likelihood ratio and
-    lift on up to ``per_class`` labelled examples a class, of copies the first); weights are (1 + ln tf) idf, idf over all documents.
-    A document's vote is that of its ``k`` nearest examples by exact cosine, itself left out, weighted by
-    1 / (1.02 - cosine) and by the classes' shares of the labels; ``score`` is the isotonic
-    (leave-one-out) probability of the vote, ``toxic`` whether it reaches ``reject``, ``neighbours`` the
-    evidence.  A document without a term of the space has no neighbours and the toxic share of such
-    examples as score.  Null and empty texts are such documents; rows without an id are left out; of
-    repeated ids one row counts; without labels of both classes every score is 0.
+    Two spaces.  The first holds the words and six-byte stems that go with the toxic label (log-likelihood
+    ratio and lift on up to ``per_class`` labelled examples a class, of copies the first), the second all words of
+    these examples; weights are (1 + ln tf) idf, idf over all documents.  A document with a term of the first
+    is searched there, any other over all words.  Its vote is that of its ``k`` nearest examples by exact
+    cosine, itself left out, weighted by 1 / (1.02 - cosine) and by the classes' shares of the labels;
+    ``score`` is the isotonic (leave-one-out) probability of the vote among such examples, ``toxic`` whether
+    it reaches ``reject``, ``neighbours`` the evidence.  A document that shares no word with an example has no
+    neighbours and the toxic share of the examples without a term of the first space as score.  Null and
+    empty texts are such documents; rows without an id are left out; of repeated ids one row counts; without
+    labels of both classes every score is 0.
     """
-    index, vectors = fit(docs, labels, per_class, k)
-    held = docs.sparkSession.sparkContext.broadcast(index)
+    index, whole, vectors = fit(docs, labels, per_class, k)
+    held = docs.sparkSession.sparkContext.broadcast((index, whole))
 
     def judge(batches):
-        ix = held.value
+        ix, all_words = held.value
         order = np.argsort(ix.doc_id)
         for b in batches:
             if not b.num_rows:
                 continue
             who = ids(b)
-            t, first = flat_list(b, "t", np.int64)
-            c, _ = flat_list(b, "c", np.int64)
-            some = np.flatnonzero(np.diff(first))
             me = np.full(len(who), -1, np.int64)
             if len(order):
                 at = np.minimum(np.searchsorted(ix.doc_id, who, sorter=order), len(order) - 1)
                 me = np.where(ix.doc_id[order[at]] == who, order[at], -1)
-            # equal vectors are one query, unless an example asks, who must not find itself
-            key = [(t[first[i] : first[i + 1]].tobytes(), c[first[i] : first[i + 1]].tobytes(), int(me[i])) for i in some]
-            number: dict = {}
-            query = np.array([number.setdefault(x, len(number)) for x in key], np.int64)
-            lead = some[np.unique(query, return_index=True)[1]] if len(some) else some
-            ends = np.append(0, np.cumsum(first[lead + 1] - first[lead])).astype(np.int64)
-            src = np.repeat(first[lead] - ends[:-1], np.diff(ends)) + np.arange(ends[-1])
-            rows, sims = ix.nearest(ends, t[src], c[src], k, me[lead])
-            found = (rows >= 0).any(axis=1)
-            judged = np.where(found, ix.score(ix.vote(rows, sims)) if len(lead) else 0.0, ix.base)
             score = np.full(len(who), ix.base)
-            score[some] = judged[query]
-            size = np.zeros(len(who), np.int64)
-            size[some] = (rows >= 0).sum(axis=1)[query]
-            ok = rows[query] >= 0
-            r, x = rows[query][ok], sims[query][ok]
-            near = pa.StructArray.from_arrays([pa.array(ix.doc_id[r], pa.int64()), pa.array(x, pa.float64()), pa.array(ix.toxic[r], pa.int32())], ["doc_id", "similarity", "toxic"])
-            lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(size)).astype(np.int32)), near)
+            row, sim = np.full((len(who), k), -1, np.int64), np.zeros((len(who), k))
+            left = np.ones(len(who), bool)
+            for space, terms_, counts in ((ix, "t", "c"), (all_words, "w", "n")):
+                t, first = flat_list(b, terms_, np.int64)
+                c, _ = flat_list(b, counts, np.int64)
+                some = np.flatnonzero(left & (np.diff(first) > 0))
+                if not len(some):
+                    continue
+                left[some] = False
+                # equal vectors are one query, unless an example asks, who must not find itself
+                key = [(t[first[i] : first[i + 1]].tobytes(), c[first[i] : first[i + 1]].tobytes(), int(me[i])) for i in some]
+                number: dict = {}
+                query = np.array([number.setdefault(x, len(number)) for x in key], np.int64)
+                lead = some[np.unique(query, return_index=True)[1]]
+                ends = np.append(0, np.cumsum(first[lead + 1] - first[lead])).astype(np.int64)
+                src = np.repeat(first[lead] - ends[:-1], np.diff(ends)) + np.arange(ends[-1])
+                rows, sims = space.nearest(ends, t[src], c[src], k, me[lead])
+                found = (rows >= 0).any(axis=1)
+                score[some] = np.where(found, space.score(space.vote(rows, sims)), ix.base)[query]
+                row[some], sim[some] = rows[query], sims[query]
+            ok = row >= 0
+            near = pa.StructArray.from_arrays([pa.array(ix.doc_id[row[ok]], pa.int64()), pa.array(sim[ok], pa.float64()), pa.array(ix.toxic[row[ok]], pa.int32())], ["doc_id", "similarity", "toxic"])
+            lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(ok.sum(axis=1))).astype(np.int32)), near)
             yield pa.RecordBatch.from_arrays([pa.array(who), pa.array(np.round(score, 6)), pa.array(score >= reject), lists], ["doc_id", "score", "toxic", "neighbours"])
 
     return vectors.mapInArrow(judge, OUT)

@@ -28,3 +28,33 @@ def test_examples_are_copies_only_if_similar():
         assert lead[own].sum() >= 0.9 * len(own)
     one = np.array([0, 1, 0])
     assert toxicity.leads(one, np.repeat(sketch[:1], 3, axis=0)).tolist() == [True, True, False]
+
+
+def test_every_document_is_searched(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    known = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
+    got = {r.doc_id: r for r in toxicity.scores(docs, known).collect()}
+    text = {r.doc_id: words(r.text) for r in docs.select("doc_id", "text").collect()}
+    examples = {n.doc_id for r in got.values() for n in r.neighbours}
+    common = set().union(*(text[i] for i in examples))
+    worded = [i for i, t in text.items() if common & set(t)]
+    assert len(worded) > 900 and all(got[i].neighbours for i in worded)
+
+
+def test_whole_nearest_is_exact():
+    rng = np.random.default_rng(3)
+    n, v = 500, 900
+    size = rng.integers(1, 60, n)
+    first = np.append(0, np.cumsum(size))
+    term = np.concatenate([np.sort(rng.choice(v, s, replace=False, p=(w := 1 / np.arange(1, v + 1)) / w.sum())) for s in size])
+    tf, idf = rng.integers(1, 5, len(term)), rng.uniform(1, 6, v)
+    ix = toxicity.Whole(first, term, tf, idf, np.arange(n), rng.integers(0, 2, n), np.ones(2))
+    m = np.zeros((n, v))
+    m[np.repeat(np.arange(n), size), term] = (1 + np.log(tf)) * idf[term]
+    m /= np.linalg.norm(m, axis=1)[:, None]
+    sims = m @ m.T
+    np.fill_diagonal(sims, -1)
+    rows, got = ix.nearest(first, term, tf, 15, np.arange(n))
+    want = -np.sort(-np.maximum(sims, 0), axis=1)[:, :15]
+    assert np.allclose(got, want, atol=2e-9)
+    assert np.allclose(np.where(rows >= 0, np.take_along_axis(sims, np.maximum(rows, 0), 1), 0), want, atol=2e-9)
