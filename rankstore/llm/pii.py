@@ -1,4 +1,4 @@
-"""Information-theoretic sanitisation: protected entities, and the terms near them that give them away."""
+"""Information-theoretic sanitisation: protected entities, and the terms of their documents that give them away."""
 
 from __future__ import annotations
 
@@ -10,15 +10,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .kernels import Member, U64, Words, distinct, flat_list, ids, list_array, mix, over, pieces, signed
+from .kernels import Member, U64, Words, distinct, ids, list_array, mix, over, pieces, signed
 from .storage import feed, join_small, materialise, small
 
-#: Words on each side of a mention that count as its context.
-CONTEXT = 8
 #: A term discloses an entity if their pointwise mutual information reaches this share of the entity's information ...
 DISCLOSURE = 0.8
-#: ... and they meet in at least so many different texts.
+#: ... and they meet in at least so many different texts; a word of the entity itself needs one.
 MIN_SUPPORT = 3
+#: Shorter words of an entity say nothing of it.
+PART_BYTES = 3
 
 KINDS = ("SECRET", "EMAIL", "IP", "IBAN", "SSN", "CARD", "PHONE", "KEY")
 _FIND = re.compile(
@@ -48,23 +48,29 @@ def mentions(w: Words):
     return tuple(np.array(x, np.int64) for x in (doc, start, end, kind))
 
 
-def context(w: Words, doc, start, end, width: int):
-    """(mention, word) of the words within ``width`` words of each mention that are in no mention."""
-    n = len(doc)
-    if not n:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    inside = np.zeros(len(w.start) + 1, bool)
-    lo, hi = np.searchsorted(w.end, start, "right"), np.searchsorted(w.start, end, "left")
-    for a, b in zip(lo, hi):
-        inside[a:b] = True
-    step = np.arange(1, width + 1)
-    word = np.concatenate([lo[:, None] - step, hi[:, None] + step - 1], axis=1)
-    who = np.repeat(np.arange(n), 2 * width)
-    word = word.ravel()
-    ok = (word >= w.first[doc[who]]) & (word < w.first[doc[who] + 1])
-    who, word = who[ok], word[ok]
-    ok = ~inside[word]
-    return who[ok], word[ok]
+def outside(w: Words, doc, start, end) -> np.ndarray:
+    """Words, of documents with a mention, that are in no mention."""
+    some = np.zeros(w.n_docs, bool)
+    some[doc] = True
+    free = some[w.doc]
+    for a, b in zip(np.searchsorted(w.end, start, "right"), np.searchsorted(w.start, end, "left")):
+        free[a:b] = False
+    return np.flatnonzero(free)
+
+
+def parts(w: Words, doc, start, end, kind, free):
+    """(mention, word of ``free``) where the document repeats a word of the mention (of a secret: of its value) outside all mentions."""
+    own, own_h = distinct(w.doc[free], w.h[free])
+    ends = np.searchsorted(own, np.arange(w.n_docs + 1))
+    who, out = [np.zeros(0, np.int64)], [np.zeros(0, U64)]
+    for m, (d, a, b, k) in enumerate(zip(doc, start, end, kind)):
+        if KINDS[k] == "SECRET":
+            a += min(i for i in (w.data[a:b].tobytes().find(x) for x in (b"=", b":")) if i >= 0)
+        i = np.arange(np.searchsorted(w.start, a), np.searchsorted(w.start, b))
+        h = np.unique(w.h[i[w.end[i] - w.start[i] >= PART_BYTES]])
+        h = h[np.isin(h, own_h[ends[d] : ends[d + 1]])]
+        who.append(np.full(len(h), m)), out.append(h)
+    return np.concatenate(who), np.concatenate(out)
 
 
 def _entity(w: Words, start, end, kind) -> np.ndarray:
@@ -82,12 +88,15 @@ def _entity(w: Words, start, end, kind) -> np.ndarray:
     return out
 
 
-def disclosures(docs: DataFrame, width: int = CONTEXT, share: float = DISCLOSURE, support: int = MIN_SUPPORT):
-    """(mentions, pairs): mentions (doc_id, e, terms) of all documents; pairs (e, t, pmi) of disclosing terms.
+def disclosures(docs: DataFrame, share: float = DISCLOSURE, support: int = MIN_SUPPORT):
+    """(mentions, pairs): mentions (doc_id, k, e, own) of all documents; pairs (e, t, pmi) of disclosing terms.
 
     Over all documents, p(t), p(e) and p(e, t) are the shares of documents with term t, with entity e, and
-    with t in a context of e.  t discloses e if log2 p(e, t) / (p(e) p(t)) is at least ``share`` of
-    -log2 p(e), and at least ``support`` different texts have both.
+    with e and, outside all mentions, t, however far apart.  t discloses e if log2 p(e, t) / (p(e) p(t)) is at
+    least ``share`` of -log2 p(e), and at least ``support`` different texts have both: in fewer, every rare word
+    of the document would pass.  A word of the entity itself (``own``: the name in an e-mail, a part
+    of a number) is tied to it by more than chance and needs no more than one text, so that entities that
+    occur once have terms too.
     """
     spark = docs.sparkSession
     own = feed(docs).withColumn("k", F.xxhash64("text"))
@@ -95,16 +104,28 @@ def disclosures(docs: DataFrame, width: int = CONTEXT, share: float = DISCLOSURE
     def spot(b):
         w = Words(b.column(1))
         doc, start, end, kind = mentions(w)
-        who, word = context(w, doc, start, end, width)
-        pair, t = distinct(who, w.h[word])
+        m, t = parts(w, doc, start, end, kind, outside(w, doc, start, end))
         k = b.column(2).to_numpy()
-        yield pa.RecordBatch.from_arrays([pa.array(ids(b)[doc]), pa.array(k[doc]), pa.array(signed(_entity(w, start, end, kind))), list_array(signed(t), np.searchsorted(pair, np.arange(len(doc) + 1)), pa.int64())], ["doc_id", "k", "e", "terms"])
-
-    found = materialise(own.mapInArrow(over(spot), "doc_id bigint, k bigint, e bigint, terms array<bigint>"), "mentions")
-    per_entity = found.groupBy("e").agg(F.count_distinct("doc_id").alias("ne"))
-    met = found.select("e", "k", "doc_id", F.explode("terms").alias("t")).distinct()
-    met = met.groupBy("e", "t").agg(F.count_distinct("doc_id").alias("net"), F.count_distinct("k").alias("texts")).where(F.col("texts") >= support)
-    met = materialise(met.join(per_entity, "e"), "pairs")
+        yield pa.RecordBatch.from_arrays([pa.array(ids(b)[doc]), pa.array(k[doc]), pa.array(signed(_entity(w, start, end, kind))), list_array(signed(t), np.searchsorted(m, np.arange(len(doc) + 1)), pa.int64())], ["doc_id", "k", "e", "own"])
+
+    found = materialise(own.mapInArrow(over(spot), "doc_id bigint, k bigint, e bigint, own array<bigint>"), "mentions")
+    per_entity = found.groupBy("e").agg(F.count_distinct("doc_id").alias("ne"), F.count_distinct("k").alias("texts"))
+    often = materialise(found.join(per_entity.where(F.col("texts") >= support).select("e"), "e").select("e", F.col("doc_id").alias("id")).distinct(), "entities")
+    several = own.select("doc_id", "k", "text")
+    several = join_small(several, often.select("id").distinct(), several["doc_id"] == F.col("id"), "left_semi", 8)
+
+    def bag(b):
+        w = Words(b.column(2))
+        doc, start, end, _ = mentions(w)
+        free = outside(w, doc, start, end)
+        d, t = distinct(w.doc[free], w.h[free])
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), list_array(signed(t), np.searchsorted(d, np.arange(w.n_docs + 1)), pa.int64())], ["doc_id", "k", "terms"])
+
+    far = several.mapInArrow(over(bag), "doc_id bigint, k bigint, terms array<bigint>")
+    far = far.join(often, F.col("doc_id") == F.col("id")).select("e", "k", "doc_id", F.explode("terms").alias("t"), F.lit(support).alias("least"))
+    near = found.select("e", "k", "doc_id", F.explode("own").alias("t"), F.lit(1).alias("least"))
+    met = far.unionAll(near).groupBy("e", "t").agg(F.count_distinct("doc_id").alias("net"), F.count_distinct("k").alias("texts"), F.min("least").alias("least")).where("texts >= least").drop("least")
+    met = materialise(met.join(per_entity.drop("texts"), "e"), "pairs")
     terms = met.select("t").distinct()
     wanted = np.array([r[0] for r in terms.collect()], np.int64) if small(met, 8, 32 << 20) else None
     held = spark.sparkContext.broadcast(None if wanted is None else Member(wanted.view(U64)))
@@ -133,23 +154,20 @@ def generalise(raw: bytes) -> bytes:
     return b"[NAME]" if raw[:1].isupper() or raw[:1] == b"\xc3" and raw[1:2] < b"\xa0" else b"[TERM]"
 
 
-def _rewrite(text: pa.Array, flags: dict[int, set], width: int):
-    """New texts, and how many mentions and terms each lost; ``flags``: row to (entity, term) hashes."""
+def _rewrite(text: pa.Array, flags: dict[int, set]):
+    """New texts, and how many mentions and terms each lost; ``flags``: row to term hashes."""
     w = Words(text)
     doc, start, end, kind = mentions(w)
     lost, terms = np.bincount(doc, minlength=w.n_docs), np.zeros(w.n_docs, np.int64)
     if not len(doc):
         return text, lost, terms
     cuts = [(int(a), int(b), b"[" + KINDS[k].encode() + b"]") for a, b, k in zip(start, end, kind)]
-    marked: set = set()
     if flags:
-        e = signed(_entity(w, start, end, kind))
-        who, word = context(w, doc, start, end, width)
-        h = signed(w.h)
-        for m, x in zip(who.tolist(), word.tolist()):
-            if x not in marked and (int(e[m]), int(h[x])) in flags.get(int(doc[m]), ()):
-                marked.add(x)
-                terms[doc[m]] += 1
+        free = outside(w, doc, start, end)
+        free = free[np.isin(w.doc[free], list(flags))]
+        for x, d, h in zip(free.tolist(), w.doc[free].tolist(), signed(w.h[free]).tolist()):
+            if h in flags[d]:
+                terms[d] += 1
                 a, b = int(w.start[x]), int(w.end[x])
                 cuts.append((a, b, generalise(w.data[a:b].tobytes())))
     cuts.sort()
@@ -169,18 +187,18 @@ def _rewrite(text: pa.Array, flags: dict[int, set], width: int):
     return pa.array(values, pa.string()), lost, terms
 
 
-def sanitise(docs: DataFrame, width: int = CONTEXT, share: float = DISCLOSURE, support: int = MIN_SUPPORT, report: bool = False) -> DataFrame:
-    """The documents with entities generalised to their kind and the disclosing terms around them to a class.
+def sanitise(docs: DataFrame, share: float = DISCLOSURE, support: int = MIN_SUPPORT, report: bool = False) -> DataFrame:
+    """The documents with entities generalised to their kind and the disclosing terms of their documents to a class.
 
     All rows, columns and their order stay; ``n_chars``, where there is one, is the new length.  With
     ``report`` the counts ``entities`` and ``terms`` come last.  Null texts stay null, empty ones empty;
-    documents without an entity stay as they are; rows without an id lose their entities, but no context
+    documents without an entity stay as they are; rows without an id lose their entities, but no term
     is learnt from them or removed; repeated rows are treated alike.
     """
     spark = docs.sparkSession
-    found, pairs = disclosures(docs, width, share, support)
-    flags = materialise(found.select("doc_id", "e", F.explode("terms").alias("t")).join(pairs.select("e", "t"), ["e", "t"]).groupBy("doc_id").agg(F.collect_set(F.struct("e", "t")).alias("f")), "flags")
-    flags = flags.select(F.col("doc_id").alias("__flagged"), F.col("f.e").alias("__e"), F.col("f.t").alias("__t"))
+    found, pairs = disclosures(docs, share, support)
+    flags = materialise(found.select("doc_id", "e").join(pairs.select("e", "t"), "e").groupBy("doc_id").agg(F.collect_set("t").alias("f")), "flags")
+    flags = flags.select(F.col("doc_id").alias("__flagged"), F.col("f").alias("__t"))
     names = docs.columns
     n, at = len(names), names.index("text")
     wide = docs.toDF(*(f"c{i}" for i in range(n))).withColumn(f"c{at}", F.col(f"c{at}").cast("string"))
@@ -190,9 +208,8 @@ def sanitise(docs: DataFrame, width: int = CONTEXT, share: float = DISCLOSURE, s
         for whole in batches:
             for b in pieces(whole, f"c{at}"):
                 text = b.column(at)
-                e, t = b.column(n).to_pylist(), b.column(n + 1).to_pylist()
-                marks = {i: set(zip(x, y)) for i, (x, y) in enumerate(zip(e, t)) if x}
-                new, lost, terms = _rewrite(text.fill_null(""), marks, width)
+                marks = {i: set(x) for i, x in enumerate(b.column(n).to_pylist()) if x}
+                new, lost, terms = _rewrite(text.fill_null(""), marks)
                 if text.null_count:
                     new = pa.array([None if none else v for none, v in zip(text.is_null().to_pylist(), new.to_pylist())], pa.string())
                 cols = [new if i == at else b.column(i) for i in range(n)]

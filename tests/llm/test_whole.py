@@ -6,7 +6,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.parquet as pq
 
-from rankstore.llm import kernels, simhash, toxicity
+from rankstore.llm import kernels, pii, simhash, toxicity
 
 
 def words(text):
@@ -58,3 +58,24 @@ def test_whole_nearest_is_exact():
     want = -np.sort(-np.maximum(sims, 0), axis=1)[:, :15]
     assert np.allclose(got, want, atol=2e-9)
     assert np.allclose(np.where(rows >= 0, np.take_along_axis(sims, np.maximum(rows, 0), 1), 0), want, atol=2e-9)
+
+
+def test_parts_of_unique_entities_are_removed(make):
+    texts = {i: f"the plain words of note {i} go on and on" for i in range(60)}
+    texts[3] = "Ask Zorblax first. " + "the plain words go on " * 10 + "mail zorblax.note@corp.example.org soon"
+    texts[4] = "card 4111 1111 1111 8237 it was, so the plain one that ends in 8237"
+    texts[5] = "here password: Quxify7 and again quxify7, my password"
+    got = {r.doc_id: r for r in pii.sanitise(make(texts), report=True).collect()}
+    assert got[3].text.startswith("Ask [NAME] first. the plain") and got[3].text.endswith("mail [EMAIL] soon") and got[3].terms == 1
+    assert got[4].text == "card [CARD] it was, so the plain one that ends in [NUMBER]"
+    assert got[5].text == "here [SECRET] and again [TERM], my password"
+    assert all(got[i].text == texts[i] and got[i].terms == 0 for i in texts if i not in (3, 4, 5))
+
+
+def test_terms_disclose_at_any_distance(make):
+    gap = " the plain words go on and on" * 5
+    texts = {i: f"the plain words of note {i} go on and on" for i in range(60)}
+    for i in range(4):
+        texts[i] = f"Zorblax {i}{gap} mail boss@corp.example.org soon"
+    got = {r.doc_id: r for r in pii.sanitise(make(texts), report=True).collect()}
+    assert all(got[i].text.startswith(f"[NAME] {i} the plain") for i in range(4))
