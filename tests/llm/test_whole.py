@@ -79,3 +79,29 @@ def test_terms_disclose_at_any_distance(make):
         texts[i] = f"Zorblax {i}{gap} mail boss@corp.example.org soon"
     got = {r.doc_id: r for r in pii.sanitise(make(texts), report=True).collect()}
     assert all(got[i].text.startswith(f"[NAME] {i} the plain") for i in range(4))
+
+
+def planted(rng, base, pairs, flips):
+    """Distinct random codes with eight common bits; the first ``pairs`` have a partner with so many bits flipped (not the common ones)."""
+    codes = rng.integers(0, 2**63, base, dtype=np.uint64) << np.uint64(8)
+    f = rng.integers(*flips, pairs)
+    masks = np.array([np.bitwise_or.reduce(np.uint64(1) << rng.choice(np.arange(8, 64), k, replace=False).astype(np.uint64)) for k in f])
+    return np.unique(np.concatenate([codes, codes[:pairs] ^ masks])), codes[:pairs], codes[:pairs] ^ masks
+
+
+def test_audited_recall_of_a_large_shard():
+    codes, a, b = planted(np.random.default_rng(5), 20_000, 1000, (1, simhash.RADIUS + 1))
+    i, j, _ = simhash.near_codes(codes)
+    got = set(zip(codes[i].tolist(), codes[j].tolist()))
+    assert sum((min(x, y), max(x, y)) in got for x, y in zip(a.tolist(), b.tolist())) >= 0.9 * len(a)
+
+
+def test_far_codes_share_a_shard(spark):
+    rng = np.random.default_rng(6)
+    a = rng.integers(-(2**63), 2**63 - 1, 3000)
+    flip = np.array([np.bitwise_or.reduce(np.uint64(1) << rng.choice(64, simhash.RADIUS, replace=False).astype(np.uint64)) for _ in a])
+    b = (a.view(np.uint64) ^ flip).view(np.int64)
+    shards = [simhash._shard(k, at, stride) for k, (at, stride) in enumerate(simhash.BANDS)]
+    both = [np.array(spark.createDataFrame([(int(c),) for c in x], "code bigint").select(*shards).collect()) for x in (a, b)]
+    assert (both[0] == both[1]).any(axis=1).mean() >= 0.95
+    assert (both[0] // 256 == np.arange(len(shards))).all()
