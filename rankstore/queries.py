@@ -493,7 +493,7 @@ def ablations(spark, sf):
 
 @query("update_steps")
 def update_steps(spark, sf):
-    return wl.update_time(spark, sf, kappa=3, steps=6).select("step", "merges", "blocks")
+    return wl.update_time(spark, sf, kappa=3, steps=tables.FIXTURES["lineitem"].last + 1).select("step", "merges", "blocks")
 
 
 @query("quick_by_event_type", f"WITH d AS (SELECT event_type, CAST(round(value * 100) AS BIGINT) AS value FROM events), c AS (SELECT event_type, count(*) AS n FROM d GROUP BY 1), x AS (SELECT event_type, value, sum(count(*)) OVER (PARTITION BY event_type ORDER BY value) AS le FROM d GROUP BY 1, 2) SELECT c.event_type, phi, CAST(ceil(phi * n) AS BIGINT) AS target_rank, min(x.value) AS value FROM c, {PHI_SQL} JOIN x ON TRUE WHERE x.event_type = c.event_type AND x.le >= ceil(phi * n) GROUP BY 1, 2, 3")
