@@ -69,8 +69,15 @@ def op7_spot_signatures(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups(table(spark, sf_dir, "documents"))
 
 
+def near_dedup_recall(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The audit of op2: exact partners of sampled documents, over all shards, and how many it found."""
+    from .simhash import audit
+
+    return audit(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
-    return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)}
+    return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)} | {"near_dedup_recall": near_dedup_recall}
 
 
 #: Words as the kernels cut them, then every passage of 50 words with an earlier occurrence, joined to spans.
