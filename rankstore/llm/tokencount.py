@@ -18,6 +18,8 @@ VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 #: Postings that a task gathers before it passes them on.
 FLUSH = 3_000_000
+#: A pre-token that more documents of one flush have goes, for that flush, to a bucket drawn anew: common words load all buckets alike.
+HOT = 1000
 
 _encodings: dict = {}
 
@@ -65,8 +67,9 @@ def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = P
     """(doc_id, n_pretokens, n_tokens) of every document.
 
     Each task sends a distinct pre-token once, with the documents that have it and how often, in
-    compressed buffers by hash of the pre-token; where they meet its pieces are counted once, multiplied
-    into the frequencies and summed by document.  No token id is ever kept.  Null and empty texts count
+    compressed buffers by hash of the pre-token (one that is in more than ``HOT`` documents of a flush by
+    that flush too, so no task gets all documents of a common word); where they meet its pieces are counted
+    once a task, multiplied into the frequencies and summed by document.  No token id is ever kept.  Null and empty texts count
     0; rows without an id are left out; of repeated ids the row of the least text counts; strings of
     special tokens are plain text.
     """
@@ -85,7 +88,10 @@ def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = P
             names, to = every.dictionary, every.indices.to_numpy().astype(np.int64)
             code = np.concatenate([to[base[i] + x[1]] for i, x in enumerate(held)])
             doc, n = np.concatenate([x[2] for x in held]), np.concatenate([x[3] for x in held])
-            bucket = np.array([zlib.crc32(x.encode()) % buckets for x in names.to_pylist()], np.int64)
+            bucket = np.array([zlib.crc32(x.encode()) for x in names.to_pylist()], np.int64)
+            hot = np.bincount(code, minlength=len(names)) > HOT
+            bucket[hot] += int(mix(doc[:1].view(np.uint64))[0] >> np.uint64(32))
+            bucket %= buckets
             order = np.lexsort((doc, code, bucket[code]))
             code, doc, n = code[order], doc[order], n[order]
             at = np.flatnonzero(np.append(True, code[1:] != code[:-1]))
