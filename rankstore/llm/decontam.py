@@ -15,28 +15,41 @@ SEED_WORDS = 3
 SEED_SHARE = 0.7
 MIN_SCORE = 0.5
 MATCH, MISMATCH, GAP = 2, -1, -1
+#: A longer test item is aligned in pieces of at most so many words.
+PIECE_WORDS = 256
 #: Test items whose words one pass carries to the executors; more items take more passes.
 BLOCK_WORDS = 2_000_000
 
 OUT = "doc_id bigint, item_id bigint, score double, start_word int, end_word int"
+PIECES = "doc_id bigint, number bigint, piece int, item_id bigint, score double, start_word int, end_word int"
 
 
 class Items:
-    """Words and distinct seeds of a block of test items."""
+    """Words and distinct seeds of a block of test items, long ones in pieces; ``number`` tells the texts apart."""
 
-    def __init__(self, item_ids: list[int], texts: list[str], n: int):
+    def __init__(self, item_ids: list[int], texts: list[str], n: int, base: int = 0):
         w = Words(pa.array(texts, pa.string()))
-        keep = np.flatnonzero(np.diff(w.first) > 0)
-        self.item_id = np.asarray(item_ids, np.int64)[keep]
-        self.words = [w.h[w.first[i] : w.first[i + 1]] for i in keep]
+        size = np.diff(w.first)
+        count = -(-size // PIECE_WORDS)
+        owner = np.repeat(np.arange(len(texts)), count)
+        k = np.arange(len(owner)) - np.repeat(np.cumsum(count) - count, count)
+        cut = size[owner] * k // count[owner]
+        self.item_id, self.number = np.asarray(item_ids, np.int64)[owner], base + owner
+        self.offset, self.whole = cut, size[owner]
+        self.length = size[owner] * (k + 1) // count[owner] - cut
+        self.flat, self.at_word = w.h, w.first[owner] + cut
         self.n = n
-        item, at, seed = [], [], []
-        for k, h in enumerate(self.words):
-            g = gram_hash(h, n) if len(h) >= n else gram_hash(np.concatenate([h, np.zeros(n - len(h), U64)]), n)[:0]
-            item.append(np.full(len(g), k)), at.append(np.arange(len(g))), seed.append(g)
-        self.item = np.concatenate(item) if item else np.zeros(0, np.int64)
-        self.at = np.concatenate(at) if at else np.zeros(0, np.int64)
-        self.seed = np.concatenate(seed) if seed else np.zeros(0, U64)
+        g, at = w.grams(n)
+        piece = np.searchsorted(self.at_word, at, "right") - 1
+        own = at + n <= self.at_word[piece] + self.length[piece] if len(at) else np.zeros(0, bool)
+        self.item, self.at, self.seed = piece[own], (at - self.at_word[piece])[own] if len(at) else at, g[own]
+
+    def texts(self, item: np.ndarray, reverse: bool = False) -> np.ndarray:
+        """Words of these pieces, a row each, 0 after the last; from the end if ``reverse``."""
+        m = self.length[item]
+        col = np.arange(int(m.max(initial=0)))
+        src = self.at_word[item][:, None] + (m[:, None] - 1 - col if reverse else col)
+        return np.where(col < m[:, None], self.flat[np.clip(src, 0, len(self.flat) - 1)], U64(0))
 
     def rarest(self, df: dict[int, int], share: float) -> None:
         """Keep of each item the rarest share of its distinct seeds (ties by hash), at least one."""
@@ -44,7 +57,7 @@ class Items:
             return
         freq = np.array([df.get(s, 0) for s in self.seed.view(np.int64).tolist()], np.int64)
         keep = np.zeros(len(self.seed), bool)
-        range_of = np.searchsorted(self.item, np.arange(len(self.words) + 1))
+        range_of = np.searchsorted(self.item, np.arange(len(self.length) + 1))
         for k in np.flatnonzero(np.diff(range_of)).tolist():
             i = np.arange(range_of[k], range_of[k + 1])
             u, first = np.unique(self.seed[i], return_index=True)
@@ -58,11 +71,6 @@ class Items:
         self.item, self.at, self.seed = self.item[order], self.at[order], self.seed[order]
         self.member = Member(self.seed)
         self.first = np.append(np.searchsorted(self.seed, self.member.keys), len(self.seed))
-        m = max((len(x) for x in self.words), default=0)
-        self.length = np.array([len(x) for x in self.words], np.int64)
-        self.matrix = np.zeros((len(self.words), m), U64)
-        for k, x in enumerate(self.words):
-            self.matrix[k, : len(x)] = x
 
 
 def align(items: np.ndarray, length: np.ndarray, text: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -95,7 +103,7 @@ def align(items: np.ndarray, length: np.ndarray, text: np.ndarray) -> tuple[np.n
 
 
 def matches(w: Words, it: Items, min_score: float):
-    """(doc, item, score, start, end) of a chunk; per document and item the best, first of equals."""
+    """(doc, piece, score, start, end) of a chunk; per document and piece the best, first of equals; the score is a share of the whole item."""
     g, at = w.grams(it.n)
     hit, pos = it.member.find(g)
     if not len(hit):
@@ -122,8 +130,8 @@ def matches(w: Words, it: Items, min_score: float):
         col = np.arange(width)
         src = lo[s][:, None] + col
         text = np.where(src < hi[s][:, None], w.h[np.minimum(src, len(w.h) - 1)], U64(0))
-        best, end = align(it.matrix[item[s]], m[s], text)
-        ok = np.flatnonzero(best >= min_score * MATCH * m[s])
+        best, end = align(it.texts(item[s]), m[s], text)
+        ok = np.flatnonzero(best >= np.where(m[s] == it.whole[item[s]], min_score, min_score / 2) * MATCH * m[s])
         if not len(ok):
             continue
         # the start is the end of the alignment of both sides reversed, cut at the end found
@@ -131,12 +139,9 @@ def matches(w: Words, it: Items, min_score: float):
         wide = int(e.max())
         src = (lo[s][ok] + e)[:, None] - 1 - np.arange(wide)
         back = np.where(np.arange(wide) < e[:, None], w.h[np.maximum(src, 0)], U64(0))
-        rev = np.zeros((len(ok), int(mm.max())), U64)
-        for r, (k, ln) in enumerate(zip(item[s][ok], mm)):
-            rev[r, :ln] = it.matrix[k, :ln][::-1]
-        _, length = align(rev, mm, back)
+        _, length = align(it.texts(item[s][ok], reverse=True), mm, back)
         base = lo[s][ok] - w.first[doc[s][ok]]
-        out.append((doc[s][ok], item[s][ok], best[ok] / (MATCH * mm), base + e - length, base + e))
+        out.append((doc[s][ok], item[s][ok], best[ok] / (MATCH * it.whole[item[s][ok]]), base + e - length, base + e))
     if not out:
         return None
     d, i, sc, st, en = (np.concatenate(x) for x in zip(*out))
@@ -149,15 +154,16 @@ def matches(w: Words, it: Items, min_score: float):
 
 def _blocks(benchmark: DataFrame, n: int, block_words: int):
     took: tuple[list, list] = ([], [])
-    words = 0
+    words = base = 0
     for r in feed(benchmark.select(benchmark["item_id"].alias("doc_id"), "text")).dropDuplicates().orderBy("doc_id", "text").toLocalIterator():
         took[0].append(r[0]), took[1].append(r[1])
         words += len(r[1]) // 4 + 1
         if words >= block_words:
-            yield Items(*took, n)
+            yield Items(*took, n, base)
+            base += len(took[0])
             took, words = ([], []), 0
     if took[0]:
-        yield Items(*took, n)
+        yield Items(*took, n, base)
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, n: int = SEED_WORDS, share: float = SEED_SHARE, min_score: float = MIN_SCORE, block_words: int = BLOCK_WORDS) -> DataFrame:
@@ -167,6 +173,9 @@ def contamination(docs: DataFrame, benchmark: DataFrame, n: int = SEED_WORDS, sh
     2. Of each item the rarest ``share`` of n-grams are seeds.  A document with a seed is aligned with
        that item around every place that a seed points to; words match exactly, a match is +2, a changed,
        added or missing word -1.  ``start_word``/``end_word`` bound the copy in words of the document.
+    3. An item of more than ``PIECE_WORDS`` words is cut into pieces of equal size, each aligned by itself; those
+       that reach half of ``min_score`` add up to the item's score, wherever they are in the document.  Work
+       thus grows with the length of an item, not with its square.
 
     The items go to the executors in blocks of bounded size, one pass of the documents a block, so the
     broadcast never grows.  Null or empty texts match nothing; rows without an id are left out; items of
@@ -202,16 +211,18 @@ def contamination(docs: DataFrame, benchmark: DataFrame, n: int = SEED_WORDS, sh
             if found is None:
                 return
             d, i, sc, st, en = found
-            yield pa.RecordBatch.from_arrays([pa.array(ids(b)[d]), pa.array(held.value.item_id[i]), pa.array(np.round(sc, 6)), pa.array(st, pa.int32()), pa.array(en, pa.int32())], ["doc_id", "item_id", "score", "start_word", "end_word"])
+            yield pa.RecordBatch.from_arrays([pa.array(ids(b)[d]), pa.array(held.value.number[i]), pa.array(held.value.offset[i], pa.int32()), pa.array(held.value.item_id[i]), pa.array(sc), pa.array(st, pa.int32()), pa.array(en, pa.int32())], ["doc_id", "number", "piece", "item_id", "score", "start_word", "end_word"])
 
-        parts.append(src.mapInArrow(over(find), OUT))
+        parts.append(src.mapInArrow(over(find), PIECES))
     if not parts:
         return empty
     out = parts[0]
     for p in parts[1:]:
         out = out.unionAll(p)
     best = F.max(F.struct("score", (-F.col("start_word")).alias("s"), "end_word"))
-    return out.groupBy("doc_id", "item_id").agg(best.alias("b")).select("doc_id", "item_id", F.col("b.score").alias("score"), (-F.col("b.s")).alias("start_word"), F.col("b.end_word").alias("end_word"))
+    per = out.groupBy("doc_id", "number", "item_id", "piece").agg(best.alias("b"))
+    per = per.groupBy("doc_id", "number", "item_id").agg(F.round(F.sum("b.score"), 6).alias("score"), F.min(-F.col("b.s")).alias("start_word"), F.max("b.end_word").alias("end_word")).where(F.col("score") >= min_score)
+    return per.groupBy("doc_id", "item_id").agg(best.alias("b")).select("doc_id", "item_id", F.col("b.score").alias("score"), (-F.col("b.s")).alias("start_word"), F.col("b.end_word").alias("end_word"))
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
