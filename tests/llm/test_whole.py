@@ -1,12 +1,13 @@
 """Operators do the whole of their job: cases that a narrower version missed."""
 
 import re
+import resource
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.parquet as pq
 
-from rankstore.llm import kernels, pii, simhash, toxicity
+from rankstore.llm import decontam, kernels, pii, simhash, tokencount, toxicity
 
 
 def words(text):
@@ -101,7 +102,81 @@ def test_far_codes_share_a_shard(spark):
     a = rng.integers(-(2**63), 2**63 - 1, 3000)
     flip = np.array([np.bitwise_or.reduce(np.uint64(1) << rng.choice(64, simhash.RADIUS, replace=False).astype(np.uint64)) for _ in a])
     b = (a.view(np.uint64) ^ flip).view(np.int64)
-    shards = [simhash._shard(k, at, stride) for k, (at, stride) in enumerate(simhash.BANDS)]
-    both = [np.array(spark.createDataFrame([(int(c),) for c in x], "code bigint").select(*shards).collect()) for x in (a, b)]
-    assert (both[0] == both[1]).any(axis=1).mean() >= 0.95
-    assert (both[0] // 256 == np.arange(len(shards))).all()
+    for n in (10**6, 10**8):
+        use = simhash.bands(n)
+        assert len(use[0]) == (8 if n == 10**6 else 11)
+        shards = [simhash._shard(k, band) for k, band in enumerate(use)]
+        both = [np.array(spark.createDataFrame([(int(c),) for c in x], "code bigint").select(*shards).collect()) for x in (a, b)]
+        assert (both[0] == both[1]).any(axis=1).mean() >= 0.94
+        assert (both[0] >> len(use[0]) == np.arange(len(shards))).all()
+
+
+def test_many_documents_of_one_code():
+    rng = np.random.default_rng(7)
+    n = 20_000
+    sketch = rng.integers(0, 0xFFFF, (n, simhash.SLOTS)).astype(np.uint16)
+    sketch[5000:9000] = sketch[5000]  # equal ones
+    sketch[9000:12_000] = sketch[9000]  # near ones: a third of the slots differ
+    for k in range(9000, 12_000):
+        at = rng.choice(simhash.SLOTS, 42, replace=False)
+        sketch[k, at] = rng.integers(0, 0xFFFF, 42)
+    limit = resource.getrlimit(resource.RLIMIT_AS)
+    resource.setrlimit(resource.RLIMIT_AS, (int(open("/proc/self/statm").read().split()[0]) * 4096 + (2 << 30), limit[1]))
+    try:
+        edges = simhash.shard_edges(np.arange(n), np.zeros(n, np.uint64), sketch, simhash.RADIUS, 0.4)
+    finally:
+        resource.setrlimit(resource.RLIMIT_AS, limit)
+    forest = simhash.Forest(n)
+    for x, y in edges:
+        assert forest.join(x, y)
+    root = forest.labels()
+    assert (root[5000:9000] == 5000).all() and (root[9000:12_000] == 9000).all()
+    alone = np.r_[0:5000, 12_000:n]
+    assert len(np.unique(root[alone])) == len(alone)
+
+
+def test_blocks_of_a_shard_against_all_pairs(monkeypatch):
+    rng = np.random.default_rng(8)
+    for limit in (10, 200_000):
+        monkeypatch.setattr(simhash, "BLOCK_PAIRS", limit)
+        base = rng.integers(0, 200, (40, simhash.SLOTS)).astype(np.uint16)
+        sketch = base[rng.integers(0, 40, 300)]
+        sketch = np.where(rng.random(sketch.shape) < 0.25, rng.integers(0, 200, sketch.shape), sketch).astype(np.uint16)
+        code = rng.integers(0, 4, 300).astype(np.uint64)
+        edges = simhash.shard_edges(np.arange(300), code, sketch, simhash.RADIUS, 0.5)
+        got, want = simhash.Forest(300), simhash.Forest(300)
+        for x, y in edges:
+            got.join(x, y)
+        for x in range(300):
+            for y in np.flatnonzero(simhash.similarity(sketch[x + 1 :], sketch[x][None, :]) >= 0.5) + x + 1:
+                want.join(x, int(y))
+        assert (got.labels() == want.labels()).all()
+
+
+def test_audit_over_all_shards(spark, tables):
+    docs = tables("documents")
+    rows = simhash.audit(docs).collect()
+    assert len(rows) == min(simhash.AUDIT_QUERIES, len(rows)) and sum(r.partners for r in rows) > 0
+    assert rows[0].recall >= 0.9 and rows[0].recall == round(sum(r.found for r in rows) / sum(r.partners for r in rows), 6)
+    assert simhash.audit(docs.limit(0)).count() == 0
+
+
+def test_long_test_items(spark, make):
+    rng = np.random.default_rng(9)
+    vocab = ["w" + "".join(chr(97 + int(c)) for c in rng.integers(0, 26, 5)) for _ in range(5000)]
+    item = " ".join(rng.choice(vocab, 40_000))
+    w = item.split()
+    texts = {1: item, 2: " ".join(w[:21_000]), 3: " ".join(w[:15_000]), 4: "here it is: " + item.upper() + " and no more", 5: " ".join(rng.choice(vocab, 3000)), 6: " ".join(rng.permutation(w)[:30_000])}
+    texts[7] = " ".join(x if rng.random() > 0.1 else "edited" for x in w)
+    bench = spark.createDataFrame([(1, item), (1, "short one of five words"), (2, " ".join(w[100:130]))], "item_id bigint, text string")
+    got = {(r.doc_id, r.item_id): r for r in decontam.contamination(make(texts), bench).collect()}
+    assert {d for d, i in got if i == 1} == {1, 2, 4, 7} and {d for d, i in got if i == 2} == {1, 2, 3, 4, 7}
+    assert got[1, 1].score == 1 and (got[4, 1].start_word, got[4, 1].end_word) == (3, 40_003)
+    assert abs(got[2, 1].score - 0.525) < 0.005 and got[7, 1].score > 0.6
+
+
+def test_common_words_load_all_buckets(spark, make):
+    n = 4000
+    got = tokencount.token_counts(make({i: f"the word {i % 7}" for i in range(n)})).collect()
+    assert sorted(r.doc_id for r in got) == list(range(n))
+    assert {(r.n_pretokens, r.n_tokens) for r in got} == {(3, 3)}
