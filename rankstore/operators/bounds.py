@@ -91,9 +91,9 @@ def combine(sources: list[Source], mode: str = "tracked", eps1: Fraction = Fract
     return Combined(value, src, low, high)
 
 
-def filters(ts: Combined, r: int, below: int, top: int) -> tuple[int, int]:
-    """Greatest value whose U is at most r (else ``below``), least value whose L is at least r (else ``top``)."""
-    u = ts.value[ts.high <= r]
+def filters(ts: Combined, r: int, below: int, top: int, strict: bool = False) -> tuple[int, int]:
+    """Greatest value whose U is at most r (``strict``: less than r; else ``below``), least value whose L is at least r (else ``top``)."""
+    u = ts.value[ts.high < r if strict else ts.high <= r]
     v = ts.value[ts.low >= r]
     return (int(u.max()) if len(u) else below), (int(v.min()) if len(v) else top)
 

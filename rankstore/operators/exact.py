@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.budget import target_rank
+from .intervals import count_cells, segments
 
 CELLS = 4096
 
@@ -20,12 +21,12 @@ def rank_of(df: DataFrame, values: list[int], column: str = "value") -> DataFram
     return df.agg(F.array(*aggs).alias("a")).select(F.inline("a"))
 
 
-def exact_quantiles(df: DataFrame, phis, column: str = "value", cells: int = CELLS, keys: tuple = ()) -> DataFrame:
+def exact_quantiles(df: DataFrame, phis, column: str = "value", cells: int = CELLS) -> DataFrame:
     """(phi, target_rank, value): the smallest element with rank >= ceil(phi n), for every phi.
 
-    Radix selection on the values: each round counts ``cells`` equal cells of each open interval in one
+    Radix selection on the values: each round counts about ``cells`` equal cells of each open interval in one
     scan and keeps the cell that holds the rank; 64 bits take at most six rounds, a cell of one value is
-    the answer.  No row is shuffled, only counts of cells.
+    the answer.  The open intervals are disjoint ranges that reach the scan as filters.  No row is shuffled, only counts of cells.
     """
     spark = df.sparkSession
     low, high, n = df.agg(F.min(column), F.max(column), F.count(column)).first()
@@ -33,23 +34,22 @@ def exact_quantiles(df: DataFrame, phis, column: str = "value", cells: int = CEL
     if not n:
         return spark.createDataFrame([], schema)
     state = {i: [phi, target_rank(phi, n), int(low) - 1, int(high), 0] for i, phi in enumerate(phis)}
-    while True:
-        open_ = [(i, s[2], s[3], max(1, -(-(s[3] - s[2]) // cells))) for i, s in state.items() if s[3] - s[2] > 1]
-        if not open_:
-            break
-        spans = sorted({(a, b, w) for _, a, b, w in open_})
-        table = spark.createDataFrame([(k, *s) for k, s in enumerate(spans)], "id int, lo bigint, hi bigint, width bigint")
-        v = df.select(F.col(column).cast("bigint").alias("v")).where((F.col("v") > min(s[0] for s in spans)) & (F.col("v") <= max(s[1] for s in spans)))
-        hit = v.join(F.broadcast(table), (F.col("v") > F.col("lo")) & (F.col("v") <= F.col("hi")))  # one row an interval
-        got = hit.groupBy("id", F.expr("(v - lo - 1) div width").alias("b")).count().collect()
-        for i, a, b, w in open_:
-            own = sorted((x, c) for k, x, c in got if k == spans.index((a, b, w)))
-            s, below = state[i], state[i][4]
-            for cell, c in own:
-                if below + c >= s[1]:
-                    s[2], s[3], s[4] = a + cell * w, min(a + (cell + 1) * w, b), below
-                    break
-                below += c
+    v = df.select(F.col(column).cast("bigint").alias("v"))
+    while todo := [i for i, s in state.items() if s[3] - s[2] > 1]:
+        for a in range(0, len(todo), 32):
+            parts = segments(sorted({(state[i][2], state[i][3]) for i in todo[a : a + 32]}), cells)
+            counts = count_cells(v, parts, "v")
+            for i in todo[a : a + 32]:
+                _, r, lo, hi, below = state[i]
+                for p, c in zip(parts, counts):
+                    if p.lo < lo or p.hi > hi:
+                        continue
+                    upto = below + c.cumsum()
+                    if upto[-1] >= r:
+                        k = int((upto < r).sum())
+                        state[i][2:] = [p.lo + k * p.width, min(p.lo + (k + 1) * p.width, p.hi), int(upto[k] - c[k])]
+                        break
+                    below = int(upto[-1])
     return spark.createDataFrame([(s[0], s[1], s[3]) for s in state.values()], schema)
 
 

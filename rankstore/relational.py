@@ -118,7 +118,7 @@ def values_to_cells(spark, sf):
 @query("as_of_ranks", f"WITH d AS ({EVENTS}), l AS (SELECT value, CAST(sum(count(*)) OVER (ORDER BY value) AS BIGINT) AS l FROM d GROUP BY 1) SELECT CAST(r AS BIGINT) AS r, (SELECT min(value) FROM l WHERE l.l >= t.r) AS value FROM range(1, 1000, 50) t(r)")
 def as_of_ranks(spark, sf):
     counts = ops.run_lengths(tables.frame(spark, sf, "events"))
-    bounds = counts.select("value", F.sum("mult").over(W.orderBy("value")).alias("l"))
+    bounds = ops.running_total(counts, name="l").select("value", "l")
     return ops.first_at_least(spark.range(1, 1000, 50).select(F.col("id").alias("r")), bounds)
 
 
@@ -206,10 +206,10 @@ def topk_extremes(spark, sf):
     return high.unionByName(d.orderBy("value", "step").limit(10).select(F.lit("low").alias("side"), "step", "value"))
 
 
-@query("setops_live_history", "WITH d AS (SELECT CAST(l_quantity AS BIGINT) AS value, floor(date_diff('day', DATE '1995-01-01', CAST(l_shipdate AS DATE)) * 101 / 2500.0) AS step FROM lineitem), l AS (SELECT value FROM d WHERE step = 100), h AS (SELECT value FROM d WHERE step = 99) SELECT 'both' AS kind, count(*) AS n FROM (SELECT * FROM l INTERSECT SELECT * FROM h) UNION ALL SELECT 'both_all', count(*) FROM (SELECT * FROM l INTERSECT ALL SELECT * FROM h) UNION ALL SELECT 'only', count(*) FROM (SELECT * FROM l EXCEPT SELECT * FROM h) UNION ALL SELECT 'only_all', count(*) FROM (SELECT * FROM l EXCEPT ALL SELECT * FROM h)")
+@query("setops_live_history", "WITH d AS (SELECT CAST(l_quantity AS BIGINT) AS value, floor(date_diff('day', DATE '1995-01-01', CAST(l_shipdate AS DATE)) * 101 / 2500.0) AS step FROM lineitem), l AS (SELECT value FROM d WHERE step = 100), h AS (SELECT value FROM d WHERE step < 100) SELECT 'both' AS kind, count(*) AS n FROM (SELECT * FROM l INTERSECT SELECT * FROM h) UNION ALL SELECT 'both_all', count(*) FROM (SELECT * FROM l INTERSECT ALL SELECT * FROM h) UNION ALL SELECT 'only', count(*) FROM (SELECT * FROM l EXCEPT SELECT * FROM h) UNION ALL SELECT 'only_all', count(*) FROM (SELECT * FROM l EXCEPT ALL SELECT * FROM h)")
 def setops_live_history(spark, sf):
     d = tables.frame(spark, sf, "dups")
-    live, past = d.where("step = 100").select("value"), d.where("step = 99").select("value")
+    live, past = d.where("step = 100").select("value"), d.where("step < 100").select("value")
     parts = {"both": live.intersect(past), "both_all": live.intersectAll(past), "only": live.subtract(past), "only_all": live.exceptAll(past)}
     out = None
     for kind, df in parts.items():

@@ -40,6 +40,11 @@ def names(spark: SparkSession, folder: str) -> list[str]:
     return sorted(s.getPath().getName() for s in fs.listStatus(p)) if fs.exists(p) else []
 
 
+def exists(spark: SparkSession, path: str) -> bool:
+    p, fs = _fs(spark, path)
+    return bool(fs.exists(p))
+
+
 def read_text(spark: SparkSession, path: str) -> str:
     p, fs = _fs(spark, path)
     stream = fs.open(p)

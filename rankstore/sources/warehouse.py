@@ -2,7 +2,9 @@
 
 A partition is a set of files that tile its sorted values; the manifest holds every file's rows, first
 rank and value range, so a rank is ``start + _metadata.row_index + 1``: no sort and no shuffle after the
-write, and a value interval prunes files before Spark lists them.
+write, and a value interval prunes files before Spark lists them.  What the manifest says of a file comes from
+its footer, never from its rows; the footer's page index is the address book of a rank: a pick or the rank
+of a probe reads the page that holds it.  Summaries are kept beside the manifest.
 """
 
 from __future__ import annotations
@@ -14,14 +16,20 @@ from dataclasses import asdict, dataclass, field
 from fractions import Fraction
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.budget import picks
 from ..plans.layout import Layout, Merge, Part, history
-from . import scratch
+from . import footers, scratch
 
 ROWS_PER_FILE = 8_000_000
+#: Rows of a Parquet page: a disk block of 100 KB of BIGINT values.
+PAGE_ROWS = 12_500
+#: Ranges of values that one scan may ask for; with more, the closest ones are joined.
+MOST_RANGES = 200
+#: Files of one write whose cuts may be an expression; beyond it Spark samples the cuts.
+MOST_CUTS = 512
 
 
 @dataclass(frozen=True)
@@ -62,6 +70,7 @@ class Report:
 
     step: int
     load: float = 0.0
+    sort: float = 0.0
     merge: float = 0.0
     summary: float = 0.0
     merges: int = 0
@@ -98,6 +107,64 @@ class Summary:
     rank: np.ndarray
 
 
+def tile(cuts: list[int], column: str = "value") -> Column:
+    """How many of the sorted cuts are below the column: a balanced tree of comparisons, so log2 of them a row."""
+
+    def node(lo: int, hi: int) -> Column:
+        if lo == hi:
+            return F.lit(lo)
+        mid = (lo + hi) // 2
+        return F.when(F.col(column) <= cuts[mid], node(lo, mid)).otherwise(node(mid + 1, hi))
+
+    return node(0, len(cuts))
+
+
+def joined(ranges: list[tuple[int, int]], most: int = MOST_RANGES) -> list[tuple[int, int]]:
+    """Closed ranges as few disjoint ones, in order; beyond ``most`` the closest neighbours become one."""
+    out: list[list[int]] = []
+    for lo, hi in sorted(ranges):
+        if out and lo <= out[-1][1] + 1:
+            out[-1][1] = max(out[-1][1], hi)
+        else:
+            out.append([lo, hi])
+    if len(out) > most:
+        gaps = np.array([b[0] - a[1] for a, b in zip(out, out[1:])])
+        apart = set(np.argsort(-gaps, kind="stable")[: most - 1].tolist())
+        few = [out[0]]
+        for i, x in enumerate(out[1:]):
+            if i in apart:
+                few.append(x)
+            else:
+                few[-1][1] = x[1]
+        out = few
+    return [(a, b) for a, b in out]
+
+
+def inside(ranges: list[tuple[int, int]], column: str = "value") -> Column:
+    """Whether a column lies in one of the closed ranges; reaches the scan as pushed filters."""
+    hit = None
+    for lo, hi in ranges:
+        one = (F.col(column) >= lo) & (F.col(column) <= hi)
+        hit = one if hit is None else hit | one
+    return F.lit(False) if hit is None else hit
+
+
+def estimate(df: DataFrame, packed: int = 3) -> int:
+    """About how many rows a plan reads, by the sizes and row widths of its sources: no job, but where Spark knows no size.
+
+    Columnar files hold about ``packed`` times their size.
+    """
+    leaves, most = df._jdf.queryExecution().optimizedPlan().collectLeaves(), 1
+    for i in range(leaves.size()):
+        leaf = leaves.apply(i)
+        width = 8 + sum(leaf.output().apply(k).dataType().defaultSize() for k in range(leaf.output().size()))
+        size = int(str(leaf.stats().sizeInBytes()))
+        if size >= 1 << 60:
+            return df.count()
+        most = max(most, size * packed // width)
+    return most
+
+
 class Warehouse:
     def __init__(self, spark: SparkSession, path: str, kappa: int = 10, policy: str = "make_room", rows_per_file: int = ROWS_PER_FILE, sort: bool = True):
         self.spark, self.path, self.rows_per_file, self.sort = spark, path.rstrip("/"), rows_per_file, sort
@@ -115,17 +182,25 @@ class Warehouse:
             raise RuntimeError(f"version {m.version} of {self.path} was committed by another writer")
         self.manifest = m
 
-    def _write(self, df: DataFrame, rows: int) -> dict[int, tuple[File, ...]]:
-        """Write (run, value) as sorted files, each run tiled by value ranges; the files of each run in order."""
+    def _write(self, df: DataFrame, rows: int, cuts: list[int] | None = None) -> dict[int, tuple[File, ...]]:
+        """Write (run, value) as sorted files, each run tiled by value ranges; the files of each run in order.
+
+        ``rows`` is an estimate that sizes the files.  With ``cuts`` the ranges are known and the rows are
+        read once; without, Spark samples them.  Nothing is read back but footers.
+        """
         out = scratch.fresh(self.spark, f"{self.path}/data/w".replace(scratch.shared_dir(self.spark) + "/", ""))
         n = max(1, math.ceil(rows / self.rows_per_file))
         if self.sort:
-            df = df.repartitionByRange(n, "run", "value").sortWithinPartitions("run", "value")
-        df.write.partitionBy("run").parquet(out)
-        back = self.spark.read.schema("value bigint").option("recursiveFileLookup", True).parquet(out)
-        got = back.groupBy(F.col("_metadata.file_path").alias("path")).agg(F.count("*").alias("n"), F.min("value").alias("lo"), F.max("value").alias("hi")).collect()
+            if n == 1:
+                df = df.repartition(1)
+            elif cuts is not None and len(cuts) <= MOST_CUTS:
+                df = df.repartitionById(len(cuts) + 1, tile(cuts))
+            else:
+                df = df.repartitionByRange(n, "run", "value")
+            df = df.sortWithinPartitions("run", "value")
+        df.write.option("parquet.page.row.count.limit", PAGE_ROWS).partitionBy("run").parquet(out)
         runs: dict[int, list] = {}
-        for path, k, lo, hi in got:
+        for path, k, lo, hi in footers.totals(self.spark, f"{out}/run=*/*.parquet"):
             runs.setdefault(int(path.split("/")[-2].split("=")[1]), []).append((lo, hi, path, k))
         done = {}
         for run, files in runs.items():
@@ -136,10 +211,29 @@ class Warehouse:
             done[run] = tuple(tiles)
         return done
 
-    def bulk(self, df: DataFrame, steps: int, live: bool = True) -> Warehouse:
+    def _cuts(self, runs: list[Run], n: int) -> list[int] | None:
+        """Values that cut the union of runs into ``n`` about equal parts, by what the manifest and kept summaries know."""
+        if n < 2 or not runs:
+            return None
+        lines = []
+        for r in runs:
+            kept = [s for (k, _), s in self._summaries.items() if k == r.id]
+            if kept:
+                best = max(kept, key=lambda s: len(s.value))
+                lines.append((best.value, best.rank))
+            else:
+                lines.append((np.array([x for f in r.files for x in (f.vmin, f.vmax)]), np.array([x for f in r.files for x in (f.start, f.start + f.rows)])))
+        grid = np.unique(np.concatenate([v for v, _ in lines]))
+        grid = np.unique(np.concatenate([grid, np.linspace(grid[0], grid[-1], 4096).astype(np.int64)]))
+        rank = sum(np.interp(grid, v, k, left=0, right=k[-1]) for v, k in lines)
+        at = np.searchsorted(rank, rank[-1] * np.arange(1, n) / n)
+        return np.unique(grid[np.minimum(at, len(grid) - 1)]).tolist()
+
+    def bulk(self, df: DataFrame, steps: int, live: bool = True, eps1: Fraction | None = None, eps2: Fraction | None = None) -> Warehouse:
         """Load steps 0..steps-1 of (step, value) in one job, straight into the layout that appending them in turn would give; a later step is the live one.
 
-        Empty steps and partitions without rows leave no run.
+        Empty steps and partitions without rows leave no run.  With ``eps1`` and ``eps2`` the summaries of history
+        and of the live step are cut and kept at once.
         """
         layout, _ = history(steps, self.manifest.kappa, self.manifest.policy)
         m = Manifest(self.manifest.kappa, self.manifest.policy, self.manifest.version, self.manifest.next_id)
@@ -147,7 +241,7 @@ class Warehouse:
         where = [(s, i) for i, (_, p) in enumerate(parts) for s in range(p.first, p.last + 1)] + ([(steps, len(parts))] if live else [])
         place = self.spark.createDataFrame(where, "step bigint, run int")  # one row a step
         placed = df.join(scratch.side(place, len(where), 16), "step").select("run", "value")
-        files = self._write(placed, df.count())
+        files = self._write(placed, estimate(df))
         for i, (level, p) in enumerate(parts):
             if i in files:
                 m.runs.append(Run(m.next_id, level, p.first, p.last, files[i]))
@@ -156,12 +250,17 @@ class Warehouse:
             m.live = Run(m.next_id, -1, steps, steps, files[len(parts)])
             m.next_id += 1
         self._commit(m)
+        if eps1 is not None:
+            self.summaries(eps1)
+        if eps2 is not None and m.live is not None:
+            self.summaries(eps2, [m.live])
         return self
 
-    def append(self, values: DataFrame, step: int, token: str | None = None, eps1: Fraction | None = None, batch_blocks: int = 0) -> Report:
+    def append(self, values: DataFrame, step: int, token: str | None = None, eps1: Fraction | None = None, batch_blocks: int = 0, rows: int | None = None) -> Report:
         """Add the batch of a step (column ``value``), with the merges that the policy asks for, and close the live step.
 
-        ``token`` makes a retry harmless: a batch whose token was applied changes nothing.
+        The batch is read once.  ``rows``, where the caller has counted them (a sketch has), sizes the files; else
+        the plan's estimate does.  ``token`` makes a retry harmless: a batch whose token was applied changes nothing.
         """
         report = Report(step)
         if token is not None and token in self.manifest.applied:
@@ -170,12 +269,17 @@ class Warehouse:
             raise ValueError(f"step {step} is already loaded")
         m = Manifest.load(self.manifest.dump())
         layout, merges = self._layout(m, step)
+        mark = footers.last_execution(self.spark)
         t = time.perf_counter()
-        rows = values.count()
-        files = self._write(values.select(F.lit(m.next_id).alias("run"), F.col("value").cast("bigint").alias("value")), rows) if rows else {}
-        report.load = time.perf_counter() - t
+        batch = values.select(F.lit(m.next_id).alias("run"), F.col("value").cast("bigint").alias("value")).where("value is not null")
+        rows = estimate(batch) if rows is None else rows
+        newest = sorted(m.runs, key=lambda r: -r.last)[:1]
+        files = self._write(batch, rows, self._cuts(newest, math.ceil(rows / self.rows_per_file)))
+        took = time.perf_counter() - t
+        report.sort = min(took, footers.sort_seconds(self.spark, mark)) if self.sort else 0.0
+        report.load = took - report.sort
         held = {(r.first, r.last): r for r in m.runs}
-        if rows:
+        if m.next_id in files:
             held[step, step] = Run(m.next_id, 0, step, step, files[m.next_id])
         m.next_id += 1
         t = time.perf_counter()
@@ -190,7 +294,7 @@ class Warehouse:
         m.runs = [held[k] for k in sorted(held)]
         m.live = None
         if token is not None:
-            m.applied = [*m.applied, token][-1000:]
+            m.applied = [*m.applied, token]
         self._commit(m)
         if eps1 is not None:
             t = time.perf_counter()
@@ -204,22 +308,21 @@ class Warehouse:
         return layout, layout.append(step)
 
     def _merge(self, inputs: list[Run], op: Merge, new: int) -> Run:
-        """Union of sorted runs, sorted again by range: nearly sorted input, one shuffle."""
+        """Union of sorted runs in one pass: cuts from the manifest, one shuffle by them, a sort of what is nearly sorted."""
         rows = sum(r.rows for r in inputs)
         df = self.scan(inputs).select(F.lit(new).alias("run"), "value")
-        return Run(new, op.to_level, op.output.first, op.output.last, self._write(df, rows)[new])
+        return Run(new, op.to_level, op.output.first, op.output.last, self._write(df, rows, self._cuts(inputs, math.ceil(rows / self.rows_per_file)))[new])
 
     # reading
 
-    def scan(self, runs: list[Run], lo: int | None = None, hi: int | None = None) -> DataFrame:
-        """Values (with file metadata) of the files that meet (lo, hi]; the rest is not even listed."""
-        files = [f.path for r in runs for f in r.files if (hi is None or f.vmin <= hi) and (lo is None or f.vmax > lo)]
+    def scan(self, runs: list[Run], ranges: list[tuple[int, int]] | None = None) -> DataFrame:
+        """Values (with file metadata) of the runs, or of the closed ranges of values: files that meet none are not even listed."""
+        ranges = None if ranges is None else joined(ranges)
+        files = [f.path for r in runs for f in r.files if ranges is None or any(f.vmin <= hi and f.vmax >= lo for lo, hi in ranges)]
         if not files:
             return self.spark.createDataFrame([], "value bigint")
         df = self.spark.read.schema("value bigint").option("recursiveFileLookup", True).parquet(*files)
-        if lo is not None:
-            df = df.where(F.col("value") > lo)
-        return df if hi is None else df.where(F.col("value") <= hi)
+        return df if ranges is None else df.where(inside(ranges))
 
     def ranked(self, runs: list[Run]) -> DataFrame:
         """(run, level, value, rank): rank within the run, from the file's first rank and the row's place."""
@@ -231,15 +334,97 @@ class Warehouse:
         got = got.select("value", F.substring_index("_metadata.file_path", "/", -3).alias("file"), F.col("_metadata.row_index").alias("row"))
         return got.join(scratch.side(table, len(files), 128), "file").select("run", "level", "value", (F.col("start") + F.col("row") + 1).alias("rank"))
 
+    def near(self, wants: dict[int, list[tuple[int, int]]], runs: list[Run]) -> DataFrame:
+        """(value, file, row) of each run's rows in its own closed ranges of values.
+
+        A run of which little is wanted is a scan of its own, so that its pages can be skipped; the others are one scan.
+        """
+        whole, frames = [], []
+        for r in runs:
+            ranges = joined(wants.get(r.id, []))
+            if not ranges:
+                continue
+            files = [f for f in r.files if any(f.vmin <= hi and f.vmax >= lo for lo, hi in ranges)]
+            if sum(f.rows for f in files) <= 8 * PAGE_ROWS:
+                whole += files
+            elif files:
+                frames.append(self._raw(files).where(inside(ranges)))
+        if whole:
+            frames.append(self._raw(whole))
+        if not frames:
+            return self.spark.createDataFrame([], "value bigint, file string, row bigint")
+        out = frames[0]
+        for f in frames[1:]:
+            out = out.unionAll(f)
+        return out
+
+    def _raw(self, files: list[File]) -> DataFrame:
+        df = self.spark.read.schema("value bigint").option("recursiveFileLookup", True).parquet(*(f.path for f in files))
+        return df.select("value", F.substring_index("_metadata.file_path", "/", -3).alias("file"), F.col("_metadata.row_index").alias("row"))
+
     def picks_frame(self, runs: list[Run], eps1: Fraction) -> DataFrame:
-        """(run, i, value, rank) of the summary of every run."""
-        want = [(r.id, i, k) for r in runs for i, k in enumerate(picks(r.rows, eps1))]
-        table = self.spark.createDataFrame(want or [(-1, 0, -1)], "run int, i int, rank bigint")
-        return self.ranked(runs).join(scratch.side(table, len(want), 16), ["run", "rank"]).select("run", "i", "value", "rank")
+        """(run, i, value, rank, file, row) of the summary of every run, the last two its place on disk: the pages of the picks are read."""
+        want, ranges = [], {}
+        for r in runs:
+            ends = np.array([f.start for f in r.files])
+            for i, k in enumerate(picks(r.rows, eps1)):
+                f = r.files[int(np.searchsorted(ends, k - 1, "right")) - 1]
+                row = k - 1 - f.start
+                want.append((r.id, i, k, f.key, row))
+                g = footers.pages(self.spark, f, PAGE_ROWS)
+                at = int(np.searchsorted(g.first, row, "right")) - 1
+                ranges.setdefault(r.id, []).append((int(g.low[at]), int(g.high[at])))
+        table = self.spark.createDataFrame(want or [(-1, 0, -1, "", -1)], "run int, i int, rank bigint, file string, row bigint")
+        return self.near(ranges, runs).join(scratch.side(table, len(want), 64), ["file", "row"]).select("run", "i", "value", "rank", "file", "row")
+
+    def run_ranks(self, runs: list[Run], values: list[int]) -> np.ndarray:
+        """Exact number of each run's elements <= each value (a row a run): whole files by the manifest, one page of a file that a value cuts."""
+        values = [int(v) for v in values]
+        out = np.zeros((len(runs), len(values)), np.int64)
+        want, ranges = [], {}
+        for i, r in enumerate(runs):
+            for f in r.files:
+                for k, v in enumerate(values):
+                    if f.vmax <= v:
+                        out[i, k] += f.rows
+                    elif f.vmin <= v:
+                        g = footers.pages(self.spark, f, PAGE_ROWS)
+                        at = int(np.searchsorted(g.high, v, "right"))  # the first page that goes beyond v
+                        out[i, k] += int(g.first[at])
+                        if g.low[at] <= v:
+                            want.append((f.key, i, k, v, int(g.first[at])))
+                            ranges.setdefault(r.id, []).append((int(g.low[at]), v))
+        if want:
+            table = self.spark.createDataFrame(want, "file string, i int, k int, v bigint, first bigint")
+            hit = self.near(ranges, runs).join(scratch.side(table, len(want), 64), "file").where("value <= v and row >= first")
+            for i, k, c in hit.groupBy("i", "k").count().collect():
+                out[i, k] += c
+        return out
+
+    def last_at_most(self, runs: list[Run], v: int) -> int | None:
+        """Greatest element of the runs that is <= v: by the manifest, and by one page of each file that v cuts."""
+        best, ranges = [], {}
+        for r in runs:
+            for f in r.files:
+                if f.vmax <= v:
+                    best.append(f.vmax)
+                elif f.vmin <= v:
+                    g = footers.pages(self.spark, f, PAGE_ROWS)
+                    at = int(np.searchsorted(g.low, v, "right")) - 1
+                    ranges.setdefault(r.id, []).append((int(g.low[at]), v))
+        if ranges:
+            got = self.near(ranges, runs).where(F.col("value") <= v).agg(F.max("value")).first()[0]
+            best += [] if got is None else [got]
+        return max(best) if best else None
 
     def summaries(self, eps1: Fraction, runs: list[Run] | None = None) -> list[Summary]:
-        """Summaries of runs (all of history), cut once and kept by run: a run never changes."""
+        """Summaries of runs (all of history), cut once and kept beside the manifest by run: a run never changes."""
         runs = self.manifest.runs if runs is None else runs
+        for r in [r for r in runs if (r.id, eps1) not in self._summaries]:
+            path = self._summary_path(r, eps1)
+            if scratch.exists(self.spark, path):
+                d = json.loads(scratch.read_text(self.spark, path))
+                self._summaries[r.id, eps1] = Summary(r.id, r.rows, np.array(d["value"], np.int64), np.array(d["rank"], np.int64))
         todo = [r for r in runs if (r.id, eps1) not in self._summaries]
         if todo:
             rows = self.picks_frame(todo, eps1).select("run", "rank", "value").distinct().collect()
@@ -249,8 +434,35 @@ class Warehouse:
             for r in todo:
                 own = sorted(by.get(r.id, []))
                 self._summaries[r.id, eps1] = Summary(r.id, r.rows, np.array([x[1] for x in own], np.int64), np.array([x[0] for x in own], np.int64))
+                scratch.write_once(self.spark, self._summary_path(r, eps1), json.dumps({"value": [x[1] for x in own], "rank": [x[0] for x in own]}))
         return [self._summaries[r.id, eps1] for r in runs]
 
+    def _summary_path(self, r: Run, eps1: Fraction) -> str:
+        """By the run's first file, which no other run shares: an append that failed may have left a summary of the same run id."""
+        return f"{self.path}/summary/{r.files[0].key.split('/')[-3] if r.files else 'none'}-{r.id}-{eps1.numerator}-{eps1.denominator}.json"
+
+    def vacuum(self, keep: int = 2) -> int:
+        """Delete files, summaries and manifest versions that the latest ``keep`` versions don't need; the number of deleted entries.
+
+        Readers that hold an older version must be done.
+        """
+        found = sorted(n for n in scratch.names(self.spark, f"{self.path}/manifest") if n.endswith(".json"))
+        kept = [Manifest.load(scratch.read_text(self.spark, f"{self.path}/manifest/{n}")) for n in found[-keep:]]
+        runs = [r for m in kept for r in [*m.runs, *([m.live] if m.live else [])]]
+        writes = {f.key.split("/")[-3] for r in runs for f in r.files}
+        gone = [f"{self.path}/manifest/{n}" for n in found[:-keep]]
+        folders = {n: {f"run={r.id}" for r in runs for f in r.files if f.key.split("/")[-3] == n} for n in writes}
+        for n in scratch.names(self.spark, f"{self.path}/data"):
+            if n not in writes:
+                gone.append(f"{self.path}/data/{n}")
+            else:
+                gone += [f"{self.path}/data/{n}/{x}" for x in scratch.names(self.spark, f"{self.path}/data/{n}") if x.startswith("run=") and x not in folders[n]]
+        ids = {(f"{r.files[0].key.split('/')[-3]}", str(r.id)) for r in runs if r.files}
+        gone += [f"{self.path}/summary/{n}" for n in scratch.names(self.spark, f"{self.path}/summary") if tuple(n.rsplit("-", 3)[:2]) not in ids]
+        for path in gone:
+            scratch.remove(self.spark, path)
+        return len(gone)
+
     @property
     def rows(self) -> int:
         return sum(r.rows for r in self.manifest.runs)

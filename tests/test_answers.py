@@ -5,15 +5,17 @@ from fractions import Fraction
 
 import numpy as np
 import pytest
+from hypothesis import HealthCheck, given, settings
+from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from rankstore import workloads as wl
 from rankstore.functions.budget import PHIS
 from rankstore.operators import exact
-from rankstore.operators.answers import accurate, compare, element_at_or_below, history_ranks, open_view, quick
+from rankstore.operators.answers import accurate, answer, compare, element_at_or_below, history_ranks, open_view, quick
 from rankstore.operators.bounds import from_summary
-from rankstore.plans.cost import BlockLedger
-from rankstore.sources import scratch
+from rankstore.plans.cost import BlockLedger, PhysicalLedger, scan_metrics
+from rankstore.sources import scratch, warehouse
 from rankstore.sources.warehouse import Warehouse
 
 
@@ -168,7 +170,7 @@ def test_scan_is_pruned_and_pushed(wh):
     from rankstore.operators.relational import plan_facts
 
     runs = wh.manifest.runs
-    df = wh.scan(runs, -100, 100)
+    df = wh.scan(runs, [(-99, 100)])
     assert len(df.inputFiles()) < sum(len(r.files) for r in runs)
     facts = plan_facts(df)
     assert facts["pushed"] >= 1 and facts["exchanges"] == 0 and facts["python"] == 0
@@ -191,3 +193,120 @@ def test_bounds_plan_equals_driver(spark):
     ts = combine(src)
     want = sorted({(int(v), int(s), int(a), int(b)) for v, s, a, b in zip(ts.value, ts.src, ts.low, ts.high)})
     assert got == want
+
+
+@pytest.fixture(scope="module")
+def big(spark):
+    """Twelve steps of 40,000 distinct values and a live one, small files and pages."""
+    pages, warehouse.PAGE_ROWS = warehouse.PAGE_ROWS, 500
+    df = spark.range(520_000).select((F.col("id") % 13).alias("step"), (F.col("id") * 7919 % 520_019 * 1000 + F.col("id") % 1000).alias("value"))
+    yield Warehouse(spark, scratch.fresh(spark, "big"), 3, rows_per_file=200_000).bulk(df, 12, eps1=Fraction(1, 2000), eps2=Fraction(1, 4000)), df
+    warehouse.PAGE_ROWS = pages
+
+
+def test_reads_stay_in_the_intervals(big):
+    w, df = big
+    view = open_view(w, "0.001")
+    view.physical = PhysicalLedger()
+    got = accurate(view, PHIS)
+    want = {r.phi: r.value for r in exact.exact_quantiles(df, PHIS).collect()}
+    values = np.sort(np.array([r[0] for r in df.select("value").collect()]))
+    for a in got:
+        assert true_error(values, a.value, a.target) <= 0.001 * view.m / 4 + 1 and abs(a.value - want[a.phi]) < 10**6
+    read = view.physical.totals()
+    files = sum(len(r.files) for r in w.manifest.runs)
+    pages = 2 * 500 * len(PHIS) * len(w.manifest.runs)  # where an interval begins and ends in a run
+    assert 0 < read["rows"] <= (pages + 0.002 * w.rows * len(PHIS)) * read["scans"] and read["rows"] < 0.5 * w.rows and read["scans"] <= 2
+    assert read["files"] <= files * read["scans"]
+    for df in view.physical.plans:
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        assert "NestedLoop" not in plan and "PushedFilters: [Or" in plan
+
+
+def test_a_fresh_session_answers_quick_without_a_job(big):
+    w, _ = big
+    w2 = Warehouse(w.spark, w.path)
+    tracker = w.spark.sparkContext.statusTracker()
+    w.spark.sparkContext.setJobGroup("quick", "")
+    got = quick(open_view(w2, "0.001"), PHIS)
+    jobs = tracker.getJobIdsForGroup("quick")
+    w.spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    assert len(got) == len(PHIS) and not jobs
+    assert [a.value for a in got] == [a.value for a in quick(open_view(w, "0.001"), PHIS)]
+
+
+def test_pages_give_ranks_and_picks(big):
+    w, df = big
+    values = [-1, 0, 5_000, 77_777_777, 333_333_333, 519_999_999, 10**9]
+    past = np.sort(np.array([r[0] for r in df.where("step < 12").select("value").collect()]))
+    got = history_ranks(open_view(w, "0.001"), values)
+    assert [got[v] for v in values] == np.searchsorted(past, values, "right").tolist()
+    picked = w.picks_frame(w.manifest.runs, Fraction(1, 7))
+    ranked = {(r.run, r.rank): r.value for r in w.ranked(w.manifest.runs).collect()}
+    rows = picked.collect()
+    assert rows and all(ranked[r.run, r.rank] == r.value for r in rows) and len(rows) == 8 * len(w.manifest.runs)
+    assert scan_metrics(picked)["rows"] < 0.6 * w.rows
+    assert w.last_at_most(w.manifest.runs, 77_777_777) == int(past[np.searchsorted(past, 77_777_777, "right") - 1])
+
+
+def test_append_reads_the_batch_once(spark, tmp_path):
+    spark.range(50_000).select((F.col("id") * 31 % 50_021).alias("value")).write.parquet(str(tmp_path / "in"))
+    w = Warehouse(spark, scratch.fresh(spark, "once"), 2, rows_per_file=20_000)
+    for step in range(5):
+        spark.sparkContext.setJobGroup(f"append-{step}", "")
+        eps1 = None if step == 1 else Fraction(1, 50)
+        report = w.append(spark.read.parquet(str(tmp_path / "in")), step, rows=50_000, eps1=eps1)
+        assert report.merges == (step in (2, 4)) and report.load > 0 and (report.summary > 0) == (eps1 is not None)
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    assert w.rows == 250_000 and all(len(r.files) > 1 for r in w.manifest.runs)
+    for r in w.manifest.runs:
+        assert all(a.vmax <= b.vmin and a.start + a.rows == b.start for a, b in zip(r.files, r.files[1:]))
+        assert max(f.rows for f in r.files) < 3 * 20_000
+    # a second append finds its cuts in the first: one job writes, none samples
+    jobs = len(spark.sparkContext.statusTracker().getJobIdsForGroup("append-1"))
+    assert jobs <= 3  # the first is that of spark.read, for the schema
+    before = len(scratch.names(spark, f"{w.path}/data"))
+    assert w.vacuum(1) > 0 and len(scratch.names(spark, f"{w.path}/data")) < before
+    assert sum(w.scan([r]).count() for r in w.manifest.runs) == 250_000 and Warehouse(spark, w.path).rows == 250_000
+
+
+def test_early_stops_tell_their_error(wh, data):
+    view = open_view(wh, "0.1")
+    every = [v for _, v in data]
+    for options in ({"max_rounds": 0}, {"max_rounds": 2, "probes": 1}, {"max_blocks": 5, "probes": 1, "ledger": BlockLedger(block_bytes=160)}, {}, {"probes": 1}):
+        for a in accurate(view, PHIS, **options):
+            assert true_error(every, a.value, a.target) <= a.bound and a.value in every
+    for rule in ("first", "middle"):
+        got = quick(view, PHIS, rule=rule)
+        assert all(true_error(every, a.value, a.target) <= a.bound for a in got)
+    with pytest.raises(ValueError):
+        accurate(view, PHIS, max_blocks=5)
+    both = answer(view, PHIS, kind="both")
+    assert [a.kind for a in both] == ["quick"] * 8 + ["accurate"] * 8
+
+
+@settings(max_examples=8, deadline=None, suppress_health_check=list(HealthCheck))
+@given(st.lists(st.tuples(st.sampled_from(["a", "b", None]), st.integers(-(2**40), 2**40)), min_size=1, max_size=40), st.sampled_from([(1, 2), (95, 100), (1, 1), (1, 100)]))
+def test_grouped_quantile(spark, rows, phi):
+    from rankstore.operators.relational import grouped_quantile
+
+    num, den = phi
+    got = {r.k: r.q for r in grouped_quantile(spark.createDataFrame(rows, "k string, value bigint"), ["k"], num, den, cells=64 * 64 * 64 * 64).collect()}
+    for k in {k for k, _ in rows}:
+        own = sorted(v for a, v in rows if a == k)
+        assert got[k] == own[max(1, -(-num * len(own) // den)) - 1]
+
+
+def test_as_of_and_running_totals(spark):
+    from rankstore.operators.relational import first_at_least, running_total
+
+    rng = np.random.default_rng(4)
+    rows = [(int(v), int(c)) for v, c in zip(rng.integers(0, 300, 500), rng.integers(1, 9, 500))]
+    counts = spark.createDataFrame(rows, "value bigint, mult bigint")
+    got = running_total(counts, parts=7).collect()
+    assert len(got) == 500 and all(r.le == sum(c for v, c in rows if v <= r.value) for r in got)
+    bounds = spark.createDataFrame([(v, sum(c for w, c in rows if w <= v)) for v in sorted({v for v, _ in rows})], "value bigint, l bigint")
+    table = bounds.collect()
+    ranks = [0, 1, 17, 400, 1200, 2400, 10**6]
+    found = {r.r: r.value for r in first_at_least(spark.createDataFrame([(r,) for r in ranks], "r bigint"), bounds, parts=7).collect()}
+    assert found == {r: min((x.value for x in table if x.l >= r), default=None) for r in ranks}
