@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import workloads as wl
-from .functions.budget import PHIS, ErrorBudget, MemoryPlan, picks, target_rank
+from .functions.budget import PHIS, ErrorBudget, picks, target_rank
 from .operators import baselines, bounds, exact
 from .operators.answers import accurate, history_ranks, open_view, quick
 from .plans import layout
@@ -34,15 +34,15 @@ def query(name: str, sql: str | None = None):
 
 
 def queries() -> dict:
-    from . import relational
+    from . import experiments, relational, surface
 
-    return _queries | relational.queries()
+    return _queries | relational.queries() | experiments.queries() | surface.queries()
 
 
 def oracle_sql() -> dict[str, str]:
-    from . import relational
+    from . import experiments, relational, surface
 
-    return _oracles | relational.oracle_sql()
+    return _oracles | relational.oracle_sql() | experiments.oracle_sql() | surface.oracle_sql()
 
 
 # pieces of SQL
@@ -55,33 +55,46 @@ def _values(rows, names: str) -> str:
 PHI_SQL = f"(SELECT CAST(phi AS DECIMAL(9,6)) AS phi FROM {_values([(p,) for p in PHIS], 'phi')})"
 
 
-def _data(name: str, kappa: int = 10, runs: set[int] | None = None) -> str:
-    """CTEs d (step, value), h (src, value) of history by run, s (value) live, ph (phi, target_rank)."""
+def _runs(steps: int, kappa: int) -> str:
+    """Recursive CTEs of the layout after so many steps, by its closed form: lv (l, rest, cnt, unit, off), t (step, age, src).
+
+    Level l holds ``cnt`` runs of ``unit`` steps; ``off`` steps are newer.  src counts runs from the oldest.
+    """
+    return f"""RECURSIVE lv(l, rest, cnt, unit, off) AS (SELECT 0, {steps}, ({steps} - 1) % {kappa} + 1, 1, 0 UNION ALL SELECT l + 1, (rest - cnt) // {kappa}, ((rest - cnt) // {kappa} - 1) % {kappa} + 1, unit * {kappa}, off + cnt * unit FROM lv WHERE rest > cnt),
+t AS (SELECT {steps} - 1 - age AS step, age, CAST((SELECT sum(cnt) FROM lv) - 1 - (SELECT coalesce(sum(o.cnt), 0) FROM lv o WHERE o.l < lv.l) - (age - off) // unit AS INTEGER) AS src FROM range({steps}) r(age) JOIN lv ON age >= off AND age < off + cnt * unit)"""
+
+
+def _data(name: str, kappa: int = 10, newest: int | None = None, keep: str = "TRUE", phis: str = "") -> str:
+    """CTEs d (step, value), h (src, value) of history by run, s (value) live, ph (phi, target_rank).
+
+    ``newest``: the latest steps only.  ``keep``: condition on rows.  ``phis``: another list of (phi, target_rank), over n (n).
+    """
     last = tables.FIXTURES[name].last
-    place = [(s, i) for s, i, _ in layout.part_of(last, kappa) if runs is None or i in runs]
-    return f"""d AS ({tables.sql(name)}),
-h AS (SELECT t.src, d.value FROM d JOIN {_values(place, 'step, src')} t ON t.step = d.step),
+    return f"""{_runs(last, kappa)},
+d AS (SELECT * FROM ({tables.sql(name)}) WHERE {keep}),
+h AS (SELECT t.src, d.value FROM d JOIN t ON t.step = d.step{f" WHERE t.age < {newest}" if newest is not None else ""}),
 s AS (SELECT value FROM d WHERE step = {last}),
 a AS (SELECT value FROM h UNION ALL SELECT value FROM s),
 n AS (SELECT count(*) AS n FROM a),
-ph AS (SELECT phi, CAST(ceil(phi * n) AS BIGINT) AS target_rank FROM {PHI_SQL}, n)"""
+ph AS ({phis or f"SELECT phi, CAST(ceil(phi * n) AS BIGINT) AS target_rank FROM {PHI_SQL}, n"})"""
+
 
+#: The budget of EPS: eps / 2 and eps / 4, so 41 and 81 picks.
+_BETAS = "SELECT 40 AS every, 41 AS picks, FALSE AS live UNION ALL SELECT 80, 81, TRUE"
 
-def _picks(name: str, eps=EPS, kappa: int = 10, runs: set[int] | None = None) -> str:
-    """As _data, with p (src, size, i, value, rank): picks of each run, and of the live step as src 9999."""
-    b = ErrorBudget.from_epsilon(eps)
-    counts = [(i, 1) for i in range(max(b.beta1, b.beta2))]
-    return f"""{_data(name, kappa, runs)},
+
+def _picks(name: str, kappa: int = 10, **options) -> str:
+    """As _data, with p (src, size, i, value, rank): picks of each run, and of the live step as src 9999, for an epsilon of a twentieth."""
+    return f"""{_data(name, kappa, **options)},
 r AS (SELECT src, value, row_number() OVER (PARTITION BY src ORDER BY value) AS rank, count(*) OVER (PARTITION BY src) AS size FROM (SELECT src, value FROM h UNION ALL SELECT 9999 AS src, value FROM s)),
 sz AS (SELECT src, max(size) AS size FROM r GROUP BY src),
-k AS (SELECT src, size, i, CASE WHEN i = 0 THEN 1 WHEN src = 9999 THEN least(size, (i * size * {b.eps2.numerator} + {b.eps2.denominator - 1}) // {b.eps2.denominator}) ELSE least(size, (i * size * {b.eps1.numerator} + {b.eps1.denominator - 1}) // {b.eps1.denominator}) END AS rank
-  FROM sz, {_values([(c[0],) for c in counts], 'i')} c WHERE i < CASE WHEN src = 9999 THEN {b.beta2} ELSE {b.beta1} END),
-p AS (SELECT k.src, k.size, k.i, r.value, k.rank FROM k JOIN r ON r.src = k.src AND r.rank = k.rank)"""
+k AS (SELECT src, size, i, CASE WHEN i = 0 THEN 1 ELSE least(size, (i * size + every - 1) // every) END AS rank FROM sz JOIN ({_BETAS}) b ON b.live = (src = 9999), range(81) c(i) WHERE i < picks),
+p AS (SELECT k.src, k.size, CAST(k.i AS INTEGER) AS i, r.value, k.rank FROM k JOIN r ON r.src = k.src AND r.rank = k.rank)"""
 
 
-def _bounds(name: str, eps=EPS, kappa: int = 10, runs: set[int] | None = None) -> str:
+def _bounds(name: str, kappa: int = 10, **options) -> str:
     """As _picks, with b (value, src, l, u): entries and tracked bounds."""
-    return f"""{_picks(name, eps, kappa, runs)},
+    return f"""{_picks(name, kappa, **options)},
 e AS (SELECT DISTINCT value, src FROM p),
 b AS (SELECT value, src, CAST(sum(l) AS BIGINT) AS l, CAST(sum(u) AS BIGINT) AS u FROM (
   SELECT e.value, e.src, o.src AS o, coalesce(max(o.rank) FILTER (o.value <= e.value), 0) AS l,
@@ -167,14 +180,15 @@ def merged_partition_contents(spark, sf):
     return w.ranked(w.manifest.runs).join(F.broadcast(table), "run").select(F.col("i").alias("run"), "value", "rank")
 
 
-@query("partition_summaries_lineitem", f"WITH {_picks('lineitem')} SELECT CAST(src AS INTEGER) AS run, CAST(i AS INTEGER) AS i, value, CAST(rank AS BIGINT) AS rank FROM p WHERE src < 9999")
+@query("partition_summaries_lineitem", f"WITH {_picks('lineitem')} SELECT CAST(src AS INTEGER) AS run, i, value, CAST(rank AS BIGINT) AS rank, CAST(rank - 1 AS BIGINT) AS place FROM p WHERE src < 9999")
 def partition_summaries_lineitem(spark, sf):
+    """Picks with their ranks and places on disk: rows before them in the run's files."""
     w = wl.warehouse(spark, sf, "lineitem")
-    table = spark.createDataFrame([(r.id, k) for k, r in enumerate(w.manifest.runs)], "run int, k int")
-    return w.picks_frame(w.manifest.runs, ErrorBudget.from_epsilon(EPS).eps1).join(F.broadcast(table), "run").select(F.col("k").alias("run"), "i", "value", "rank")
+    table = spark.createDataFrame([(r.id, f.key, k, f.start) for k, r in enumerate(w.manifest.runs) for f in r.files], "run int, file string, k int, start bigint")
+    return w.picks_frame(w.manifest.runs, ErrorBudget.from_epsilon(EPS).eps1).join(F.broadcast(table), ["run", "file"]).select(F.col("k").alias("run"), "i", "value", "rank", (F.col("start") + F.col("row")).alias("place"))  # a row a file
 
 
-@query("stream_summary_ranks", f"WITH {_picks('events')} SELECT CAST(i AS INTEGER) AS i, value, CAST(rank AS BIGINT) AS rank FROM p WHERE src = 9999")
+@query("stream_summary_ranks", f"WITH {_picks('events')} SELECT i, value, CAST(rank AS BIGINT) AS rank FROM p WHERE src = 9999")
 def stream_summary_ranks(spark, sf):
     w = wl.warehouse(spark, sf, "events")
     return w.picks_frame([w.manifest.live], ErrorBudget.from_epsilon(EPS).eps2).select("i", "value", "rank")
@@ -224,11 +238,11 @@ def always_sorted_cost(spark, sf):
     return spark.createDataFrame(list(enumerate(update_accesses(100, 2, "single"), 1)), "step int, accesses bigint")
 
 
-for _k, _sizes in ((3, (1, 4, 7, 10, 19, 46, 73, 100)), (10, (*range(1, 11), *range(20, 101, 10)))):
-    query(f"window_sizes_k{_k}", f"SELECT CAST(w AS INTEGER) AS window_steps FROM {_values([(x,) for x in _sizes], 'w')}")(lambda spark, sf, k=_k: spark.createDataFrame([(x,) for x in layout.history(100, k)[0].windows()], "window_steps int"))
+for _k in (3, 10):
+    query(f"window_sizes_k{_k}", f"WITH {_runs(100, _k)} SELECT CAST(off + i * unit AS INTEGER) AS window_steps FROM lv, range(1, {_k} + 1) x(i) WHERE i <= cnt")(lambda spark, sf, k=_k: spark.createDataFrame([(x,) for x in layout.history(100, k)[0].windows()], "window_steps int"))
 
 
-@query("layout_stats", "SELECT CAST(10 AS INTEGER) AS kappa, CAST(19 AS INTEGER) AS parts, CAST(2 AS INTEGER) AS depth, CAST(1 AS INTEGER) AS most_merges UNION ALL SELECT 2, 9, 6, 5")
+@query("layout_stats", " UNION ALL ".join(f"SELECT CAST({k} AS INTEGER) AS kappa, CAST(sum(cnt) AS INTEGER) AS parts, CAST(count(*) AS INTEGER) AS depth, CAST(max(l) AS INTEGER) AS most_merges FROM (WITH {_runs(100, k)} SELECT * FROM lv)" for k in (10, 2)))
 def layout_stats(spark, sf):
     out = []
     for k in (10, 2):
@@ -322,10 +336,7 @@ def quartiles_union(spark, sf):
     return _answers(spark, accurate(open_view(wl.warehouse(spark, sf, "lineitem"), EPS), _QUARTILES))
 
 
-_NEWEST = {i for i, (_, p) in enumerate(layout.history(100, 10)[0].parts()) if p.first >= 80}
-
-
-@query("window_quantiles", f"WITH {_picks('lineitem', runs=_NEWEST)}{ACCURATE}")
+@query("window_quantiles", f"WITH {_picks('lineitem', newest=20)}{ACCURATE}")
 def window_quantiles(spark, sf):
     """Latest twenty steps and the live one."""
     w = wl.warehouse(spark, sf, "lineitem")
@@ -403,12 +414,6 @@ def baseline_percentile_approx(spark, sf):
     return _held(spark, w, baselines.percentile_approx(wl.everything(w), PHIS, 1000), n // 1000 + 1)
 
 
-@query("baseline_kll")
-def baseline_kll(spark, sf):
-    w = wl.warehouse(spark, sf, "lineitem")
-    return spark.createDataFrame([(Decimal(str(p)), r, v) for p, r, v in baselines.kll(wl.everything(w), PHIS)], QUANTILE)
-
-
 @query("baseline_always_sorted", f"WITH {_picks('lineitem')}{ACCURATE}")
 def baseline_always_sorted(spark, sf):
     """History in one sorted run: the same answers, at the cost of a rewrite every step."""
@@ -436,12 +441,6 @@ def theory_bounds(spark, sf):
     return spark.createDataFrame(rows, "phi decimal(9,6), accurate_ppm bigint, quick_ppm bigint, stream_ppm bigint")
 
 
-@query("memory_plan", "SELECT CAST(w AS BIGINT) AS words, CAST(20 AS INTEGER) AS partitions, CAST(greatest(2, (w // 2) // 40) AS BIGINT) AS beta1 FROM range(1000, 6000, 1000) t(w)")
-def memory_plan(spark, sf):
-    plans = [MemoryPlan.from_words(x, 10, 100, 5_700) for x in range(1000, 6000, 1000)]
-    return spark.createDataFrame([(p.words, p.partitions, p.beta1) for p in plans], "words bigint, partitions int, beta1 bigint")
-
-
 @query("memory_words", "SELECT CAST(k AS INTEGER) AS kappa, CAST(least(100, k * l) * 2 * 41 AS BIGINT) AS history_words, CAST(81 AS BIGINT) AS stream_words FROM (VALUES (2, 7), (3, 5), (10, 2), (30, 2)) t(k, l)")
 def memory_words_query(spark, sf):
     out = [(k, memory_words(Fraction(1, 20), k, 100, 5_700)) for k in (2, 3, 10, 30)]
@@ -455,60 +454,6 @@ def query_access_bound(spark, sf):
     return spark.createDataFrame([(k, query_bound(60_000, Fraction(1, 20), k, 100, 1 << 24, 100)) for k in (2, 3, 10, 30)], "kappa int, bound bigint")
 
 
-@query("accuracy_vs_kappa", " UNION ALL ".join(f"SELECT CAST({k} AS INTEGER) AS kappa, * FROM (WITH {_picks('lineitem', kappa=k)}{ACCURATE})" for k in (2, 3, 10, 30)))
-def accuracy_vs_kappa(spark, sf):
-    df = wl.accuracy_vs_kappa(spark, sf, (2, 3, 10, 30))
-    return df.select("kappa", "phi", "target_rank", F.col("answer").alias("value"))
-
-
-@query("accuracy_vs_memory")
-def accuracy_vs_memory(spark, sf):
-    return wl.accuracy_vs_memory(spark, sf, (1000, 4000), ("lineitem", "docs"))
-
-
-@query("query_cost_vs_memory")
-def query_cost_vs_memory(spark, sf):
-    return wl.query_cost(spark, sf, memories=(1000, 4000)).drop("seconds")
-
-
-@query("query_cost_vs_kappa")
-def query_cost_vs_kappa(spark, sf):
-    return wl.query_cost(spark, sf, kappas=(3, 10), memories=(2000,)).drop("seconds")
-
-
-@query("history_scaling")
-def history_scaling(spark, sf):
-    return wl.history_scaling(spark, sf, (2, 10))
-
-
-@query("stream_scaling")
-def stream_scaling(spark, sf):
-    return wl.stream_scaling(spark, sf, (2, 10))
-
-
-@query("ablations")
-def ablations(spark, sf):
-    return wl.ablations(spark, sf)
-
-
-@query("update_steps")
-def update_steps(spark, sf):
-    return wl.update_time(spark, sf, kappa=3, steps=tables.FIXTURES["lineitem"].last + 1).select("step", "merges", "blocks")
-
-
-@query("quick_by_event_type", f"WITH d AS (SELECT event_type, CAST(round(value * 100) AS BIGINT) AS value FROM events), c AS (SELECT event_type, count(*) AS n FROM d GROUP BY 1), x AS (SELECT event_type, value, sum(count(*)) OVER (PARTITION BY event_type ORDER BY value) AS le FROM d GROUP BY 1, 2) SELECT c.event_type, phi, CAST(ceil(phi * n) AS BIGINT) AS target_rank, min(x.value) AS value FROM c, {PHI_SQL} JOIN x ON TRUE WHERE x.event_type = c.event_type AND x.le >= ceil(phi * n) GROUP BY 1, 2, 3")
-def quick_by_event_type(spark, sf):
-    """A quantile of every group: counts of values, running within the group."""
-    from pyspark.sql import Window as W
-
-    d = tables.read(spark, sf, "events").select("event_type", F.expr("cast(round(value * 100) as bigint)").alias("value")).groupBy("event_type", "value").agg(F.count("*").alias("c"))
-    own = W.partitionBy("event_type")
-    d = d.select("event_type", "value", F.sum("c").over(own.orderBy("value")).alias("le"), F.sum("c").over(own).alias("n"))
-    phis = spark.createDataFrame([(p,) for p in PHIS], "phi decimal(9,6)")
-    r = d.crossJoin(F.broadcast(phis)).withColumn("target_rank", F.ceil(F.col("phi") * F.col("n")).cast("bigint"))
-    return r.where("le >= target_rank").groupBy("event_type", "phi", "target_rank").agg(F.min("value").alias("value"))
-
-
 @query("latency_profile", f"WITH d AS ({tables.sql('events')}), c AS (SELECT step, count(*) AS n FROM d GROUP BY 1), x AS (SELECT step, value, sum(count(*)) OVER (PARTITION BY step ORDER BY value) AS le FROM d GROUP BY 1, 2) SELECT c.step, min(value) FILTER (2 * le >= n) AS p50, min(value) FILTER (100 * le >= 95 * n) AS p95, min(value) FILTER (100 * le >= 99 * n) AS p99 FROM c JOIN x ON x.step = c.step GROUP BY 1")
 def latency_profile(spark, sf):
     from pyspark.sql import Window as W
@@ -530,20 +475,3 @@ def quartile_skew(spark, sf):
 
 for _table, _column in (("customer", "c_name"), ("part", "p_name"), ("orders", "o_orderpriority")):
     query(f"string_quantiles_{_column}", f"WITH x AS (SELECT {_column} AS value, sum(count(*)) OVER (ORDER BY {_column}) AS le, sum(count(*)) OVER () AS n FROM {_table} GROUP BY 1) SELECT phi, CAST(ceil(phi * max(n)) AS BIGINT) AS target_rank, min(value) FILTER (le >= ceil(phi * n)) AS value FROM {PHI_SQL}, x GROUP BY phi")(lambda spark, sf, t=_table, c=_column: exact.string_quantiles(tables.read(spark, sf, t), PHIS, c, residual=100))
-
-
-@query("accurate_by_event_type", f"SELECT event_type, phi, CAST(ceil(phi * n) AS BIGINT) AS target_rank, TRUE AS within_bound FROM (SELECT event_type, count(*) AS n FROM events GROUP BY 1), {PHI_SQL} WHERE phi IN (0.5, 0.95, 0.99)")
-def accurate_by_event_type(spark, sf):
-    """A warehouse for every event type: accurate quantiles of each, within a twentieth of its live step."""
-    from .sources import scratch
-    from .sources.grouped import GroupedWarehouse
-
-    e = tables.read(spark, sf, "events").select("event_type", F.expr("cast(datediff(ts, date'2024-01-01') as bigint)").alias("step"), F.expr("cast(round(value * 100) as bigint)").alias("value"))
-    g = GroupedWarehouse(spark, scratch.fresh(spark, "grouped"), "event_type").bulk(e, 29)
-    rows = []
-    for name, w in g.groups.items():
-        got = _triples(accurate(open_view(w, EPS), [Decimal("0.5"), Decimal("0.95"), Decimal("0.99")]))
-        ranks = wl.true_ranks(w, {v for _, _, v in got})
-        m = w.manifest.live.rows if w.manifest.live else 0
-        rows += [(name, p, r, wl.errors(r, ranks[v])[1] <= max(1, 0.05 * m)) for p, r, v in got]
-    return spark.createDataFrame(rows, "event_type string, phi decimal(9,6), target_rank bigint, within_bound boolean")

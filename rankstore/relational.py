@@ -275,18 +275,6 @@ def session_sizes(spark, sf):
     return ingest.sessions(e).groupBy(F.col("n").alias("size")).agg(F.count("*").alias("sessions"))
 
 
-@query("approximate_profile")
-def approximate_profile(spark, sf):
-    d = tables.frame(spark, sf, "lineitem")
-    return d.agg(F.approx_count_distinct("value").alias("values"), F.size(F.histogram_numeric("value", F.lit(8))).alias("bars"))
-
-
-@query("hashed_sample")
-def hashed_sample(spark, sf):
-    """A tenth of the rows by hash of their key, the same on every run."""
-    return tables.read(spark, sf, "lineitem").where(F.pmod(F.xxhash64("l_orderkey", "l_linenumber"), F.lit(10)) == 0).agg(F.count("*").alias("n"))
-
-
 @query("sql_quick_median", f"WITH d AS ({EVENTS}), r AS (SELECT value, row_number() OVER (ORDER BY value) AS rank, count(*) OVER () AS n FROM d WHERE step = 29) SELECT min(value) FILTER (rank >= (n + 1) // 2) AS median FROM r")
 def sql_quick_median(spark, sf):
     """Exact median of the live step in SQL over registered views."""

@@ -14,14 +14,15 @@ from .gk import GKSketch
 from .qdigest import QDigest
 
 
-def gk(df: DataFrame, eps: float, column: str = "value", groups: int | None = None) -> GKSketch:
+def gk(df: DataFrame, eps: float, column: str = "value", groups: int | None = None, whole: bool = False) -> GKSketch:
     """Sketch of all values at error eps n: tasks and groups fold at eps / 2, the last fold is at eps.
 
-    What reaches the driver is one small sketch a group, the square root of the number of tasks.
+    What reaches the driver is one small sketch a group, the square root of the number of tasks.  ``whole``: one
+    sketch at eps sees all rows in turn, in one task.
     """
 
     def sketch(batches):
-        s = GKSketch(eps / 2)
+        s = GKSketch(eps if whole else eps / 2)
         for b in batches:
             s.insert(b.column(0).drop_null().to_numpy(zero_copy_only=False))
         yield pa.RecordBatch.from_arrays([pa.array([json.dumps(s.dump())])], ["s"])
@@ -33,7 +34,11 @@ def gk(df: DataFrame, eps: float, column: str = "value", groups: int | None = No
                 s.merge(GKSketch.load(json.loads(x)))
         yield pa.RecordBatch.from_arrays([pa.array([json.dumps(s.dump())])], ["s"])
 
-    parts = df.select(F.col(column).cast("bigint").alias("v")).mapInArrow(sketch, "s string")
+    values = df.select(F.col(column).cast("bigint").alias("v"))
+    if whole:
+        row = values.coalesce(1).mapInArrow(sketch, "s string").first()
+        return GKSketch.load(json.loads(row[0])) if row else GKSketch(eps)
+    parts = values.mapInArrow(sketch, "s string")
     n = groups or max(1, math.isqrt(max(1, df.rdd.getNumPartitions())))
     out = GKSketch(eps)
     for r in parts.repartition(n).mapInArrow(join, "s string").collect():
@@ -41,9 +46,26 @@ def gk(df: DataFrame, eps: float, column: str = "value", groups: int | None = No
     return out
 
 
-def qdigest(df: DataFrame, eps: float, column: str = "value") -> QDigest:
-    """Digest of all values; the universe is their range."""
-    low, high = df.agg(F.min(column), F.max(column)).first()
+def gk_by_step(df: DataFrame, eps: float) -> dict[int, GKSketch]:
+    """Sketches at error eps n of every step of (value, step), in one job: each task sends one small sketch a step."""
+
+    def sketch(batches):
+        held: dict[int, GKSketch] = {}
+        for b in batches:
+            step, v = (b.column(b.schema.get_field_index(c)).to_numpy(zero_copy_only=False) for c in ("step", "value"))
+            for k in np.unique(step).tolist():
+                held.setdefault(k, GKSketch(eps / 2)).insert(v[step == k])
+        yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.int64()), pa.array([json.dumps(s.dump()) for s in held.values()], pa.string())], ["step", "s"])
+
+    out: dict[int, GKSketch] = {}
+    for step, text in df.select("step", "value").mapInArrow(sketch, "step bigint, s string").orderBy("step").collect():
+        out.setdefault(step, GKSketch(eps)).merge(GKSketch.load(json.loads(text)))
+    return out
+
+
+def qdigest(df: DataFrame, eps: float, column: str = "value", universe: tuple[int, int] | None = None) -> QDigest:
+    """Digest of all values; the universe is their range unless it is given."""
+    low, high = universe or df.agg(F.min(column), F.max(column)).first()
     if low is None:
         return QDigest(eps, 1)
     bits = max(1, int(high - low).bit_length())

@@ -172,6 +172,8 @@ class Warehouse:
         self.manifest = Manifest.load(scratch.read_text(spark, f"{self.path}/manifest/{found[-1]}")) if found else Manifest(kappa, policy)
         Layout(self.manifest.kappa, self.manifest.policy)
         self._summaries: dict = {}
+        #: Where summaries are kept; groups share one.
+        self.home = self.path
 
     # writing
 
@@ -427,10 +429,9 @@ class Warehouse:
                 self._summaries[r.id, eps1] = Summary(r.id, r.rows, np.array(d["value"], np.int64), np.array(d["rank"], np.int64))
         todo = [r for r in runs if (r.id, eps1) not in self._summaries]
         if todo:
-            rows = self.picks_frame(todo, eps1).select("run", "rank", "value").distinct().collect()
-            by: dict[int, list] = {}
-            for run, rank, value in rows:
-                by.setdefault(run, []).append((rank, value))
+            by: dict[int, set] = {}
+            for run, rank, value in self.picks_frame(todo, eps1).select("run", "rank", "value").collect():
+                by.setdefault(run, set()).add((rank, value))
             for r in todo:
                 own = sorted(by.get(r.id, []))
                 self._summaries[r.id, eps1] = Summary(r.id, r.rows, np.array([x[1] for x in own], np.int64), np.array([x[0] for x in own], np.int64))
@@ -439,7 +440,7 @@ class Warehouse:
 
     def _summary_path(self, r: Run, eps1: Fraction) -> str:
         """By the run's first file, which no other run shares: an append that failed may have left a summary of the same run id."""
-        return f"{self.path}/summary/{r.files[0].key.split('/')[-3] if r.files else 'none'}-{r.id}-{eps1.numerator}-{eps1.denominator}.json"
+        return f"{self.home}/summary/{r.files[0].key.split('/')[-3] if r.files else 'none'}-{r.id}-{eps1.numerator}-{eps1.denominator}.json"
 
     def vacuum(self, keep: int = 2) -> int:
         """Delete files, summaries and manifest versions that the latest ``keep`` versions don't need; the number of deleted entries.

@@ -65,14 +65,13 @@ class StreamIngest:
         rows = rows.where(F.col("step") >= first_open) if self.late == "drop" else rows.withColumn("step", F.greatest("step", F.lit(first_open)))
         rows.write.mode("overwrite").partitionBy("step").parquet(path)
         staged = self.spark.read.schema("value bigint, step bigint").parquet(path)
-        for step in sorted(r[0] for r in staged.select("step").distinct().collect()):
-            s = build.gk(staged.where(F.col("step") == step), float(self.eps) / 2)
+        for step, sketch in build.gk_by_step(staged, float(self.eps) / 2).items():
             own = state["open"].setdefault(str(step), {"sketch": None, "staged": []})
             if own["sketch"] is not None:
                 old = GKSketch.load(own["sketch"])
-                old.merge(s)
-                s = old
-            own["sketch"] = s.dump()
+                old.merge(sketch)
+                sketch = old
+            own["sketch"] = sketch.dump()
             own["staged"].append(path)
         for step in sorted(map(int, state["open"])):
             if step <= max(map(int, state["open"])) - self.lag:
@@ -80,6 +79,16 @@ class StreamIngest:
         state["batch"] = batch_id
         self.state = state
         scratch.write_once(self.spark, f"{self.folder}/{batch_id:012d}.json", json.dumps(state))
+        self._tidy(state)
+
+    def _tidy(self, state: dict, keep: int = 2) -> None:
+        """Delete older states, and staged rows that no open step needs."""
+        for n in sorted(n for n in scratch.names(self.spark, self.folder) if n.endswith(".json"))[:-keep]:
+            scratch.remove(self.spark, f"{self.folder}/{n}")
+        needed = {p.split("/")[-1] for own in state["open"].values() for p in own["staged"]}
+        for n in scratch.names(self.spark, f"{self.folder}/staged"):
+            if n not in needed and int(n) <= state["batch"]:
+                scratch.remove(self.spark, f"{self.folder}/staged/{n}")
 
     def _close(self, step: int, state: dict) -> None:
         own = state["open"].pop(str(step))
@@ -118,6 +127,11 @@ def sessions(df: DataFrame, gap: str = "6 hours", key: str = "user_id", column:
     return df.groupBy(key, F.session_window(column, gap)).agg(F.count("*").alias("n")).select(key, F.col("session_window.start").alias("start"), F.col("session_window.end").alias("end"), "n")
 
 
+def enriched(df: DataFrame, side: DataFrame, key: str, side_key: str) -> DataFrame:
+    """A stream joined with a table that is read anew in every batch."""
+    return df.join(side, F.col(key) == F.col(side_key))
+
+
 def deduplicated(df: DataFrame, key: str = "event_id") -> DataFrame:
     """One row a key while it is within the watermark."""
     return df.dropDuplicatesWithinWatermark([key])

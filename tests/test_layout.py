@@ -81,3 +81,28 @@ def test_plans_and_ledger():
             ledger.search(1, 1, 1000, z)
     assert cached.reads < plain.reads
     assert worked_example()["blocks_a_day"] == 10**8
+
+
+def test_groups_are_loaded_and_appended_together(spark):
+    from fractions import Fraction
+
+    from rankstore.sources import scratch
+    from rankstore.sources.grouped import GroupedWarehouse
+
+    rows = [(k, s, (s * 37 + i * 101 + len(k)) % 1000) for k in ("a", "b/c", "d") for s in range(9) for i in range(20) if not (k == "d" and s in (2, 8))]
+    df = spark.createDataFrame([*rows, (None, 1, 5)], "k string, step bigint, value bigint")
+    path = scratch.fresh(spark, "groups")
+    g = GroupedWarehouse(spark, path, "k", 2).bulk(df, 5, eps1=Fraction(1, 4))
+    for step in (5, 6, 7, 8):
+        assert g.append(df.where(f"step = {step}").select("k", "value"), step, eps1=Fraction(1, 4)) == 3
+    assert g.append(df.where("step = 8").select("k", "value"), 8) == 0
+    again = GroupedWarehouse(spark, path, "k", 2)
+    single = {}
+    for k, w in again.groups.items():
+        got = sorted((r.value for r in w.scan(w.manifest.runs).collect()))
+        assert got == sorted(v for x, _, v in rows if x == k)
+        single[k] = [(r.first, r.last) for r in w.manifest.runs]
+        for r, s in zip(w.manifest.runs, w.summaries(Fraction(1, 4))):
+            own = sorted(v for x, t, v in rows if x == k and r.first <= t <= r.last)
+            assert [own[i - 1] for i in s.rank] == s.value.tolist() and r.rows == len(own)
+    assert set(single) == {"a", "b/c", "d"} and single["a"] == single["b/c"]
