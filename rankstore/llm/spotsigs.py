@@ -19,8 +19,13 @@ ANCHORS = tuple("the a an is are was der die das ein eine ist le la les un une e
 COMMON = tuple(sorted({*ANCHORS, *"and of in to it that for on with as by be this at from or not und in den dem von zu mit sich auf für als nicht im auch et de des du que qui dans pour par sur en au pas avec se y del con por su para al lo como".split()}))
 CHAIN = 2
 MIN_JACCARD = 0.5
-#: A spot in so many documents of one task's input comes late in the order of spots, by frequency; this moves work, never results.
+#: Buckets of the table of frequencies that orders spots, whatever the number of spots; a bucket counts from so many documents of one task on.
+#: The order moves work, never results.
+BUCKETS = 1 << 20
 FREQUENT = 2
+#: Sets that one task pairs with each other for a spot; a larger group is cut into blocks, and each pair of blocks is a task's work.
+HOT_GROUP = 8192
+MOST_BLOCKS = 2048
 #: Min-hashes of the first, cheap linking; two sets that agree in so many of them are compared.
 HASHES = 8
 AGREE = 3
@@ -60,6 +65,49 @@ def spot_sets(docs: DataFrame, anchors=ANCHORS, common=COMMON, chain: int = CHAI
     return one_row(feed(docs)).mapInArrow(over(find), "doc_id bigint, spots array<bigint>")
 
 
+def bucket(s: np.ndarray) -> np.ndarray:
+    return (np.ascontiguousarray(s).view(U64) >> U64(44)).astype(np.int64)
+
+
+def frequencies(reps: DataFrame) -> np.ndarray:
+    """How many sets have a spot of each bucket of hashes: a table of fixed size, whatever the corpus."""
+
+    def tally(batches):
+        n = np.zeros(BUCKETS, np.int64)
+        for b in batches:
+            if b.num_rows:
+                n += np.bincount(bucket(flat_list(b, "spots", np.int64)[0]), minlength=BUCKETS)
+        u = np.flatnonzero(n >= FREQUENT)
+        yield pa.RecordBatch.from_arrays([pa.array(u, pa.int32()), pa.array(n[u])], ["b", "n"])
+
+    got = reps.select("spots").mapInArrow(tally, "b int, n bigint").groupBy("b").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(BUCKETS, np.int32)
+    out[got.column(0).to_numpy()] = np.minimum(got.column(1).to_numpy(), np.iinfo(np.int32).max)
+    return out
+
+
+def cells(level: np.ndarray, spot: np.ndarray, count: np.ndarray, often: np.ndarray, part: np.ndarray, own: np.ndarray, who: np.ndarray):
+    """(row, copy, part) of rows whose large groups are cut: a row of block b goes to the pairs of blocks (b, x), every x.
+
+    ``part`` takes in, above its seven bits, whether the row is of the pair's second block, whether the pair has two blocks, and the pair's number.
+    """
+    key = lambda lv, sp: mix(np.ascontiguousarray(sp).view(U64) + lv.astype(U64) * U64(0x9E3779B97F4A7C15))
+    order = np.argsort(key(level, spot), kind="stable")
+    held, blocks = key(level, spot)[order], np.minimum(-(-count[order] // HOT_GROUP), MOST_BLOCKS)
+    k = np.ones(len(part), np.int64)
+    i = np.flatnonzero(often)
+    mine = key((part[i] - 1) // 2, own[i])
+    at = np.minimum(np.searchsorted(held, mine), len(held) - 1)
+    k[i] = np.where(held[at] == mine, blocks[at], 1)
+    row = np.repeat(np.arange(len(part)), k)
+    x = np.arange(len(row)) - np.repeat(np.cumsum(k) - k, k)
+    b = (mix(np.ascontiguousarray(who[row]).view(U64)) % k[row].astype(U64)).astype(np.int64)
+    lo, hi = np.minimum(b, x), np.maximum(b, x)
+    cut = k[row] > 1
+    number = np.where(cut, hi * (hi + 1) // 2 + lo, 0)
+    return row, x, part[row] | np.where(cut & (b == hi) & (lo < hi), 1 << 7, 0) | np.where(cut & (lo < hi), 1 << 8, 0) | number << 9
+
+
 def marks(reps: DataFrame) -> DataFrame:
     """(id, n, m): the size of each set and a map of 256 bits, one set for every spot."""
 
@@ -134,36 +182,23 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
     sets = materialise(sets.withColumn("rep", F.when(F.size("spots") > 0, F.min("doc_id").over(W.partitionBy("k", "j"))).otherwise(F.col("doc_id"))).drop("k", "j"), "spots")
     reps = sets.where("doc_id = rep and size(spots) > 0").select("doc_id", "spots")
 
-    def tally(batches):
-        h = [flat_list(b, "spots", np.int64)[0].copy() for b in batches if b.num_rows]
-        u, n = np.unique(np.concatenate(h) if h else np.zeros(0, np.int64), return_counts=True)
-        yield pa.RecordBatch.from_arrays([pa.array(u[n >= FREQUENT]), pa.array(n[n >= FREQUENT], pa.int64())], ["spot", "n"])
-
-    often = reps.select("spots").mapInArrow(tally, "spot bigint, n bigint").groupBy("spot").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "spot").limit(1 << 20).collect()
-    keys = np.array([r[0] for r in often], np.int64).view(U64)
-    member = Member(keys)
-    rank = np.zeros(len(member.keys), np.int64)
-    rank[np.searchsorted(member.keys, keys)] = np.arange(len(keys), 0, -1)
-    held = spark.sparkContext.broadcast((member, rank))
+    counts = spark.sparkContext.broadcast(frequencies(reps))  # 4 MB
     step = math.log(1 / least)
 
     links = linked(reps, least)
     label = materialise(components(links), "spot-labels").select(F.col("id").alias("__id"), "root")
     reps_known = join_small(reps, label, reps["doc_id"] == label["__id"], "left", 16).select("doc_id", "spots", F.coalesce("root", "doc_id").alias("label"))
 
-    def prefix(batches):
-        member, rank = held.value
+    def prefix(batches, only_hot=False):
         for b in batches:
             if not b.num_rows:
                 continue
             s, first = flat_list(b, "spots", np.int64)
             n = np.diff(first)
             doc = np.repeat(np.arange(len(n)), n)
-            late = np.zeros(len(s), np.int64)
-            hit, pos = member.find(np.ascontiguousarray(s).view(U64))
-            late[hit] = rank[pos]
+            late = counts.value[bucket(s)]
             order = np.lexsort((s, late, doc))
-            s = s[order]
+            s, late = s[order], late[order]
             place = np.arange(len(s)) - first[doc]
             keep = place < (n - np.ceil(least * n - 1e-9).astype(np.int64) + 1)[doc]
             s, doc = s[keep], doc[keep]
@@ -173,7 +208,16 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
             sizes = n[doc] << 32 | rest
             # a visitor of the next partition is the smaller of a pair there, and shares 2 least / (1 + least) of its spots or more
             away = place[keep] < (n - np.ceil(2 * least / (1 + least) * n - 1e-9).astype(np.int64) + 1)[doc]
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([2 * part + 1, 2 * part[away] + 4]), pa.int32()), pa.array(np.concatenate([s, s[away]])), pa.array(np.concatenate([who, who[away]])), pa.array(np.concatenate([sizes, sizes[away]])), pa.array(np.concatenate([known[doc], known[doc][away]]))], ["part", "spot", "doc_id", "sizes", "label"])
+            part, spot, who, sizes, label = (np.concatenate([x, y]) for x, y in ((2 * part + 1, 2 * part[away] + 4), (s, s[away]), (who, who[away]), (sizes, sizes[away]), (known[doc], known[doc][away])))
+            often = np.concatenate([late[keep], late[keep][away]]) > HOT_GROUP
+            if only_hot:
+                yield pa.RecordBatch.from_arrays([pa.array((part[often] - 1) // 2, pa.int32()), pa.array(spot[often])], ["level", "spot"])
+                continue
+            part = part.astype(np.int64)
+            if hot is not None:
+                row, copy, part_ = cells(*hot.value, often, part, spot, who)
+                part, spot, who, sizes, label = part_, spot[row], who[row], sizes[row], label[row]
+            yield pa.RecordBatch.from_arrays([pa.array(part, pa.int32()), pa.array(spot), pa.array(who), pa.array(sizes), pa.array(label)], ["part", "spot", "doc_id", "sizes", "label"])
 
     def pairs(batches):
         """All pairs of a group, in runs of bounded size; groups are contiguous after the sort."""
@@ -190,7 +234,8 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
                 continue
             part, spot, doc, sizes, label_of = cols
             own, n, rest_of = part % 2 == 1, sizes >> 32, sizes & 0xFFFFFFFF
-            part = (part - 1) // 2
+            second, cross = part >> 7 & 1, part >> 8 & 1
+            part = part >> 8 << 7 | ((part & 127) - 1) // 2
             cuts = np.flatnonzero(np.append(True, (part[1:] != part[:-1]) | (spot[1:] != spot[:-1])))
             if not done:
                 rest = [x[cuts[-1] :].copy() for x in cols]
@@ -205,12 +250,19 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
                     z = a + 1 + np.arange(len(a)) - np.repeat(np.cumsum(hi - i - 1) - (hi - i - 1), hi - i - 1)
                     # similar sets share enough from their first common spot on
                     need = np.ceil(least / (1 + least) * (n[a] + n[z]) - 1e-9)
-                    ok = (label_of[a] != label_of[z]) & (own[a] | own[z]) & (np.minimum(n[a], n[z]) >= least * np.maximum(n[a], n[z]) - 1e-9) & (np.minimum(rest_of[a], rest_of[z]) >= need)
+                    ok = (label_of[a] != label_of[z]) & ((cross[a] == 0) | (second[a] != second[z])) & (own[a] | own[z]) & (np.minimum(n[a], n[z]) >= least * np.maximum(n[a], n[z]) - 1e-9) & (np.minimum(rest_of[a], rest_of[z]) >= need)
                     a, z = doc[a[ok]], doc[z[ok]]
                     if len(a):
                         yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, z)), pa.array(np.maximum(a, z))], ["a", "b"])
 
-    spread = reps_known.mapInArrow(prefix, "part int, spot bigint, doc_id bigint, sizes bigint, label bigint").withColumn("level", F.expr("(part - 1) div 2")).repartition("level", "spot").sortWithinPartitions("level", "spot").drop("level")
+    hot = None
+    if (counts.value > HOT_GROUP).any():
+        groups_ = reps_known.mapInArrow(lambda b: prefix(b, True), "level int, spot bigint").groupBy("level", "spot").count().where(F.col("count") > HOT_GROUP)
+        found = groups_.orderBy(F.desc("count"), "spot", "level").limit(1 << 20).toArrow()  # more would only leave work in fewer tasks
+        if found.num_rows:
+            hot = spark.sparkContext.broadcast(tuple(c.to_numpy() for c in found.columns))
+
+    spread = reps_known.mapInArrow(prefix, "part int, spot bigint, doc_id bigint, sizes bigint, label bigint").withColumn("level", F.expr("shiftright(part, 8) * 128 + ((part & 127) - 1) div 2")).repartition("level", "spot").sortWithinPartitions("level", "spot").drop("level")
     near = materialise(spread.mapInArrow(pairs, "a bigint, b bigint").distinct(), "spot-pairs")
     edges = links.unionAll(verified(reps, near, least))
     roots = materialise(components(edges), "spot-roots")

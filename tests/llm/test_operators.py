@@ -385,6 +385,28 @@ def test_spots_against_all_pairs(make):
     assert got == {i: (len(sets[i]), root(i)) for i in texts}
 
 
+def test_large_groups_are_paired_in_blocks():
+    rng = np.random.default_rng(1)
+    who, part = np.arange(3000), np.full(3000, 2 * 5 + 1)
+    spot = rng.integers(0, 2, 3000)
+    count = np.bincount(spot)[1:] * 30  # as if the group were larger, so that it has several blocks
+    spotsigs_hot = spotsigs.cells(np.array([5]), np.array([1]), np.array([5 * spotsigs.HOT_GROUP]), np.ones(3000, bool), part, spot, who)
+    row, _, new = spotsigs_hot
+    assert (new[spot[row] == 0] == 11).all() and (spot[row] == 0).sum() == (spot == 0).sum()
+    seen: dict = {}
+    for r, p in zip(row.tolist(), new.tolist()):
+        if spot[r] == 1:
+            assert p & 127 == 11
+            seen.setdefault(p >> 8, []).append((r, p >> 7 & 1))
+    met = np.zeros((3000, 3000), np.int8)
+    for cell, rows in seen.items():
+        r, side = np.array(rows).T
+        pair = np.ones((len(r), len(r)), bool) if cell & 1 == 0 else side[:, None] != side[None, :]
+        met[np.ix_(r, r)] += pair
+    own = np.flatnonzero(spot == 1)
+    assert len(seen) == 15 and (met[np.ix_(own, own)] == 1).all() and count.size == 1
+
+
 def test_spots_awkward(awkward):
     got = {r.doc_id: r.group_id for r in spotsigs.groups(awkward).collect()}
     assert got == {i: i for i in range(1, 9)}

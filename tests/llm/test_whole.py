@@ -7,7 +7,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.parquet as pq
 
-from rankstore.llm import decontam, kernels, pii, simhash, tokencount, toxicity
+from rankstore.llm import decontam, kernels, pii, simhash, spotsigs, tokencount, toxicity
 
 
 def words(text):
@@ -180,3 +180,10 @@ def test_common_words_load_all_buckets(spark, make):
     got = tokencount.token_counts(make({i: f"the word {i % 7}" for i in range(n)})).collect()
     assert sorted(r.doc_id for r in got) == list(range(n))
     assert {(r.n_pretokens, r.n_tokens) for r in got} == {(3, 3)}
+
+
+def test_one_spot_in_all_documents(make):
+    n = 20_000
+    texts = {i: f"the alpha beta, the a{i // 2}x b{i // 2}x, the c{i}x d{i}x" for i in range(n)}
+    got = {r.doc_id: (r.n_spots, r.group_id) for r in spotsigs.groups(make(texts)).collect()}
+    assert got == {i: (3, i // 2 * 2) for i in range(n)}
