@@ -1,4 +1,4 @@
-"""Toxicity by the nearest labelled examples: exact TF-IDF cosine, over the words that go with the label or else over all."""
+"""Toxicity by the nearest labelled examples: exact TF-IDF cosine over all their words, those that go with the label weighing more."""
 
 from __future__ import annotations
 
@@ -7,25 +7,28 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .kernels import Member, U64, Words, distinct, flat_list, ids, list_array, mix, over, signed
+from .kernels import Member, U64, Words, distinct, flat_list, ids, list_array, mix, over, pieces, signed
 from .simhash import SLOTS, signatures, similarity
 from .storage import feed, join_small, materialise, one_row
 
 #: Labelled examples kept a class (the documented bound of the fit), chosen by hash of doc_id.
 EXAMPLES = 4096
 NEIGHBOURS = 15
-#: A term enters the space if its log-likelihood ratio with the toxic class reaches this (p about 4e-5).
-MIN_G2 = 17.0
-MIN_EXAMPLES = 4
-#: ... and if it is so many times as frequent there as among the other examples.
-MIN_LIFT = 4.0
+#: Every term of the examples has the weight (1 + ln tf) idf FLOOR; one whose log-likelihood ratio g with the toxic class is above
+#: NOISE has ln(1 + (g - NOISE) / NOISE) more in the last factor.  Neither is a gate: no term has weight 0.
+FLOOR = 0.1
+NOISE = 3.0
 REJECT = 0.5
 #: Examples of one class whose word pairs have this Jaccard similarity (128-slot MinHash) count as copies of one text.
 COPY = 0.5
 BLOCK = 64
-#: Words of the space of all words that are held as dense rows, the most frequent ones.
+#: Terms that are held as dense rows, the most frequent ones.
 DENSE = 256
-#: The step of a vote over all words counts so many examples of the base rate too: fewer toxic ones alone don't reject.
+#: A query with no more blocks left than this scores them one by one; any other is scored against all examples with others.
+FEW_BLOCKS = 8
+#: Sums in single precision are off by less than this; whatever could matter is scored again in double precision.
+SLACK = 5e-5
+#: The step of a vote counts so many examples of the base rate too: a few toxic ones alone don't reject.
 PRIOR = 4.0
 STEM_BYTES = 6
 
@@ -90,143 +93,155 @@ class Votes:
         return self.steps[1][np.maximum(i, 0)]
 
 
-class Index(Votes):
-    """Unit vectors of the examples, by term in blocks of examples with the largest weight of each block."""
-
-    def __init__(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, idf: np.ndarray, doc_id: np.ndarray, toxic: np.ndarray, share: np.ndarray):
-        super().__init__(doc_id, toxic, share)
-        self.idf = idf
-        n, v = len(doc_id), len(idf)
-        row = np.repeat(np.arange(n), np.diff(first))
-        weight = (1 + np.log(tf)) * idf[term]
-        norm = np.sqrt(np.bincount(row, weight * weight, n))
-        weight = weight / np.where(norm > 0, norm, 1)[row]
-        count = max(1, -(-n // BLOCK))
-        self.most = np.zeros((v, count))
-        np.maximum.at(self.most, (term, row // BLOCK), weight)
-        self.blocks: list[tuple[np.ndarray, np.ndarray]] = []  # terms of a block, their postings as columns of its examples
-        for b in range(count):
-            i = np.flatnonzero(row // BLOCK == b)
-            own, at = np.unique(term[i], return_inverse=True)
-            postings = np.zeros((len(own), BLOCK))
-            postings[at, row[i] - b * BLOCK] = weight[i]
-            self.blocks.append((own, postings))
-
-    def nearest(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int, but: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(rows, cosines), k columns, of each query's nearest examples (ties: smaller row; -1: none left).
-
-        Exact: a query visits the blocks in order of their bound, the sum of its weights times the block
-        maxima, and stops when nothing in the next block could replace its k-th neighbour.  ``but`` is left out of a query's
-        own neighbours (-1: nothing).  Queries that are at the same block are scored together.
-        """
-        n = len(first) - 1
-        rows, sims = np.full((n, k), -1, np.int64), np.zeros((n, k))
-        for a in range(0, n, 2048):
-            z = min(a + 2048, n)
-            q = np.zeros((z - a, len(self.idf)))
-            s = slice(first[a], first[z])
-            q[np.repeat(np.arange(z - a), np.diff(first[a : z + 1])), term[s]] = (1 + np.log(tf[s])) * self.idf[term[s]]
-            q /= np.maximum(np.sqrt((q * q).sum(axis=1)), 1e-300)[:, None]
-            rows[a:z], sims[a:z] = self._nearest(q, k, but[a:z])
-        return rows, sims
-
-    def _nearest(self, q: np.ndarray, k: int, but: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        bound = np.floor((q @ self.most) * 1e9 + 0.5001).astype(np.int64)  # never below a rounded cosine
-        order = np.argsort(-bound, axis=1, kind="stable")
-        best = np.full((len(q), k), -1, np.int64)  # cosine * 1e9 and the row counted down, ascending
-        low = (1 << self.bits) - 1
-        active = np.arange(len(q))
-        for r in range(len(self.blocks)):
-            b = order[active, r]
-            top = bound[active, b]
-            go = (top > 0) & (top << self.bits | (low - b * BLOCK) > best[active, 0])  # the best key that the block could give
-            active, b = active[go], b[go]
-            if not len(active):
-                break
-            for x in np.unique(b):
-                who = active[b == x]
-                own, postings = self.blocks[x]
-                s = q[np.ix_(who, own)] @ postings
-                row = x * BLOCK + np.arange(BLOCK)
-                key = np.round(s * 1e9).astype(np.int64) << self.bits | (low - row)[None, :]
-                key[(s <= 1e-12) | (row[None, :] == but[who][:, None])] = -1
-                best[who] = np.sort(np.concatenate([best[who], key], axis=1), axis=1)[:, -k:]
-        best = best[:, ::-1]
-        return np.where(best >= 0, low - (best & low), -1), np.where(best >= 0, (best >> self.bits) / 1e9, 0.0)
+def strength(toxic: np.ndarray, other: np.ndarray, n1: int, n0: int) -> np.ndarray:
+    """Factor of each term's weight from the numbers of toxic and other examples that have it."""
+    every = toxic + other
+    g2 = np.zeros(len(every))
+    for seen, n in ((toxic, n1), (other, n0)):
+        for part, expected in ((seen, every * n / (n1 + n0)), (n - seen, (n1 + n0 - every) * n / (n1 + n0))):
+            g2 += 2 * np.where(part > 0, part * np.log(np.maximum(part, 1) / np.maximum(expected, 1e-300)), 0)
+    g2 = np.where(toxic * n0 > other * n1, g2, 0)
+    return FLOOR + np.log1p(np.maximum(g2 - NOISE, 0) / NOISE)
 
-    def calibrate(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int) -> None:
-        """Isotonic fit of the label on the leave-one-out vote of each example."""
-        blank = np.diff(first) == 0
-        w = self.share[self.toxic]
-        self.base = float((w * self.toxic)[blank].sum() / w[blank].sum()) if blank.any() else 0.0
-        rows, sims = self.nearest(first, term, tf, k, np.arange(len(first) - 1))
-        self.isotonic(self.vote(rows, sims)[~blank], ~blank)
 
+class Index(Votes):
+    """Unit vectors of the examples over all their terms, inverted, with the largest weight of each term in each block of examples.
 
-class Whole(Votes):
-    """Unit vectors of the examples over all their words; the most frequent words dense, postings of the others."""
+    The most frequent terms are dense rows, the others postings; the vectors themselves are kept too, so
+    that what a search leaves over is scored exactly.
+    """
 
-    def __init__(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, idf: np.ndarray, doc_id: np.ndarray, toxic: np.ndarray, share: np.ndarray):
+    def __init__(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, weight: np.ndarray, doc_id: np.ndarray, toxic: np.ndarray, share: np.ndarray):
         super().__init__(doc_id, toxic, share)
-        self.idf = idf
-        n, v = len(doc_id), len(idf)
+        n, v = len(doc_id), len(weight)
+        self.first, self.term, self.weight = first, term.astype(np.int32), weight
         row = np.repeat(np.arange(n), np.diff(first))
-        weight = (1 + np.log(tf)) * idf[term]
-        norm = np.sqrt(np.bincount(row, weight * weight, n))
-        weight = weight / np.where(norm > 0, norm, 1)[row]
-        seen = np.bincount(term, minlength=v)
-        often = np.argsort(-seen, kind="stable")[:DENSE]
+        w = (1 + np.log(tf)) * weight[term]
+        norm = np.sqrt(np.bincount(row, w * w, n))
+        self.own = w = w / np.where(norm > 0, norm, 1)[row]
+        # examples with the same heaviest term share a block, so that a block's largest weights are those of its examples
+        top = np.full(n, v)
+        heavy = np.lexsort((term, -w, row))
+        lists = np.flatnonzero(np.diff(first))
+        top[lists] = term[heavy[first[lists]]]
+        self.rows = np.lexsort((np.arange(n), top))
+        block = np.empty(n, np.int64)
+        block[self.rows] = np.arange(n) // BLOCK
+        self.blocks = max(1, -(-n // BLOCK))
+        often = np.argsort(-np.bincount(term, minlength=v), kind="stable")[:DENSE]
         self.column = np.full(v, -1, np.int32)
         self.column[often] = np.arange(len(often))
-        self.dense = np.zeros((len(often), n))
         here = self.column[term] >= 0
-        self.dense[self.column[term[here]], row[here]] = weight[here]
-        order = np.flatnonzero(~here)[np.argsort(term[~here], kind="stable")]
-        self.row, self.weight = row[order].astype(np.int32), weight[order]
-        self.at = np.searchsorted(term[order], np.arange(v + 1))
+        self.dense = np.zeros((len(often), n), np.float32)
+        self.dense[self.column[term[here]], row[here]] = w[here]
+        self.dense_most = np.zeros((len(often), self.blocks))
+        np.maximum.at(self.dense_most, (self.column[term[here]], block[row[here]]), w[here])
+        order = np.flatnonzero(~here)[np.lexsort((block[row[~here]], term[~here]))]
+        t, self.row, self.posting = term[order], row[order].astype(np.int32), w[order].astype(np.float32)
+        self.at = np.searchsorted(t, np.arange(v + 1))
+        key = t * self.blocks + block[self.row]
+        start = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
+        self.most = np.maximum.reduceat(w[order], start) if len(key) else np.zeros(0)
+        self.block = (key[start] % self.blocks).astype(np.int32)
+        self.most_at = np.searchsorted(t[start], np.arange(v + 1))
+
+    @staticmethod
+    def _gather(at: np.ndarray, t: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Indices of the lists of these terms, one after the other, and how long each is."""
+        lo = at[t]
+        many = at[t + 1] - lo
+        return np.repeat(lo - np.cumsum(many) + many, many) + np.arange(many.sum()), many
+
+    def bounds(self, t: np.ndarray, q: np.ndarray) -> np.ndarray:
+        """For each block, a cosine that none of its examples exceeds."""
+        some = self.column[t] >= 0
+        out = q[some] @ self.dense_most[self.column[t[some]]]
+        src, many = self._gather(self.most_at, t[~some])
+        return out + np.bincount(self.block[src], self.most[src] * np.repeat(q[~some], many), self.blocks)
+
+    def exact(self, query: np.ndarray, rows: np.ndarray) -> np.ndarray:
+        """Cosines of examples with a query that is spread over all terms."""
+        lo, many = self.first[rows], self.first[rows + 1] - self.first[rows]
+        src = np.repeat(lo - np.cumsum(many) + many, many) + np.arange(many.sum())
+        return np.bincount(np.repeat(np.arange(len(rows)), many), query[self.term[src]] * self.own[src], len(rows))
+
+    def keys(self, cosine: np.ndarray, rows: np.ndarray, but: int) -> np.ndarray:
+        """Order of neighbours: by cosine to nine places, then by smaller row; -1 for what is none."""
+        low = (1 << self.bits) - 1
+        return np.where((cosine > 1e-12) & (rows != but), np.round(cosine * 1e9).astype(np.int64) << self.bits | (low - rows), -1)
 
     def nearest(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int, but: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """As :meth:`Index.nearest`, every example scored."""
-        n = len(first) - 1
+        """(rows, cosines), k columns, of each query's nearest examples (ties: smaller row; -1: none left).
+
+        Exact: the block of the largest bound is scored first; blocks whose bound is below its k-th cosine can't replace
+        it.  Are few left, they are scored; else the query is scored against all examples, with other such queries.
+        ``but`` is left out of a query's own neighbours (-1: nothing).
+        """
+        n, size = len(first) - 1, len(self.doc_id)
         best = np.full((n, k), -1, np.int64)
+        spread, rest = np.zeros(len(self.weight)), []
+        weight = (1 + np.log(tf)) * self.weight[term]
+        who = np.repeat(np.arange(n), np.diff(first))
+        weight /= np.maximum(np.sqrt(np.bincount(who, weight * weight, n)), 1e-300)[who]
+        for i in range(n if size else 0):
+            s = slice(first[i], first[i + 1])
+            t, q = term[s], weight[s]
+            if not len(t):
+                continue
+            bound = self.bounds(t, q)
+            spread[t] = q
+            b = int(bound.argmax())
+            rows = self.rows[b * BLOCK : (b + 1) * BLOCK]
+            found = np.sort(self.keys(self.exact(spread, rows), rows, but[i]))[::-1][:k]
+            least = (found[k - 1] >> self.bits) / 1e9 if len(found) == k and found[k - 1] >= 0 else 0.0
+            left = np.flatnonzero(bound >= least - 2e-9)
+            left = left[left != b]
+            if len(left) <= FEW_BLOCKS:
+                place = (left[:, None] * BLOCK + np.arange(BLOCK)).ravel()
+                rows = self.rows[place[place < size]]
+                found = np.sort(np.concatenate([found, self.keys(self.exact(spread, rows), rows, but[i])]))[::-1][:k]
+                best[i, : len(found)] = found
+            else:
+                rest.append(i)
+            spread[t] = 0
+        for a in range(0, len(rest), 64):
+            self._all(np.array(rest[a : a + 64]), first, term, weight, k, but, best, spread)
         low = (1 << self.bits) - 1
+        return np.where(best >= 0, low - (best & low), -1), np.where(best >= 0, (best >> self.bits) / 1e9, 0.0)
+
+    def _all(self, who: np.ndarray, first, term, weight, k: int, but: np.ndarray, best: np.ndarray, spread: np.ndarray) -> None:
+        """Score queries against all examples in single precision; what may be among the k nearest, again in double."""
         size = len(self.doc_id)
-        for a in range(0, n if size else 0, 64):
-            z = min(a + 64, n)
-            s = slice(first[a], first[z])
-            t = term[s]
-            who = np.repeat(np.arange(z - a), np.diff(first[a : z + 1]))
-            q = (1 + np.log(tf[s])) * self.idf[t]
-            q /= np.maximum(np.sqrt(np.bincount(who, q * q, z - a)), 1e-300)[who]
+        lists = [(term[first[i] : first[i + 1]], weight[first[i] : first[i + 1]]) for i in who]
+        dense = np.zeros((len(who), len(self.dense)), np.float32)
+        for j, (t, q) in enumerate(lists):
             some = self.column[t] >= 0
-            dense = np.zeros((z - a, len(self.dense)))
-            dense[who[some], self.column[t[some]]] = q[some]
-            cosine = dense @ self.dense
-            t, who, q = t[~some], who[~some], q[~some]
-            ends = np.searchsorted(who, np.arange(z - a + 1))
-            for i in range(z - a):
-                own = slice(ends[i], ends[i + 1])
-                lo = self.at[t[own]]
-                many = self.at[t[own] + 1] - lo
-                src = np.repeat(lo - np.cumsum(many) + many, many) + np.arange(many.sum())
-                cosine[i] += np.bincount(self.row[src], self.weight[src] * np.repeat(q[own], many), size)
-            key = np.round(cosine * 1e9).astype(np.int64) << self.bits | (low - np.arange(size))[None, :]
-            key[(cosine <= 1e-12) | (np.arange(size)[None, :] == but[a:z, None])] = -1
-            top = min(k, size)
-            best[a:z, :top] = np.sort(np.partition(key, size - top, axis=1)[:, size - top :], axis=1)[:, ::-1]
-        return np.where(best >= 0, low - (best & low), -1), np.where(best >= 0, (best >> self.bits) / 1e9, 0.0)
+            dense[j, self.column[t[some]]] = q[some]
+        cosine = dense @ self.dense
+        for j, (i, (t, q)) in enumerate(zip(who.tolist(), lists)):
+            rare = self.column[t] < 0
+            src, many = self._gather(self.at, t[rare])
+            c = cosine[j] + np.bincount(self.row[src], self.posting[src] * np.repeat(q[rare], many), size)
+            if but[i] >= 0:
+                c[but[i]] = -1
+            kth = np.partition(c, size - k)[size - k] if k < size else 0.0
+            rows = np.flatnonzero(c >= max(kth - SLACK, 1e-9))
+            spread[t] = q
+            found = np.sort(self.keys(self.exact(spread, rows), rows, but[i]))[::-1][:k]
+            spread[t] = 0
+            best[i, : len(found)] = found
 
-    def calibrate(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int, who: np.ndarray) -> None:
-        """Isotonic fit of the label on the leave-one-out vote of the examples ``who``."""
+    def calibrate(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, k: int) -> None:
+        """Isotonic fit of the label on the leave-one-out vote of each example that has a neighbour."""
         w = self.share[self.toxic]
-        self.base = float((w * self.toxic)[who].sum() / w[who].sum()) if who.any() else 0.0
+        self.base = float((w * self.toxic).sum() / w.sum()) if len(w) else 0.0
         rows, sims = self.nearest(first, term, tf, k, np.arange(len(first) - 1))
-        found = who & (rows >= 0).any(axis=1)
+        found = (rows >= 0).any(axis=1)
         self.isotonic(self.vote(rows, sims)[found], found, PRIOR)
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int = NEIGHBOURS):
-    """(index of the selected terms, index of all words, table of all documents' terms): see :func:`scores`."""
+    """(index of the examples, hashes of its terms): see :func:`scores`."""
     spark = docs.sparkSession
     known = labels.where("toxic is not null and doc_id is not null").groupBy(F.col("doc_id").cast("bigint").alias("id")).agg(F.max(F.col("toxic").cast("int")).alias("y")).where("y in (0, 1)")
     total = {r[0]: r[1] for r in known.groupBy("y").count().collect()}
@@ -236,131 +251,94 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
 
     def bag(b):
         w = Words(b.column(1))
-        d, h = terms(w)
-        d, h = distinct(d, h)
-        wd, wh = distinct(w.doc, w.h)
+        d, h, c = bags(w)
         _, sketch = signatures(w)
+        first = np.searchsorted(d, np.arange(w.n_docs + 1))
         raw = pa.FixedSizeBinaryArray.from_buffers(pa.binary(SLOTS * 2), w.n_docs, [None, pa.py_buffer(sketch.tobytes())]).cast(pa.binary())
-        yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), list_array(signed(h), np.searchsorted(d, np.arange(w.n_docs + 1)), pa.int64()), list_array(signed(wh), np.searchsorted(wd, np.arange(w.n_docs + 1)), pa.int64()), raw], ["id", "y", "h", "w", "sketch"])
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), list_array(signed(h), first, pa.int64()), list_array(c, first, pa.int32()), raw], ["id", "y", "h", "c", "sketch"])
 
-    examples = materialise(own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>, w array<bigint>, sketch binary"), "toxicity-examples")
-    # copies of one text are one example, else its own words would pass for signs of its label
-    seen = examples.select("id", "y", "sketch").orderBy("id").collect()
-    first = leads(np.array([r.y for r in seen], np.int64), np.frombuffer(b"".join(r.sketch for r in seen), np.uint16).reshape(-1, SLOTS))
-    kept = [(r.id,) for r, lead in zip(seen, first) if lead]
-    single = F.broadcast(spark.createDataFrame(kept, "id bigint"))  # at most 2 x per_class rows
-    examples = examples.join(single, "id").drop("sketch")
-    n = {r[0]: r[1] for r in examples.groupBy("y").count().collect()}
-    n0, n1 = n.get(0, 0), n.get(1, 0)
-    space = every = np.zeros(0, U64)
-    if n0 and n1:
-        a, b = F.col("a"), F.col("b")
-        e1 = (a + b) * n1 / (n0 + n1)
-        e0 = (a + b) * n0 / (n0 + n1)
-        g2 = 2 * (F.when(a > 0, a * F.log(a / e1)).otherwise(0) + F.when(b > 0, b * F.log(b / e0)).otherwise(0) + F.when(a < n1, (n1 - a) * F.log((n1 - a) / (n1 - e1))).otherwise(0) + F.when(b < n0, (n0 - b) * F.log((n0 - b) / (n0 - e0))).otherwise(0))
-        found = examples.select("y", F.explode("h").alias("h")).groupBy("h").agg(F.sum("y").alias("a"), F.sum(1 - F.col("y")).alias("b"))
-        found = found.where((a >= MIN_EXAMPLES) & (a * n0 > MIN_LIFT * b * n1) & (g2 >= MIN_G2)).select("h")
-        space = np.unique(np.array([r[0] for r in found.collect()], np.int64).view(U64))
-        every = np.unique(examples.select(F.explode("w").alias("w")).distinct().toArrow().column(0).to_numpy().view(U64))
-    member = spark.sparkContext.broadcast((Member(space), Member(every)))
-
-    def project(b):
-        w = Words(b.column(1))
-        lists = []
-        for (d, h), m in zip((terms(w), (w.doc, w.h)), member.value):
-            hit, p = m.find(h)
-            d, p, c = distinct(d[hit], p, counts=True) if len(hit) else (np.zeros(0, np.int64),) * 3
-            first = np.searchsorted(d, np.arange(w.n_docs + 1))
-            lists += [list_array(p, first, pa.int32()), list_array(c, first, pa.int32())]
-        yield pa.RecordBatch.from_arrays([b.column(0), *lists], ["doc_id", "t", "c", "w", "n"])
-
-    vectors = materialise(own.mapInArrow(over(project), "doc_id bigint, t array<int>, c array<int>, w array<int>, n array<int>"), "toxicity-vectors")
-    count = vectors.count()
-
-    def frequency(name, size):
-        def add(batches):
-            total = np.zeros(size, np.int64)
-            for b in batches:
-                total += np.bincount(flat_list(b, name, np.int64)[0], minlength=size)
-            t = np.flatnonzero(total)
-            yield pa.RecordBatch.from_arrays([pa.array(t, pa.int32()), pa.array(total[t])], ["t", "c"])
-
-        got = vectors.select(name).mapInArrow(add, "t int, c bigint").groupBy("t").agg(F.sum("c").alias("c")).toArrow()
-        idf = np.ones(size)
-        idf[got.column(0).to_numpy()] = np.log((1 + count) / (1 + got.column(1).to_numpy())) + 1
-        return idf
-
-    rows = vectors.join(F.broadcast(examples.select("id", "y")), F.col("doc_id") == F.col("id")).select("id", "y", "t", "c", "w", "n").orderBy("id").toArrow().combine_chunks()
+    rows = own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>, c array<int>, sketch binary")
+    rows = materialise(rows, "toxicity-examples").orderBy("id").toArrow().combine_chunks()  # at most 2 x per_class rows
     rows = rows.to_batches()[0] if rows.num_rows else pa.RecordBatch.from_pylist([], rows.schema)
     ident, y = ids(rows, "id").astype(np.int64), ids(rows, "y").astype(np.int64)
-    share = np.array([total.get(0, 0) / max(n0, 1), total.get(1, 0) / max(n1, 1)])
-    term, first = flat_list(rows, "t", np.int64)
+    # copies of one text are one example, else its own words would pass for signs of its label
+    lead = leads(y, np.frombuffer(b"".join(rows.column(4).to_pylist()), np.uint16).reshape(-1, SLOTS))
+    h, first = flat_list(rows, "h", np.int64)
     tf, _ = flat_list(rows, "c", np.int64)
-    index = Index(first, term, tf, frequency("t", len(space)), ident, y, share)
+    keep = np.repeat(lead, np.diff(first))
+    h, tf, first = h[keep], tf[keep], np.append(0, np.cumsum(np.diff(first)[lead]))
+    ident, y = ident[lead], y[lead]
+    n0, n1 = int((y == 0).sum()), int((y == 1).sum())
+    if not (n0 and n1):
+        ident, y, h, tf, first = ident[:0], y[:0], h[:0], tf[:0], np.zeros(1, np.int64)
+    space, term = np.unique(h.view(U64), return_inverse=True)
+    label = np.repeat(y, np.diff(first))
+    toxic, other = (np.bincount(term[label == c], minlength=len(space)) for c in (1, 0))
+    held = spark.sparkContext.broadcast(Member(space))
+
+    def frequency(batches):
+        seen, docs_ = np.zeros(len(space) + 1, np.int64), 0
+        for whole in batches:
+            for b in pieces(whole):
+                w = Words(b.column(1))
+                d, h, _ = bags(w)
+                _, p = held.value.find(h)
+                seen[:-1] += np.bincount(p, minlength=len(space))
+                docs_ += w.n_docs
+        seen[-1] = docs_
+        t = np.flatnonzero(seen)
+        yield pa.RecordBatch.from_arrays([pa.array(t, pa.int32()), pa.array(seen[t])], ["t", "c"])
+
+    got = own.mapInArrow(frequency, "t int, c bigint").groupBy("t").agg(F.sum("c").alias("c")).toArrow()
+    seen = np.zeros(len(space) + 1, np.int64)
+    seen[got.column(0).to_numpy()] = got.column(1).to_numpy()
+    idf = np.log((1 + seen[-1]) / (1 + seen[:-1])) + 1
+    share = np.array([total.get(0, 0) / max(n0, 1), total.get(1, 0) / max(n1, 1)])
+    index = Index(first, term, tf, idf * (strength(toxic, other, n1, n0) if n0 and n1 else 1.0), ident, y, share)
     index.calibrate(first, term, tf, k)
-    blank = np.diff(first) == 0
-    term, first = flat_list(rows, "w", np.int64)
-    tf, _ = flat_list(rows, "n", np.int64)
-    whole = Whole(first, term, tf, frequency("w", len(every)), ident, y, share)
-    whole.calibrate(first, term, tf, k, blank)
-    return index, whole, vectors
+    return index, held
+
+
+def bags(w: Words) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(doc, hash, count) of the distinct terms of each document."""
+    d, h = terms(w)
+    return distinct(d, h, counts=True) if len(h) else (np.zeros(0, np.int64), np.zeros(0, U64), np.zeros(0, np.int64))
 
 
 def scores(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int = NEIGHBOURS, reject: float = REJECT) -> DataFrame:
     """(doc_id, score, toxic, neighbours) of every document.
 
-    Two spaces.  The first holds the words and six-byte stems that go with the toxic label (log-likelihood
-    ratio and lift on up to ``per_class`` labelled examples a class, of copies the first), the second all words of
-    these examples; weights are (1 + ln tf) idf, idf over all documents.  A document with a term of the first
-    is searched there, any other over all words.  Its vote is that of its ``k`` nearest examples by exact
+    The space has all words, and six-byte stems, of up to ``per_class`` labelled examples a class (of copies the
+    first).  A term weighs (1 + ln tf) idf times a factor that is larger the more it goes with the toxic label among the
+    examples and never 0; idf is over all documents.  A document's vote is that of its ``k`` nearest examples by exact
     cosine, itself left out, weighted by 1 / (1.02 - cosine) and by the classes' shares of the labels;
-    ``score`` is the isotonic (leave-one-out) probability of the vote among such examples, ``toxic`` whether
+    ``score`` is the isotonic (leave-one-out) probability of the vote among the examples, ``toxic`` whether
     it reaches ``reject``, ``neighbours`` the evidence.  A document that shares no word with an example has no
-    neighbours and the toxic share of the examples without a term of the first space as score.  Null and
-    empty texts are such documents; rows without an id are left out; of repeated ids one row counts; without
-    labels of both classes every score is 0.
+    neighbours and the toxic share of the labels as score.  Null and empty texts are such documents; rows without an id are left
+    out; of repeated ids the row of the least text counts; without labels of both classes every score is 0.
     """
-    index, whole, vectors = fit(docs, labels, per_class, k)
-    held = docs.sparkSession.sparkContext.broadcast((index, whole))
-
-    def judge(batches):
-        ix, all_words = held.value
-        order = np.argsort(ix.doc_id)
-        for b in batches:
-            if not b.num_rows:
-                continue
-            who = ids(b)
-            me = np.full(len(who), -1, np.int64)
-            if len(order):
-                at = np.minimum(np.searchsorted(ix.doc_id, who, sorter=order), len(order) - 1)
-                me = np.where(ix.doc_id[order[at]] == who, order[at], -1)
-            score = np.full(len(who), ix.base)
-            row, sim = np.full((len(who), k), -1, np.int64), np.zeros((len(who), k))
-            left = np.ones(len(who), bool)
-            for space, terms_, counts in ((ix, "t", "c"), (all_words, "w", "n")):
-                t, first = flat_list(b, terms_, np.int64)
-                c, _ = flat_list(b, counts, np.int64)
-                some = np.flatnonzero(left & (np.diff(first) > 0))
-                if not len(some):
-                    continue
-                left[some] = False
-                # equal vectors are one query, unless an example asks, who must not find itself
-                key = [(t[first[i] : first[i + 1]].tobytes(), c[first[i] : first[i + 1]].tobytes(), int(me[i])) for i in some]
-                number: dict = {}
-                query = np.array([number.setdefault(x, len(number)) for x in key], np.int64)
-                lead = some[np.unique(query, return_index=True)[1]]
-                ends = np.append(0, np.cumsum(first[lead + 1] - first[lead])).astype(np.int64)
-                src = np.repeat(first[lead] - ends[:-1], np.diff(ends)) + np.arange(ends[-1])
-                rows, sims = space.nearest(ends, t[src], c[src], k, me[lead])
-                found = (rows >= 0).any(axis=1)
-                score[some] = np.where(found, space.score(space.vote(rows, sims)), ix.base)[query]
-                row[some], sim[some] = rows[query], sims[query]
-            ok = row >= 0
-            near = pa.StructArray.from_arrays([pa.array(ix.doc_id[row[ok]], pa.int64()), pa.array(sim[ok], pa.float64()), pa.array(ix.toxic[row[ok]], pa.int32())], ["doc_id", "similarity", "toxic"])
-            lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(ok.sum(axis=1))).astype(np.int32)), near)
-            yield pa.RecordBatch.from_arrays([pa.array(who), pa.array(np.round(score, 6)), pa.array(score >= reject), lists], ["doc_id", "score", "toxic", "neighbours"])
-
-    return vectors.mapInArrow(judge, OUT)
+    index, member = fit(docs, labels, per_class, k)
+    held = docs.sparkSession.sparkContext.broadcast(index)  # bounded by per_class
+
+    def judge(b):
+        ix = held.value
+        w = Words(b.column(1))
+        d, h, c = bags(w)
+        hit, t = member.value.find(h)
+        first = np.searchsorted(d[hit], np.arange(w.n_docs + 1))
+        who = ids(b)
+        me = np.full(len(who), -1, np.int64)
+        if len(ix.doc_id):
+            at = np.minimum(np.searchsorted(ix.doc_id, who), len(ix.doc_id) - 1)
+            me = np.where(ix.doc_id[at] == who, at, -1)
+        row, sim = ix.nearest(first, t, c[hit], k, me)
+        ok = row >= 0
+        score = np.where(ok.any(axis=1), ix.score(ix.vote(row, sim)), ix.base) if len(ix.doc_id) else np.zeros(len(who))
+        near = pa.StructArray.from_arrays([pa.array(ix.doc_id[row[ok]], pa.int64()), pa.array(sim[ok], pa.float64()), pa.array(ix.toxic[row[ok]], pa.int32())], ["doc_id", "similarity", "toxic"])
+        lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(ok.sum(axis=1))).astype(np.int32)), near)
+        yield pa.RecordBatch.from_arrays([pa.array(who), pa.array(np.round(score, 6)), pa.array(score >= reject), lists], ["doc_id", "score", "toxic", "neighbours"])
+
+    return one_row(feed(docs)).mapInArrow(over(judge), OUT)
 
 
 def clean(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:

@@ -1,11 +1,13 @@
 """Operators do the whole of their job: cases that a narrower version missed."""
 
+import math
 import re
 import resource
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.parquet as pq
+import pytest
 
 from rankstore.llm import decontam, kernels, pii, simhash, spotsigs, tokencount, toxicity
 
@@ -42,25 +44,123 @@ def test_every_document_is_searched(spark):
     assert len(worded) > 900 and all(got[i].neighbours for i in worded)
 
 
-def test_whole_nearest_is_exact():
+def test_nearest_is_exact_over_all_words():
     rng = np.random.default_rng(3)
-    n, v = 500, 900
+    n, v = 1500, 900
     size = rng.integers(1, 60, n)
     first = np.append(0, np.cumsum(size))
     term = np.concatenate([np.sort(rng.choice(v, s, replace=False, p=(w := 1 / np.arange(1, v + 1)) / w.sum())) for s in size])
     tf, idf = rng.integers(1, 5, len(term)), rng.uniform(1, 6, v)
-    ix = toxicity.Whole(first, term, tf, idf, np.arange(n), rng.integers(0, 2, n), np.ones(2))
+    idf[700:720] *= 40  # terms that rule the vectors that have them: few blocks are left for those
+    ix = toxicity.Index(first, term, tf, idf, np.arange(n), rng.integers(0, 2, n), np.ones(2))
     m = np.zeros((n, v))
     m[np.repeat(np.arange(n), size), term] = (1 + np.log(tf)) * idf[term]
     m /= np.linalg.norm(m, axis=1)[:, None]
     sims = m @ m.T
+    for i in range(0, n, 50):
+        s = slice(first[i], first[i + 1])
+        bound = ix.bounds(term[s], m[i, term[s]])
+        assert (np.maximum.reduceat(sims[i][ix.rows], np.arange(0, n, toxicity.BLOCK)) <= bound + 1e-9).all()
     np.fill_diagonal(sims, -1)
+    whole = []
+    all_, ix._all = ix._all, lambda who, *rest: (whole.append(len(who)), all_(who, *rest))
     rows, got = ix.nearest(first, term, tf, 15, np.arange(n))
+    assert 0 < sum(whole) < n  # both ways are taken
     want = -np.sort(-np.maximum(sims, 0), axis=1)[:, :15]
     assert np.allclose(got, want, atol=2e-9)
     assert np.allclose(np.where(rows >= 0, np.take_along_axis(sims, np.maximum(rows, 0), 1), 0), want, atol=2e-9)
 
 
+def isotonic_weighted(rows, base):
+    """Pool adjacent violators over (vote, label, weight); each pool has weight four of the base rate besides."""
+    pools = []
+    for v in sorted({v for v, _, _ in rows}):
+        own = [(y, w) for x, y, w in rows if x == v]
+        pools.append([v, sum(y * w for y, w in own), sum(w for _, w in own)])
+        while len(pools) > 1 and pools[-2][1] / pools[-2][2] >= pools[-1][1] / pools[-1][2]:
+            _, y, n = pools.pop()
+            pools[-1] = [pools[-1][0], pools[-1][1] + y, pools[-1][2] + n]
+    steps, top = [], 0
+    for lo, y, n in pools:
+        top = max(top, (y + 4 * base) / (n + 4))
+        steps.append((lo, top))
+    return lambda v: ([p for lo, p in steps if lo <= v] or [steps[0][1]])[-1]
+
+
+def test_scores_against_brute_force(spark):
+    sf = "/root/testdata/sf0.01"
+    docs, known = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    got = {r.doc_id: r for r in toxicity.scores(docs, known).collect()}
+    label = {r.doc_id: r.toxic for r in known.collect() if r.toxic in (0, 1)}
+    bag = {}
+    for r in docs.select("doc_id", "text").collect():
+        own = {}
+        w = kernels.Words(pa.array([r.text or ""]))
+        for x in [w.text(i) for i in range(len(w.h))]:
+            own[x] = own.get(x, 0) + 1
+            raw = x.encode()
+            if len(raw) > 6:
+                own[raw[:6]] = own.get(raw[:6], 0) + 1
+        bag[r.doc_id] = own
+    text = {r.doc_id: r.text or "" for r in docs.collect()}
+    order = sorted(i for i in label if i in bag)
+    _, sketch = simhash.signatures(kernels.Words(pa.array([text[i] for i in order])))
+    lead = toxicity.leads(np.array([label[i] for i in order]), sketch)
+    ex = [i for i, k in zip(order, lead) if k]
+    n1 = sum(label[i] for i in ex)
+    n0 = len(ex) - n1
+    share = {0: sum(v == 0 for v in label.values()) / n0, 1: sum(v == 1 for v in label.values()) / n1}
+    df, a, b = {}, {}, {}
+    for i, own in bag.items():
+        for t in own:
+            df[t] = df.get(t, 0) + 1
+    for i in ex:
+        for t in bag[i]:
+            (a if label[i] else b)[t] = (a if label[i] else b).get(t, 0) + 1
+    weight = {}
+    for t in {*a, *b}:
+        x, y = a.get(t, 0), b.get(t, 0)
+        g = 0.0
+        for seen, expect in ((x, (x + y) * n1 / (n0 + n1)), (y, (x + y) * n0 / (n0 + n1)), (n1 - x, (n0 + n1 - x - y) * n1 / (n0 + n1)), (n0 - y, (n0 + n1 - x - y) * n0 / (n0 + n1))):
+            g += 2 * seen * math.log(seen / expect) if seen else 0
+        factor = 0.1 + (math.log1p(max(g - 3, 0) / 3) if x * n0 > y * n1 else 0)
+        weight[t] = (math.log((1 + len(bag)) / (1 + df[t])) + 1) * factor
+
+    def unit(own):
+        v = {t: (1 + math.log(c)) * weight[t] for t, c in own.items() if t in weight}
+        n = math.sqrt(sum(x * x for x in v.values()))
+        return {t: x / n for t, x in v.items()} if n else {}
+
+    vectors = {i: unit(own) for i, own in bag.items()}
+    inverted = {}
+    for i in ex:
+        for t, x in vectors[i].items():
+            inverted.setdefault(t, []).append((i, x))
+
+    def near(i):
+        sims = {}
+        for t, x in vectors[i].items():
+            for j, y in inverted[t]:
+                sims[j] = sims.get(j, 0) + x * y
+        return sorted(((round(s, 9), -j) for j, s in sims.items() if j != i and s > 1e-12), reverse=True)[:15]
+
+    def vote(n):
+        w = [(share[label[-j]] / (1.02 - s), label[-j]) for s, j in n]
+        return round(sum(x * y for x, y in w) / sum(x for x, _ in w), 9)
+
+    found = {i: near(i) for i in bag}
+    base = share[1] * n1 / (share[0] * n0 + share[1] * n1)
+    trained = [i for i in ex if found[i]]
+    fitted = isotonic_weighted([(vote(found[i]), label[i], share[label[i]]) for i in trained], base)
+    same = 0
+    for i in bag:
+        assert [r.similarity for r in got[i].neighbours] == pytest.approx([s for s, _ in found[i]], abs=3e-9)
+        same += [r.doc_id for r in got[i].neighbours] == [-j for _, j in found[i]]
+        assert got[i].score == pytest.approx(fitted(vote(found[i])) if found[i] else base, abs=2e-6)
+        assert got[i].toxic == (got[i].score >= 0.5)
+    assert same >= 0.99 * len(bag)  # cosines that differ by less than their last place may change places
+
+
 def test_parts_of_unique_entities_are_removed(make):
     texts = {i: f"the plain words of note {i} go on and on" for i in range(60)}
     texts[3] = "Ask Zorblax first. " + "the plain words go on " * 10 + "mail zorblax.note@corp.example.org soon"
