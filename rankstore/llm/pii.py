@@ -88,10 +88,47 @@ def _entity(w: Words, start, end, kind) -> np.ndarray:
     return out
 
 
+def family(raw: bytes, kind: int) -> bytes | None:
+    """What a mention shares with others of its kind: the domain, network, bank, exchange or area; nothing for secrets and keys."""
+    name = KINDS[kind]
+    if name == "EMAIL":
+        return raw.rpartition(b"@")[2].lower()
+    if name == "IP":
+        return b".".join(raw.split(b".")[:2])
+    digits = bytes(c for c in raw if 48 <= c < 58)
+    if name == "PHONE":
+        return digits[:-4]
+    if name == "CARD":
+        return digits[:6]
+    if name == "SSN":
+        return digits[:3]
+    return raw.replace(b" ", b"")[:8].upper() if name == "IBAN" else None
+
+
+def families(w: Words, start, end, kind) -> tuple[np.ndarray, np.ndarray]:
+    """(mention, hash of its family) of the mentions that have one."""
+    which, raw = [], []
+    for i, (a, b, k) in enumerate(zip(start.tolist(), end.tolist(), kind.tolist())):
+        f = family(w.data[a:b].tobytes(), k)
+        if f:
+            which.append(i), raw.append(bytes([k]) + f)
+    which = np.array(which, np.int64)
+    hashes = [_bytes_hash(r, 251) for r in raw]
+    return which, np.array(hashes, U64)
+
+
+def _bytes_hash(raw: bytes, seed: int) -> np.uint64:
+    h = np.array([len(raw) * 256 + seed], U64)
+    for x in np.frombuffer(raw + b"\0" * (-len(raw) % 8), "<u8"):
+        h = mix(h * U64(0x9E3779B97F4A7C15) ^ x)
+    return h[0]
+
+
 def disclosures(docs: DataFrame, share: float = DISCLOSURE, support: int = MIN_SUPPORT):
     """(mentions, pairs): mentions (doc_id, k, e, own) of all documents; pairs (e, t, pmi) of disclosing terms.
 
-    Over all documents, p(t), p(e) and p(e, t) are the shares of documents with term t, with entity e, and
+    Protected are the mentioned values and their families (an e-mail's domain, an address's network, a number's
+    bank, exchange or area), which pool what single values, mostly unique, can't show.  Over all documents, p(t), p(e) and p(e, t) are the shares of documents with term t, with entity e, and
     with e and, outside all mentions, t, however far apart.  t discloses e if log2 p(e, t) / (p(e) p(t)) is at
     least ``share`` of -log2 p(e), and at least ``support`` different texts have both: in fewer, every rare word
     of the document would pass.  A word of the entity itself (``own``: the name in an e-mail, a part
@@ -106,7 +143,11 @@ def disclosures(docs: DataFrame, share: float = DISCLOSURE, support: int = MIN_S
         doc, start, end, kind = mentions(w)
         m, t = parts(w, doc, start, end, kind, outside(w, doc, start, end))
         k = b.column(2).to_numpy()
-        yield pa.RecordBatch.from_arrays([pa.array(ids(b)[doc]), pa.array(k[doc]), pa.array(signed(_entity(w, start, end, kind))), list_array(signed(t), np.searchsorted(m, np.arange(len(doc) + 1)), pa.int64())], ["doc_id", "k", "e", "own"])
+        which, f = families(w, start, end, kind)
+        first = np.searchsorted(m, np.arange(len(doc) + 1))
+        who, e = np.concatenate([doc, doc[which]]), np.concatenate([_entity(w, start, end, kind), f])
+        first = np.concatenate([first, np.full(len(which), first[-1])])
+        yield pa.RecordBatch.from_arrays([pa.array(ids(b)[who]), pa.array(k[who]), pa.array(signed(e)), list_array(signed(t), first, pa.int64())], ["doc_id", "k", "e", "own"])
 
     found = materialise(own.mapInArrow(over(spot), "doc_id bigint, k bigint, e bigint, own array<bigint>"), "mentions")
     per_entity = found.groupBy("e").agg(F.count_distinct("doc_id").alias("ne"), F.count_distinct("k").alias("texts"))

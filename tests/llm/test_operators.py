@@ -333,7 +333,7 @@ def test_disclosing_terms(make):
         if net >= 3 and np.log2(net * n / (ne * nt)) >= 0.8 * np.log2(n / ne):
             want.add(t)
     assert "zorblax" in want and "the" not in want and "wrote" not in want
-    assert pairs.count() == len(want)
+    assert pairs.select("t").distinct().count() == len(want)
     got = {r.doc_id: r for r in pii.sanitise(docs, report=True).collect()}
     assert all("Zorblax" not in got[i].text and "[NAME]" in got[i].text and got[i].terms >= 1 for i in range(12))
     assert all(got[i].text == texts[i] for i in range(12, 200))

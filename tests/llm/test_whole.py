@@ -287,3 +287,62 @@ def test_one_spot_in_all_documents(make):
     texts = {i: f"the alpha beta, the a{i // 2}x b{i // 2}x, the c{i}x d{i}x" for i in range(n)}
     got = {r.doc_id: (r.n_spots, r.group_id) for r in spotsigs.groups(make(texts)).collect()}
     assert got == {i: (3, i // 2 * 2) for i in range(n)}
+
+
+def test_sanitised_texts_against_brute_force(spark):
+    """Every text of the table, with entities, families, co-occurrence and rewriting done by plain dictionaries."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    got = {r.doc_id: r for r in pii.sanitise(docs, report=True).collect()}
+    text = {r.doc_id: r.text or "" for r in docs.select("doc_id", "text").collect()}
+    parsed, seen = {}, {}
+    for i, t in text.items():
+        w = kernels.Words(pa.array([t]))
+        raw = t.encode()
+        found = [(m.start(), m.end(), pii.KINDS.index(m.lastgroup)) for m in pii._FIND.finditer(raw)]
+        free = [k for k in range(len(w.h)) if not any(w.start[k] < b and w.end[k] > a for a, b, _ in found)]
+        names = [w.text(k) for k in range(len(w.h))]
+        parsed[i] = (raw, w, found, free, names)
+        for t_ in set(names):
+            seen[t_] = seen.get(t_, 0) + 1
+    docs_of, own_of = {}, {}
+    for i, (raw, w, found, free, names) in parsed.items():
+        outside = {names[k] for k in free}
+        for a, b, kind in found:
+            value = raw[a:b].lower()
+            e = (kind, value)
+            docs_of.setdefault(e, set()).add(i)
+            if pii.family(raw[a:b], kind):
+                docs_of.setdefault((kind, "family", pii.family(raw[a:b], kind)), set()).add(i)
+            lo = a + min(x for x in (raw[a:b].find(b"="), raw[a:b].find(b":")) if x >= 0) if pii.KINDS[kind] == "SECRET" else a
+            parts = {names[k] for k in range(len(names)) if w.start[k] >= lo and w.start[k] < b and w.end[k] - w.start[k] >= 3}
+            for p in parts & outside:
+                own_of.setdefault((e, p), set()).add(i)
+    n = len(text)
+    bad = {}
+    for e, who in docs_of.items():
+        met = {}
+        for i in who:
+            raw, w, found, free, names = parsed[i]
+            for t in {names[k] for k in free}:
+                met.setdefault(t, set()).add(i)
+        for t, where in met.items():
+            enough = len({text[i] for i in where}) >= pii.MIN_SUPPORT and len({text[i] for i in who}) >= pii.MIN_SUPPORT
+            own = own_of.get((e, t), set())
+            count = where if enough else own
+            if (enough or own) and math.log2(len(count) * n / (len(who) * seen[t])) >= pii.DISCLOSURE * math.log2(n / len(who)) - 1e-12:
+                bad.setdefault(e, set()).add(t)
+    terms = 0
+    for i, (raw, w, found, free, names) in parsed.items():
+        flags = set()
+        for a, b, kind in found:
+            flags |= bad.get((kind, raw[a:b].lower()), set()) | bad.get((kind, "family", pii.family(raw[a:b], kind)), set())
+        cuts = [(a, b, b"[" + pii.KINDS[k].encode() + b"]") for a, b, k in found]
+        mine = [k for k in free if names[k] in flags]
+        cuts += [(int(w.start[k]), int(w.end[k]), pii.generalise(raw[w.start[k] : w.end[k]])) for k in mine]
+        out, at = b"", 0
+        for a, b, label in sorted(cuts):
+            out, at = out + raw[at:a] + label, b
+        terms += len(mine)
+        assert (got[i].text or "").encode() == out + raw[at:], i
+        assert (got[i].entities, got[i].terms) == (len(found), len(mine))
+    assert terms > 0
