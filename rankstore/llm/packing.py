@@ -12,7 +12,8 @@ from .kernels import ids, list_array, over
 from .storage import feed, materialise, one_row
 
 CAPACITY = 2048
-RANK_BUCKETS = 64
+#: Pieces of one length that one task numbers; a common length is cut into as many buckets as that takes.
+BUCKET_ROWS = 100_000
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
@@ -164,19 +165,19 @@ def parts(docs: DataFrame, capacity: int = CAPACITY) -> DataFrame:
 def assign(cut: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     """Add ``bin`` and ``slot`` to materialised :func:`parts`.
 
-    Ranks within a length come from row numbers in hashed buckets plus the counts of earlier buckets,
-    so that no length, however common, is one task's work.
+    Ranks within a length come from row numbers in hashed buckets plus the counts of earlier buckets; a
+    length has a bucket for every ``BUCKET_ROWS`` of its pieces, so that none, however common, is one task's work.
     """
     spark = cut.sparkSession
-    keyed = cut.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "part"), F.lit(RANK_BUCKETS)).cast("int"))
-    sizes = keyed.groupBy("length", "bucket").agg(F.count("*").alias("n")).collect()  # at most capacity x buckets rows
-    table = np.zeros((capacity + 1, RANK_BUCKETS), np.int64)
-    for k, b, n in sizes:
-        table[k, b] = n
-    plan = Plan({k: int(n) for k, n in enumerate(table.sum(axis=1)) if n}, capacity)
-    before = np.cumsum(table, axis=1) - table
-    nz = np.argwhere(table > 0)
-    offsets = spark.createDataFrame([(int(k), int(b), int(before[k, b])) for k, b in nz], "length int, bucket int, before bigint")
+    total = {k: int(n) for k, n in cut.groupBy("length").count().collect()}  # at most capacity rows
+    plan = Plan(total, capacity)
+    many = spark.createDataFrame([(k, -(-n // BUCKET_ROWS)) for k, n in total.items()] or [(0, 1)], "length int, buckets int")
+    keyed = cut.join(F.broadcast(many), "length").withColumn("bucket", F.pmod(F.xxhash64("doc_id", "part"), F.col("buckets")).cast("int")).drop("buckets")
+    before, offsets = {}, []
+    for k, b, n in sorted(keyed.groupBy("length", "bucket").agg(F.count("*").alias("n")).collect()):  # at most capacity rows and one for every BUCKET_ROWS pieces
+        offsets.append((k, b, before.get(k, 0)))
+        before[k] = before.get(k, 0) + n
+    offsets = spark.createDataFrame(offsets or [(0, 0, 0)], "length int, bucket int, before bigint")
     slots = spark.createDataFrame(plan.rows, "length int, lo bigint, hi bigint, base bigint, slot int")
     ranked = keyed.withColumn("r", F.row_number().over(W.partitionBy("length", "bucket").orderBy("doc_id", "part")) - 1)
     ranked = ranked.join(F.broadcast(offsets), ["length", "bucket"]).withColumn("rank", F.col("r") + F.col("before"))
