@@ -71,7 +71,6 @@ class Words:
         s = isw.copy()
         s[1:] &= ~isw[:-1] | edge[1:size] if size else False
         self.start = np.flatnonzero(s)
-        e = isw
         e = isw.copy()
         if size:
             e[:-1] &= ~isw[1:] | edge[1:size]

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .kernels import Member, U64, Words, distinct, ids, list_array, mix, over, pieces, signed
-from .storage import feed, join_small, materialise, small
+from .storage import feed, join_small, materialise, release, scope, small
 
 #: A term discloses an entity if their pointwise mutual information reaches this share of the entity's information ...
 DISCLOSURE = 0.8
@@ -237,8 +237,10 @@ def sanitise(docs: DataFrame, share: float = DISCLOSURE, support: int = MIN_SUPP
     is learnt from them or removed; repeated rows are treated alike.
     """
     spark = docs.sparkSession
-    found, pairs = disclosures(docs, share, support)
-    flags = materialise(found.select("doc_id", "e").join(pairs.select("e", "t"), "e").groupBy("doc_id").agg(F.collect_set("t").alias("f")), "flags")
+    with scope() as made:
+        found, pairs = disclosures(docs, share, support)
+        flags = materialise(found.select("doc_id", "e").join(pairs.select("e", "t"), "e").groupBy("doc_id").agg(F.collect_set("t").alias("f")), "flags")
+        release(made, flags)
     flags = flags.select(F.col("doc_id").alias("__flagged"), F.col("f").alias("__t"))
     names = docs.columns
     n, at = len(names), names.index("text")

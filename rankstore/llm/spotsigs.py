@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from .graph import components
 from .kernels import Member, U64, Words, distinct, flat_list, ids, list_array, mix, over, signed
-from .storage import feed, join_small, materialise, one_row
+from .storage import discard, feed, join_small, materialise, one_row, release, scope
 
 ANCHORS = tuple("the a an is are was der die das ein eine ist le la les un une est el los las una es".split())
 #: Common words, which chains skip.
@@ -156,7 +156,11 @@ def linked(reps: DataFrame, least: float) -> DataFrame:
 
     met = reps.mapInArrow(sign, "key bigint, b bigint").select(F.min("b").over(W.partitionBy("key")).alias("a"), "b").where("a <> b")
     pairs = materialise(met.groupBy("a", "b").count().where(F.col("count") >= AGREE).select("a", "b"), "spot-links")
-    return materialise(verified(reps, pairs, least), "spot-edges")
+    with scope() as made:
+        edges = materialise(verified(reps, pairs, least), "spot-edges")
+        release(made, edges)
+    discard(pairs)
+    return edges
 
 
 def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=COMMON, chain: int = CHAIN) -> DataFrame:
@@ -186,7 +190,10 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
     step = math.log(1 / least)
 
     links = linked(reps, least)
-    label = materialise(components(links), "spot-labels").select(F.col("id").alias("__id"), "root")
+    with scope() as made:
+        labels = materialise(components(links), "spot-labels")
+        release(made, labels)
+    label = labels.select(F.col("id").alias("__id"), "root")
     reps_known = join_small(reps, label, reps["doc_id"] == label["__id"], "left", 16).select("doc_id", "spots", F.coalesce("root", "doc_id").alias("label"))
 
     def prefix(batches, only_hot=False):
@@ -264,7 +271,9 @@ def groups(docs: DataFrame, least: float = MIN_JACCARD, anchors=ANCHORS, common=
 
     spread = reps_known.mapInArrow(prefix, "part int, spot bigint, doc_id bigint, sizes bigint, label bigint").withColumn("level", F.expr("shiftright(part, 8) * 128 + ((part & 127) - 1) div 2")).repartition("level", "spot").sortWithinPartitions("level", "spot").drop("level")
     near = materialise(spread.mapInArrow(pairs, "a bigint, b bigint").distinct(), "spot-pairs")
-    edges = links.unionAll(verified(reps, near, least))
-    roots = materialise(components(edges), "spot-roots")
+    with scope() as made:
+        edges = links.unionAll(verified(reps, near, least))
+        roots = materialise(components(edges), "spot-roots")
+        release([*made, links, labels, near], roots)
     out = join_small(sets.select("doc_id", "rep", F.size("spots").alias("n_spots")), roots.withColumnRenamed("id", "rep"), "rep", "left", 24)
     return out.select("doc_id", "n_spots", F.coalesce("root", "rep").alias("group_id"))

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -39,9 +41,34 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._scratch_path = path
+    for made in _scopes:
+        made.append(out)
     return out
 
 
+_scopes: list[list[DataFrame]] = []
+
+
+@contextmanager
+def scope() -> Iterator[list[DataFrame]]:
+    """Collects the tables that are materialised inside, for :func:`release`."""
+    made: list[DataFrame] = []
+    _scopes.append(made)
+    try:
+        yield made
+    finally:
+        _scopes[:] = [x for x in _scopes if x is not made]
+
+
+def release(made: list[DataFrame], *kept: DataFrame) -> None:
+    """Delete all collected tables but those that are still read."""
+    stay = {df._scratch_path for df in kept}
+    for df in made:
+        if df._scratch_path not in stay:
+            discard(df)
+    made[:] = [df for df in made if df._scratch_path in stay]
+
+
 def discard(df: DataFrame) -> None:
     """Delete the files of a materialised table that no later plan reads."""
     spark = df.sparkSession

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from .kernels import Member, U64, Words, distinct, flat_list, ids, list_array, mix, over, pieces, signed
 from .simhash import SLOTS, signatures, similarity
-from .storage import feed, join_small, materialise, one_row
+from .storage import discard, feed, join_small, materialise, one_row
 
 #: Labelled examples kept a class (the documented bound of the fit), chosen by hash of doc_id.
 EXAMPLES = 4096
@@ -258,7 +258,9 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
         yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), list_array(signed(h), first, pa.int64()), list_array(c, first, pa.int32()), raw], ["id", "y", "h", "c", "sketch"])
 
     rows = own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>, c array<int>, sketch binary")
-    rows = materialise(rows, "toxicity-examples").orderBy("id").toArrow().combine_chunks()  # at most 2 x per_class rows
+    held_rows = materialise(rows, "toxicity-examples")
+    rows = held_rows.orderBy("id").toArrow().combine_chunks()  # at most 2 x per_class rows
+    discard(held_rows)
     rows = rows.to_batches()[0] if rows.num_rows else pa.RecordBatch.from_pylist([], rows.schema)
     ident, y = ids(rows, "id").astype(np.int64), ids(rows, "y").astype(np.int64)
     # copies of one text are one example, else its own words would pass for signs of its label
