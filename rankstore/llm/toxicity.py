@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .kernels import Member, U64, Words, distinct, flat_list, ids, list_array, mix, over, pieces, signed
+from .kernels import Member, U64, Words, distinct, flat_list, ids, list_array, over, pieces, signed
 from .simhash import SLOTS, signatures, similarity
 from .storage import discard, feed, join_small, materialise, one_row
 
@@ -24,27 +24,17 @@ COPY = 0.5
 BLOCK = 64
 #: Terms that are held as dense rows, the most frequent ones.
 DENSE = 256
+#: A query whose heaviest term has at least this share of its length is first asked of single blocks; another has too many terms that matter.
+HEAVY = 0.7
 #: A query with no more blocks left than this scores them one by one; any other is scored against all examples with others.
 FEW_BLOCKS = 8
 #: Sums in single precision are off by less than this; whatever could matter is scored again in double precision.
 SLACK = 5e-5
 #: The step of a vote counts so many examples of the base rate too: a few toxic ones alone don't reject.
 PRIOR = 4.0
-STEM_BYTES = 6
-
 OUT = "doc_id bigint, score double, toxic boolean, neighbours array<struct<doc_id:bigint,similarity:double,toxic:int>>"
 
 
-def terms(w: Words) -> tuple[np.ndarray, np.ndarray]:
-    """(doc, hash) of every word and, for words of over six bytes, of its first six bytes."""
-    long = np.flatnonzero(w.end - w.start > STEM_BYTES)
-    if not len(w.h):
-        return w.doc, w.h
-    eight = np.ndarray((len(w.lower) - 7,), "<u8", w.lower, strides=(1,))
-    stem = mix((eight[w.start[long]] & U64(0xFFFFFFFFFFFF)) ^ U64(0x5DEECE66D5DEECE6))
-    return np.concatenate([w.doc, w.doc[long]]), np.concatenate([w.h, stem])
-
-
 def leads(y: np.ndarray, sketch: np.ndarray) -> np.ndarray:
     """Whether each example is no copy of an earlier one that leads, of its own class."""
     lead = np.ones(len(y), bool)
@@ -188,6 +178,9 @@ class Index(Votes):
             t, q = term[s], weight[s]
             if not len(t):
                 continue
+            if q.max() < HEAVY:
+                rest.append(i)
+                continue
             bound = self.bounds(t, q)
             spread[t] = q
             b = int(bound.argmax())
@@ -259,7 +252,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
 
     rows = own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>, c array<int>, sketch binary")
     held_rows = materialise(rows, "toxicity-examples")
-    rows = held_rows.orderBy("id").toArrow().combine_chunks()  # at most 2 x per_class rows
+    rows = held_rows.toArrow().sort_by("id").combine_chunks()  # at most 2 x per_class rows
     discard(held_rows)
     rows = rows.to_batches()[0] if rows.num_rows else pa.RecordBatch.from_pylist([], rows.schema)
     ident, y = ids(rows, "id").astype(np.int64), ids(rows, "y").astype(np.int64)
@@ -268,12 +261,14 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
     h, first = flat_list(rows, "h", np.int64)
     tf, _ = flat_list(rows, "c", np.int64)
     keep = np.repeat(lead, np.diff(first))
-    h, tf, first = h[keep], tf[keep], np.append(0, np.cumsum(np.diff(first)[lead]))
+    h, tf, first = h[keep], tf[keep].astype(np.int32), np.append(0, np.cumsum(np.diff(first)[lead]))
     ident, y = ident[lead], y[lead]
+    del rows, keep
     n0, n1 = int((y == 0).sum()), int((y == 1).sum())
     if not (n0 and n1):
         ident, y, h, tf, first = ident[:0], y[:0], h[:0], tf[:0], np.zeros(1, np.int64)
     space, term = np.unique(h.view(U64), return_inverse=True)
+    del h
     label = np.repeat(y, np.diff(first))
     toxic, other = (np.bincount(term[label == c], minlength=len(space)) for c in (1, 0))
     held = spark.sparkContext.broadcast(Member(space))
@@ -302,15 +297,14 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
 
 
 def bags(w: Words) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(doc, hash, count) of the distinct terms of each document."""
-    d, h = terms(w)
-    return distinct(d, h, counts=True) if len(h) else (np.zeros(0, np.int64), np.zeros(0, U64), np.zeros(0, np.int64))
+    """(doc, hash, count) of the distinct words of each document."""
+    return distinct(w.doc.astype(np.int64), w.h, counts=True) if len(w.h) else (np.zeros(0, np.int64), np.zeros(0, U64), np.zeros(0, np.int64))
 
 
 def scores(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int = NEIGHBOURS, reject: float = REJECT) -> DataFrame:
     """(doc_id, score, toxic, neighbours) of every document.
 
-    The space has all words, and six-byte stems, of up to ``per_class`` labelled examples a class (of copies the
+    The space has all words of up to ``per_class`` labelled examples a class (of copies the
     first).  A term weighs (1 + ln tf) idf times a factor that is larger the more it goes with the toxic label among the
     examples and never 0; idf is over all documents.  A document's vote is that of its ``k`` nearest examples by exact
     cosine, itself left out, weighted by 1 / (1.02 - cosine) and by the classes' shares of the labels;

@@ -98,9 +98,6 @@ def test_scores_against_brute_force(spark):
         w = kernels.Words(pa.array([r.text or ""]))
         for x in [w.text(i) for i in range(len(w.h))]:
             own[x] = own.get(x, 0) + 1
-            raw = x.encode()
-            if len(raw) > 6:
-                own[raw[:6]] = own.get(raw[:6], 0) + 1
         bag[r.doc_id] = own
     text = {r.doc_id: r.text or "" for r in docs.collect()}
     order = sorted(i for i in label if i in bag)
