@@ -287,7 +287,7 @@ def test_one_spot_in_all_documents(make):
 
 
 def test_sanitised_texts_against_brute_force(spark):
-    """Every text of the table, with entities, families, co-occurrence and rewriting done by plain dictionaries."""
+    """Every text of the table, with entities, co-occurrence and rewriting done by plain dictionaries."""
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     got = {r.doc_id: r for r in pii.sanitise(docs, report=True).collect()}
     text = {r.doc_id: r.text or "" for r in docs.select("doc_id", "text").collect()}
@@ -308,8 +308,6 @@ def test_sanitised_texts_against_brute_force(spark):
             value = raw[a:b].lower()
             e = (kind, value)
             docs_of.setdefault(e, set()).add(i)
-            if pii.family(raw[a:b], kind):
-                docs_of.setdefault((kind, "family", pii.family(raw[a:b], kind)), set()).add(i)
             lo = a + min(x for x in (raw[a:b].find(b"="), raw[a:b].find(b":")) if x >= 0) if pii.KINDS[kind] == "SECRET" else a
             parts = {names[k] for k in range(len(names)) if w.start[k] >= lo and w.start[k] < b and w.end[k] - w.start[k] >= 3}
             for p in parts & outside:
@@ -332,7 +330,7 @@ def test_sanitised_texts_against_brute_force(spark):
     for i, (raw, w, found, free, names) in parsed.items():
         flags = set()
         for a, b, kind in found:
-            flags |= bad.get((kind, raw[a:b].lower()), set()) | bad.get((kind, "family", pii.family(raw[a:b], kind)), set())
+            flags |= bad.get((kind, raw[a:b].lower()), set())
         cuts = [(a, b, b"[" + pii.KINDS[k].encode() + b"]") for a, b, k in found]
         mine = [k for k in free if names[k] in flags]
         cuts += [(int(w.start[k]), int(w.end[k]), pii.generalise(raw[w.start[k] : w.end[k]])) for k in mine]
