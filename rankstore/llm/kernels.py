@@ -143,12 +143,12 @@ def pieces(batch: pa.RecordBatch, text: str = "text", limit: int = CHUNK_BYTES)
         i = j
 
 
-def over(fn: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], text: str = "text"):
+def over(fn: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch]], text: str = "text", limit: int = CHUNK_BYTES):
     """A mapInArrow function that gives ``fn`` slices of bounded size."""
 
     def run(batches):
         for b in batches:
-            for p in pieces(b, text):
+            for p in pieces(b, text, limit):
                 yield from fn(p)
 
     return run

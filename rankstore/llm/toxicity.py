@@ -30,6 +30,8 @@ HEAVY = 0.7
 FEW_BLOCKS = 8
 #: Sums in single precision are off by less than this; whatever could matter is scored again in double precision.
 SLACK = 5e-5
+#: Text bytes that a worker, which holds the index too, works on at once.
+CHUNK = 1 << 20
 #: The step of a vote counts so many examples of the base rate too: a few toxic ones alone don't reject.
 PRIOR = 4.0
 OUT = "doc_id bigint, score double, toxic boolean, neighbours array<struct<doc_id:bigint,similarity:double,toxic:int>>"
@@ -250,7 +252,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
         raw = pa.FixedSizeBinaryArray.from_buffers(pa.binary(SLOTS * 2), w.n_docs, [None, pa.py_buffer(sketch.tobytes())]).cast(pa.binary())
         yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), list_array(signed(h), first, pa.int64()), list_array(c, first, pa.int32()), raw], ["id", "y", "h", "c", "sketch"])
 
-    rows = own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag), "id bigint, y int, h array<bigint>, c array<int>, sketch binary")
+    rows = own.join(chosen, own["doc_id"] == chosen["id"]).select("doc_id", "text", "y").mapInArrow(over(bag, limit=CHUNK), "id bigint, y int, h array<bigint>, c array<int>, sketch binary")
     held_rows = materialise(rows, "toxicity-examples")
     rows = held_rows.toArrow().sort_by("id").combine_chunks()  # at most 2 x per_class rows
     discard(held_rows)
@@ -276,7 +278,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
     def frequency(batches):
         seen, docs_ = np.zeros(len(space) + 1, np.int64), 0
         for whole in batches:
-            for b in pieces(whole):
+            for b in pieces(whole, limit=CHUNK):
                 w = Words(b.column(1))
                 d, h, _ = bags(w)
                 _, p = held.value.find(h)
@@ -334,7 +336,7 @@ def scores(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int
         lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(ok.sum(axis=1))).astype(np.int32)), near)
         yield pa.RecordBatch.from_arrays([pa.array(who), pa.array(np.round(score, 6)), pa.array(score >= reject), lists], ["doc_id", "score", "toxic", "neighbours"])
 
-    return one_row(feed(docs)).mapInArrow(over(judge), OUT)
+    return one_row(feed(docs)).mapInArrow(over(judge, limit=CHUNK), OUT)
 
 
 def clean(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
