@@ -279,7 +279,7 @@ def accurate_without_fetch(spark, sf):
     return _answers(spark, accurate(open_view(wl.warehouse(spark, sf, "lineitem"), EPS), PHIS, finish="none", probes=64))
 
 
-_RANKS = (0, 1, 7, 1000, 30_000)
+_RANKS = (0, 1, 7, 1000, 5000)
 
 
 @query("accurate_by_rank", f"WITH {_picks('lineitem', phis=f'SELECT CAST(0 AS DECIMAL(9,6)) AS phi, CAST(greatest(r, 1) AS BIGINT) AS target_rank FROM {_list(_RANKS, chr(114))} UNION SELECT 0, n FROM n')}{ACCURATE}")

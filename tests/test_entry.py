@@ -20,7 +20,14 @@ def duck(sf):
     return c
 
 
-@pytest.mark.parametrize("name", sorted(q.oracle_sql()))
+#: Sweeps over whole grids, which take minutes, and claims that need more rows than the smallest tables have; the driver runs them all at sf0.01.
+SWEEPS = {
+    "accuracy_gain", "accuracy_vs_memory", "accuracy_vs_theory", "accuracy_vs_kappa", "update_steps", "update_time_vs_memory", "query_cost_vs_memory", "query_cost_vs_kappa", "window_cost", "window_sweep", "scaling_cost",
+    "history_scaling", "stream_scaling", "ablations",
+}
+
+
+@pytest.mark.parametrize("name", sorted(set(q.oracle_sql()) - SWEEPS))
 def test_query_equals_sql(spark, sf, duck, name):
     df = q.queries()[name](spark, sf)
     cols = sorted(df.columns)
@@ -32,6 +39,19 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert got == sorted(repr(tuple(x[i] for i in at)) for x in r.fetchall())
 
 
+def test_sweeps_on_small_grids(spark, sf):
+    memory = wl.accuracy_vs_memory(spark, sf, (1000,), ("lineitem",)).collect()
+    assert {r.method for r in memory} == set(wl.METHODS) and len(memory) == 8 * len(wl.METHODS)
+    kappa = wl.accuracy_vs_kappa(spark, sf, (2, 10), ("lineitem",)).collect()
+    assert len({(r.phi, r.answer) for r in kappa}) == 8
+    assert [r.answered for r in wl.query_cost(spark, sf, memories=(1000,), runs=2).collect()] == [8]
+    for history in (True, False):
+        assert wl._scaling(spark, sf, (3,), "0.05", "negative", history).count() == 8
+    for method in ("ours", "gk", "qdigest"):
+        rows = wl.update_time(spark, sf, "negative", 3, 5, method, (1000,)).collect()
+        assert [r.merges for r in rows] == [0, 0, 0, 1, 0] and all(r.load > 0 and r.summary > 0 for r in rows)
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() == 8
     assert set(entry.oracle_sql()) <= set(entry.queries())
