@@ -106,18 +106,21 @@ class Index(Votes):
     def __init__(self, first: np.ndarray, term: np.ndarray, tf: np.ndarray, weight: np.ndarray, doc_id: np.ndarray, toxic: np.ndarray, share: np.ndarray):
         super().__init__(doc_id, toxic, share)
         n, v = len(doc_id), len(weight)
-        self.first, self.term, self.weight = first, term.astype(np.int32), weight
-        row = np.repeat(np.arange(n), np.diff(first))
+        term = term.astype(np.int32)
+        self.first, self.term, self.tf, self.weight = first, term, tf.astype(np.int32), weight
+        row = np.repeat(np.arange(n, dtype=np.int32), np.diff(first))
         w = (1 + np.log(tf)) * weight[term]
-        norm = np.sqrt(np.bincount(row, w * w, n))
-        self.own = w = w / np.where(norm > 0, norm, 1)[row]
+        self.norm = np.sqrt(np.bincount(row, w * w, n))
+        self.norm[self.norm == 0] = 1
+        w /= self.norm[row]
         # examples with the same heaviest term share a block, so that a block's largest weights are those of its examples
         top = np.full(n, v)
         heavy = np.lexsort((term, -w, row))
         lists = np.flatnonzero(np.diff(first))
         top[lists] = term[heavy[first[lists]]]
+        del heavy
         self.rows = np.lexsort((np.arange(n), top))
-        block = np.empty(n, np.int64)
+        block = np.empty(n, np.int32)
         block[self.rows] = np.arange(n) // BLOCK
         self.blocks = max(1, -(-n // BLOCK))
         often = np.argsort(-np.bincount(term, minlength=v), kind="stable")[:DENSE]
@@ -128,19 +131,23 @@ class Index(Votes):
         self.dense[self.column[term[here]], row[here]] = w[here]
         self.dense_most = np.zeros((len(often), self.blocks))
         np.maximum.at(self.dense_most, (self.column[term[here]], block[row[here]]), w[here])
-        order = np.flatnonzero(~here)[np.lexsort((block[row[~here]], term[~here]))]
-        t, self.row, self.posting = term[order], row[order].astype(np.int32), w[order].astype(np.float32)
-        self.at = np.searchsorted(t, np.arange(v + 1))
-        key = t * self.blocks + block[self.row]
-        start = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
-        self.most = np.maximum.reduceat(w[order], start) if len(key) else np.zeros(0)
-        self.block = (key[start] % self.blocks).astype(np.int32)
-        self.most_at = np.searchsorted(t[start], np.arange(v + 1))
+        term, row, w = term[~here], row[~here], w[~here]
+        del here
+        order = np.lexsort((block[row], term))
+        term, row, w = term[order], row[order], w[order]
+        del order
+        self.row, self.posting = row, w.astype(np.float32)
+        self.at = np.searchsorted(term, np.arange(v + 1)).astype(np.int32)
+        own = block[row]
+        start = np.flatnonzero(np.append(True, (term[1:] != term[:-1]) | (own[1:] != own[:-1]))) if len(term) else np.zeros(0, np.int64)
+        self.most = np.nextafter(np.maximum.reduceat(w, start).astype(np.float32), np.float32(2)) if len(term) else np.zeros(0, np.float32)
+        self.block = own[start]
+        self.most_at = np.searchsorted(term[start], np.arange(v + 1)).astype(np.int32)
 
     @staticmethod
     def _gather(at: np.ndarray, t: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Indices of the lists of these terms, one after the other, and how long each is."""
-        lo = at[t]
+        lo = at[t].astype(np.int64)
         many = at[t + 1] - lo
         return np.repeat(lo - np.cumsum(many) + many, many) + np.arange(many.sum()), many
 
@@ -155,7 +162,8 @@ class Index(Votes):
         """Cosines of examples with a query that is spread over all terms."""
         lo, many = self.first[rows], self.first[rows + 1] - self.first[rows]
         src = np.repeat(lo - np.cumsum(many) + many, many) + np.arange(many.sum())
-        return np.bincount(np.repeat(np.arange(len(rows)), many), query[self.term[src]] * self.own[src], len(rows))
+        t = self.term[src]
+        return np.bincount(np.repeat(np.arange(len(rows)), many), query[t] * self.weight[t] * (1 + np.log(self.tf[src])), len(rows)) / self.norm[rows]
 
     def keys(self, cosine: np.ndarray, rows: np.ndarray, but: int) -> np.ndarray:
         """Order of neighbours: by cosine to nine places, then by smaller row; -1 for what is none."""
@@ -266,6 +274,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = EXAMPLES, k: int =
     h, tf, first = h[keep], tf[keep].astype(np.int32), np.append(0, np.cumsum(np.diff(first)[lead]))
     ident, y = ident[lead], y[lead]
     del rows, keep
+    pa.default_memory_pool().release_unused()
     n0, n1 = int((y == 0).sum()), int((y == 1).sum())
     if not (n0 and n1):
         ident, y, h, tf, first = ident[:0], y[:0], h[:0], tf[:0], np.zeros(1, np.int64)
