@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 
@@ -21,4 +20,4 @@ def stream_files(df: DataFrame, path: str, checkpoint: str, mode: str = "append"
     """
     if mode == "append":
         return df.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
-    return df.writeStream.outputMode(mode).foreachBatch(lambda b, k: b.withColumn("batch", F.lit(k)).drop("batch").write.mode("overwrite").parquet(f"{path}/batch={k}")).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    return df.writeStream.outputMode(mode).foreachBatch(lambda b, k: b.write.mode("overwrite").parquet(f"{path}/batch={k}")).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -29,7 +29,7 @@ _oracles: dict[str, str] = {}
 DAY = "cast(datediff(ts, date'2024-01-01') as bigint)"
 DAY_SQL = "date_diff('day', DATE '2024-01-01', CAST(ts AS DATE))"
 CENTS = "cast(round(value * 100) as bigint)"
-EVENTS = T.StructType.fromJson(json.loads('{"type":"struct","fields":[{"name":"event_id","type":"long","nullable":true,"metadata":{}},{"name":"user_id","type":"long","nullable":true,"metadata":{}},{"name":"ts","type":"timestamp_ntz","nullable":true,"metadata":{}},{"name":"event_type","type":"string","nullable":true,"metadata":{}},{"name":"value","type":"double","nullable":true,"metadata":{}}]}'))
+EVENTS = T.StructType().add("event_id", "long").add("user_id", "long").add("ts", "timestamp_ntz").add("event_type", "string").add("value", "double")
 
 
 def query(name: str, sql: str | None = None):
@@ -74,13 +74,12 @@ def formats_round_trip(spark, sf):
     return out
 
 
-def _staged(spark, sf, expr: str = DAY, parts: int = 1) -> str:
-    """Events as a folder of files to stream, one a value of ``expr``, in its order."""
+def _staged(spark, sf, expr: str = DAY) -> str:
+    """Events as a folder of files to stream, one for ten values of ``expr``."""
     key = (spark.sparkContext.applicationId, sf, "staged", expr)
     if key not in wl._built:
         path = scratch.fresh(spark, "arrivals")
-        e = tables.read(spark, sf, "events").select(*EVENTS.names).withColumn("value", F.col("value").cast("double"))
-        e = e.select(*(F.col(f.name).cast(f.dataType).alias(f.name) for f in EVENTS.fields))
+        e = tables.read(spark, sf, "events").select(*(F.col(f.name).cast(f.dataType).alias(f.name) for f in EVENTS.fields))
         e.withColumn("part", F.expr(f"{expr} div 10")).repartition(1).sortWithinPartitions("part").write.partitionBy("part").parquet(path)
         wl._built[key] = path
     return wl._built[key]
