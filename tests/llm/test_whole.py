@@ -279,6 +279,31 @@ def test_pairs_are_verified_in_one_shard():
     assert root(simhash.shard_edges(np.arange(5)[[0, 3]], code[[0, 3]], sketch[:2], simhash.RADIUS, 0.5, masks)) == []
 
 
+def test_pairs_of_a_shard_that_can_t_be_similar_cost_no_sketches(monkeypatch):
+    rng = np.random.default_rng(11)
+    base = rng.integers(0, 2**63, 4, dtype=np.uint64)
+    flips = np.array([np.bitwise_or.reduce(np.uint64(1) << rng.choice(64, 5, replace=False).astype(np.uint64)) for _ in range(1200)])
+    codes = np.unique(base[rng.integers(0, 4, 1200)] ^ flips)  # near codes, most of different texts
+    n = len(codes)
+    sketch = rng.integers(0, 0xFFFF, (n, simhash.SLOTS)).astype(np.uint16)
+    sketch[n // 2 : n // 2 + 100] = sketch[n // 2 - 100 : n // 2]
+    sketch[rng.random(sketch.shape) < rng.choice([0, 0.3, 0.97], (n, 1))] = 0xFFFF  # some short texts
+    x, y = np.triu_indices(n, 1)
+    true = np.concatenate([simhash.similarity(sketch[x[s : s + 50_000]], sketch[y[s : s + 50_000]]) for s in range(0, len(x), 50_000)])
+    for least in (0.05, 0.5, 1.0):
+        assert simhash.Digest(sketch).may(x, y, least)[true >= least].all()
+    want = simhash.Forest(n)
+    for u, v in zip(*(k[(simhash.hamming(codes[x], codes[y]) <= simhash.REACH) & (true >= 0.5)].tolist() for k in (x, y))):
+        want.join(u, v)
+    whole, rows = simhash.similarity, []
+    monkeypatch.setattr(simhash, "similarity", lambda a, b: rows.append(len(a)) or whole(a, b))
+    got = simhash.Forest(n)
+    for u, v in simhash.shard_edges(np.arange(n), codes, sketch, simhash.RADIUS, 0.5):
+        got.join(u, v)
+    assert (got.labels() == want.labels()).all() and len(np.unique(want.labels())) < n
+    assert sum(rows) < 0.01 * (simhash.hamming(codes[x], codes[y]) <= simhash.REACH).sum()
+
+
 def test_groups_don_t_depend_on_where_pairs_are_verified(tables, monkeypatch):
     docs = tables("documents")
     got = []
