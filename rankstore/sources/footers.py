@@ -58,6 +58,17 @@ def pages(spark: SparkSession, file, page_rows: int) -> Pages:
     return got
 
 
+def _table(index, head: str) -> list[list[int]]:
+    """The first three numbers of every page in the text of an index, under this head; nothing where the text has another form."""
+    lines = index.toString().splitlines()
+    if not any(" ".join(x.split()).startswith(head) for x in lines[:2]):
+        return []
+    try:
+        return [[int(x) for x in line.split()[1:4]] for line in lines if line.startswith("page-")]
+    except ValueError:
+        return []
+
+
 def _index(spark: SparkSession, path: str) -> Pages | None:
     first, low, high, base = [], [], [], 0
     number = lambda x: x.getLong(x.position())
@@ -69,9 +80,15 @@ def _index(spark: SparkSession, path: str) -> Pages | None:
             if values is None or places is None:
                 first.append(base), low.append(c.getStatistics().genericGetMin()), high.append(c.getStatistics().genericGetMax())
             else:
-                least, most = values.getMinValues(), values.getMaxValues()
-                for i in range(places.getPageCount()):
-                    first.append(base + places.getFirstRowIndex(i)), low.append(number(least.get(i))), high.append(number(most.get(i)))
+                ends, rows = _table(values, "null count min max"), _table(places, "offset compressed size first row index")  # each index as one text: a call a value is many thousand calls for a large file
+                if len(ends) == len(rows) == places.getPageCount():
+                    first += [base + x[2] for x in rows]
+                    low += [x[1] for x in ends]
+                    high += [x[2] for x in ends]
+                else:
+                    least, most = values.getMinValues(), values.getMaxValues()
+                    for i in range(places.getPageCount()):
+                        first.append(base + places.getFirstRowIndex(i)), low.append(number(least.get(i))), high.append(number(most.get(i)))
             base += b.getRowCount()
     finally:
         r.close()
