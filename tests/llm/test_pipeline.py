@@ -27,3 +27,19 @@ def test_run(spark, sf):
     out = cp.run(spark, sf)
     assert out.count() > 0 and out.where("used > 2048").count() == 0
     assert cp.ORACLE_SQL is None and [n for n, _ in cp.STAGES] == ["toxicity", "near_dedup", "decontamination", "pii", "packing"]
+
+
+def test_deduplication_stage_keeps_the_same_documents_whatever_a_shard_holds(spark, sf, monkeypatch):
+    from rankstore.llm import simhash
+
+    stage = dict(cp.STAGES)["near_dedup"]
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    want = sorted(r.doc_id for r in stage(spark, docs, sf).select("doc_id").collect())
+    seen = []
+    whole = simhash.scan
+    monkeypatch.setattr(simhash, "scan", lambda codes, *a: seen.append(len(codes)) or whole(codes, *a))
+    monkeypatch.setattr(simhash, "SCAN_CODES", 16)
+    assert sorted(r.doc_id for r in stage(spark, docs, sf).select("doc_id").collect()) == want
+    assert len(want) < docs.count()
+    list(simhash.near_pairs(simhash.np.arange(40, dtype=simhash.U64)))  # what a task of the stage calls: over the limit, still all pairs
+    assert seen == [40]
