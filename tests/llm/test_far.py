@@ -110,3 +110,34 @@ def test_pairs_that_meet_are_all_that_can_be_similar():
     got = {x for c in simhash.meetings(keyed, 0, [], 0.5) for x in zip(*(v.tolist() for v in c[:2]))}
     want = set(zip(*(v.tolist() for v in links(np.zeros(300, np.uint64), sketch))))
     assert want <= got and 100 < len(want) and len(got) < 0.5 * 300 * 299 / 2
+
+
+def test_keys_are_made_in_pieces_of_bounded_size():
+    """A batch as Spark hands it on, of full sketches, was one record batch of keys of 49 MB."""
+
+    class Reps:
+        def select(self, *_):
+            return self
+
+        def mapInArrow(self, fn, _):
+            raise StopIteration(fn)
+
+    n, tasks = 10_000, 3
+    rng = np.random.default_rng(25)
+    sketch = rng.integers(0, 0xFFFF, (n, simhash.SLOTS)).astype(np.uint16)
+    code = rng.integers(0, 2**63, n)
+    batch = pa.RecordBatch.from_arrays([pa.array(np.arange(n)), pa.array(code), pa.array([s.tobytes() for s in sketch], pa.binary()), pa.array(np.arange(n) // 2)], ["doc_id", "code", "sketch", "root"])
+    with pytest.raises(StopIteration) as seek:
+        simhash.far_links(Reps(), tasks * simhash.TASK_KEYS * 2 // simhash.SLOTS, simhash.REACH, 0.5, [])
+    got, most = [], 0
+    for out in seek.value.value(iter([batch.slice(0, 0), batch])):
+        most = max(most, out.nbytes)
+        assert set(out.column(0).to_pylist()) <= set(range(tasks))
+        got += [np.frombuffer(x, simhash.KEYED)[["doc", "root", "code", "key"]] for x in out.column(1).to_pylist()]
+    assert most < 16 << 20
+    got = np.sort(np.concatenate(got))
+    row, key, _ = simhash.slot_keys(sketch, 0.5)
+    assert len(got) == len(key) > 700_000
+    order = np.lexsort((kernels.mix(key) & np.uint64(0xFFFFFFFF), row))
+    assert (got["doc"] == row[order]).all() and (got["root"] == row[order] // 2).all() and (got["code"] == code.view(np.uint64)[row[order]]).all()
+    assert (np.sort(got["key"]) == np.sort((kernels.mix(key) & np.uint64(0xFFFFFFFF)).astype(np.uint32))).all()
