@@ -141,3 +141,12 @@ def test_keys_are_made_in_pieces_of_bounded_size():
     order = np.lexsort((kernels.mix(key) & np.uint64(0xFFFFFFFF), row))
     assert (got["doc"] == row[order]).all() and (got["root"] == row[order] // 2).all() and (got["code"] == code.view(np.uint64)[row[order]]).all()
     assert (np.sort(got["key"]) == np.sort((kernels.mix(key) & np.uint64(0xFFFFFFFF)).astype(np.uint32))).all()
+
+
+def test_rows_of_a_column_are_read_where_they_lie():
+    rows = np.zeros(9, simhash.KEYED)
+    rows["doc"] = np.arange(9)
+    column = pa.array([rows[:2].tobytes(), rows[2:3].tobytes(), b"", rows[3:].tobytes()], pa.binary())
+    for lo, hi in ((0, 4), (1, 4), (1, 2), (2, 3), (3, 4)):
+        part = column.slice(lo, hi - lo)
+        assert simhash.keyed_rows(part).tobytes() == b"".join(part.to_pylist())
